@@ -5,6 +5,7 @@ from __future__ import annotations
 import re
 import tempfile
 import uuid
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -50,8 +51,12 @@ def ascii_lower(text: Column) -> Column:
 
 def split_words(text: Column, separators: str) -> Column:
     """The words of a text between runs of separators (a regex class body); null and empty texts give no words."""
-    flat = F.trim(F.regexp_replace(F.coalesce(text, F.lit("")), f"[{separators}]+", " "))
-    return F.when(flat == "", F.array().cast("array<string>")).otherwise(F.split(flat, " "))
+    return F.array_remove(F.split(F.coalesce(text, F.lit("")), f"[{separators}]+"), "")
+
+
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body(value) with value computed once however often body names it."""
+    return F.transform(F.array(value), body)[0]
 
 
 #: Fixed classes of the contracts: what separates words.

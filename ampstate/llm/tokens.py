@@ -11,24 +11,24 @@ from __future__ import annotations
 
 import functools
 import json
+import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Code points on which the pattern below and the library's pre-tokeniser are known to agree (tests/llm compares them
-#: one by one); a text with any other is left to the library.
-UNCERTAIN = regex.compile("[^\x00-ɏͰ-ϿЀ-ӿ‐-‧‰-⁞぀-ヿ一-龥가-힣]")
+#: The pre-tokeniser's pattern in the standard library's terms, and what it is not known to agree on with the tokenizers
+#: library (tests/llm compares them code point by code point); a text with any such character is left to the library.
+SPLIT = re.compile(r"'(?:s|t|re|ve|m|ll|d)| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
+UNCERTAIN = re.compile("[^\x00-\x1b\x20-\xb1\xb4-\xb8\xba\xbb\xbf-\u024f\u2010-\u2027\u2030-\u205e]")
 
 
 class Pieces:
     """A public tokeniser with a bounded memory of the pre-tokens it has encoded."""
 
-    def __init__(self, path: str, capacity: int = 300_000):
-        from ampstate import _tokenizer_assets
+    def __init__(self, path: str, capacity: int = 250_000):
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
@@ -40,18 +40,40 @@ class Pieces:
         form = json.loads(self.tok.to_str())
         split = form["pre_tokenizer"] or {}
         own = split.get("type") == "ByteLevel" and split["use_regex"] and not split["add_prefix_space"] and not form["normalizer"] and not form["model"].get("dropout")
-        self.pattern = regex.compile(_tokenizer_assets.PATTERN) if own else None
+        self.pattern = SPLIT if own else None
+        self.line = self.tok.encode("\n", add_special_tokens=False).ids
         self.margin = max([2, *map(len, self.added)]) + 2
         self.known: dict[str, bytes] = {}
         self.capacity = capacity
 
-    def learn(self, words: list[str]) -> None:
-        new = [w for w in dict.fromkeys(words) if w not in self.known]
-        if len(self.known) + len(new) > self.capacity:
-            self.known.clear()
-            new = list(dict.fromkeys(words))
-        for w, e in zip(new, self.tok.encode_batch(new, add_special_tokens=False), strict=True):
-            self.known[w] = np.array(e.ids, self.dtype).tobytes()
+    def encoded(self, words: list[str]) -> list[bytes]:
+        """The ids of pre-tokens: in one text, a line each, as a line feed before a pre-token is one of its own."""
+        lined = [w for w in words if not w.isspace()]
+        ids = np.array(self.tok.encode_batch_fast(["\n".join(lined) + "\n"], add_special_tokens=False)[0].ids, self.dtype)
+        ends = np.flatnonzero(ids == self.line[0])
+        if len(self.line) != 1 or len(ends) != len(lined):
+            raise ValueError("this vocabulary has no token for a line feed alone")
+        raw, w = ids.tobytes(), self.width
+        ends = (ends * w).tolist()
+        found = dict(zip(lined, (raw[a:b] for a, b in zip([0, *(e + w for e in ends)], ends, strict=False)), strict=True))
+        for word in words:
+            if word not in found:
+                found[word] = np.array(self.tok.encode(word, add_special_tokens=False).ids, self.dtype).tobytes()
+        return [found[word] for word in words]
+
+    def pieces_of(self, words: list[str]) -> list[bytes]:
+        """The ids of each pre-token. The first capacity of them stay known, later ones for this call."""
+        known = self.known
+        try:
+            return list(map(known.__getitem__, words))
+        except KeyError:
+            new = list(dict.fromkeys(w for w in words if w not in known))
+        known.update(zip(new, self.encoded(new), strict=True))
+        found = list(map(known.__getitem__, words))
+        if len(known) > self.capacity:
+            for w in new:
+                del known[w]
+        return found
 
     def plain(self, text: str) -> bool:
         """Whether the memory of pre-tokens may serve this text."""
@@ -61,19 +83,13 @@ class Pieces:
         """The ids of a whole text, little-endian."""
         if not self.plain(text):
             return np.array(self.tok.encode(text, add_special_tokens=False).ids, self.dtype).tobytes()
-        words = self.pattern.findall(text)
-        try:
-            return b"".join(map(self.known.__getitem__, words))
-        except KeyError:
-            self.learn(words)
-            return b"".join(map(self.known.__getitem__, words))
+        return b"".join(self.pieces_of(self.pattern.findall(text)))
 
     def marked(self, text: str) -> tuple[np.ndarray, np.ndarray, bytes]:
         """Offsets at which pre-tokens start, the ids before each, and all ids."""
         if self.plain(text):
             words = self.pattern.findall(text)
-            self.learn(words)
-            found = list(map(self.known.__getitem__, words))
+            found = self.pieces_of(words)
             starts = np.cumsum([0, *map(len, words)])[:-1]
             before = np.cumsum([0, *map(len, found)])[:-1] // self.width
             return starts, before, b"".join(found)
