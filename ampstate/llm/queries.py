@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ampstate.llm import decontam, mixing, quality, records, simhash, tokens
+from ampstate.llm import decontam, langid, licenses, mixing, quality, records, simhash, spans, tokens, urls
 from ampstate.llm.common import table
 
 BYTE_BPE = "byte_bpe_50k.json"
@@ -38,22 +38,42 @@ def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def op5_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.digest(table(spark, sf_dir, "documents"))
+
+
 def op6_token_records(spark: SparkSession, sf_dir: str) -> DataFrame:
     manifest = records.write_records(spark, table(spark, sf_dir, "documents"), tokenizer_path(), end_id=0)
     return records.read_records(manifest, with_ids=False)
 
 
+def op7_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return spans.deduplicated(spark, table(spark, sf_dir, "documents"))
+
+
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judged(table(spark, sf_dir, "documents"), tokenizer_path(PIECE_BPE))
 
 
+def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urls.judged(spark, table(spark, sf_dir, "pages")).drop("score")
+
+
+def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identified(spark, table(spark, sf_dir, "documents"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_mixing": op1_mixing,
     "op2_decontamination": op2_decontamination,
     "op3_token_counts": op3_token_counts,
     "op4_simhash": op4_simhash,
+    "op5_licenses": op5_licenses,
     "op6_token_records": op6_token_records,
+    "op7_substring_dedup": op7_substring_dedup,
     "op8_quality": op8_quality,
+    "op9_url_filter": op9_url_filter,
+    "op10_language": op10_language,
 }
 
 SQL: dict[str, str] = {}
