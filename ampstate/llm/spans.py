@@ -1,6 +1,7 @@
 """Substring deduplication over sliding runs of sentences.
 
-A text is cut into sentences (after . ! ? or a line feed, with what is blank behind them). Every run of several consecutive
+A text is cut into sentences (after . ! ? or a line feed, with what is blank behind them), and those into their clauses
+(after , ; : or |), as a passage of fifty words may hold one whole long sentence only; both are called sentences here. Every run of several consecutive
 sentences with enough words is hashed by its words alone. Runs are joined over the corpus on their hash; in order of doc_id
 and place the first stays, and a sentence that any other one covers is removed. The join's hash may be one that a large part
 of the corpus shares: it is counted by partial aggregates and met by a join that Spark may split, never gathered.
@@ -18,8 +19,8 @@ from pyspark.sql import functions as F
 
 from ampstate.llm.common import written
 
-#: A sentence: up to and with its end marks and the blanks behind them, or a line.
-SENTENCE = re.compile(r"[^.!?\n]*(?:[.!?]+(?=\s|$)[^\S\n]*\n?|\n|[.!?]+|$)")
+#: A sentence or clause: up to and with its end marks and the blanks behind them, or a line.
+SENTENCE = re.compile(r"[^.!?,;:|\n]*(?:[.!?,;:|]+[^\S\n]*\n?|\n|$)")
 TABLE = bytes(c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else c + 32 if 65 <= c <= 90 else 32 for c in range(256))
 
 
@@ -64,7 +65,7 @@ def spans(docs: DataFrame, size: int, least: int) -> DataFrame:
 TYPES = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64()]
 
 
-def removed(spark: SparkSession, docs: DataFrame, size: int = 3, least: int = 12) -> DataFrame:
+def removed(spark: SparkSession, docs: DataFrame, size: int = 2, least: int = 12) -> DataFrame:
     """doc_id, text_hash, ranges: the (first, last) sentence runs of each text that are not the first of their kind.
 
     Repeated rows (doc_id and text alike) count as one text; a run that one text has twice is removed at its second place.
@@ -81,7 +82,7 @@ def removed(spark: SparkSession, docs: DataFrame, size: int = 3, least: int = 12
     return written(spark, ranges, "removed")
 
 
-def deduplicated(spark: SparkSession, docs: DataFrame, size: int = 3, least: int = 12) -> DataFrame:
+def deduplicated(spark: SparkSession, docs: DataFrame, size: int = 2, least: int = 12) -> DataFrame:
     """doc_id, text, n_sentences, n_removed, n_words_removed, changed, first_doc_id for every row of docs(doc_id, text).
 
     text is what stays of it, the sentences left joined as they stood; first_doc_id is the smallest doc_id among those
