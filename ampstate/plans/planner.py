@@ -47,12 +47,12 @@ def plan(circuit: Circuit, layout: Layout, mode: str = "stages") -> list[Stage]:
     out, at = [], 0
     while at < len(circuit.gates):
         bits = choose(circuit.gates, at, layout)
+        if circuit.gates[at].target in bits and needs(circuit.gates[at], layout):  # every block bit is a rank bit
+            bits = tuple(b for b in bits if b != circuit.gates[at].target)
         end = at
         while end < len(circuit.gates) and not (circuit.gates[end].target in bits and needs(circuit.gates[end], layout)):
             end += 1
-        if end == at:
-            raise ValueError("a gate's target is a rank bit under every choice: fewer rank bits are needed")
-        out.append(Stage(Layout(layout.n, layout.log2_b, layout.log2_r, bits), circuit.gates[at:end], at))
+        out.append(Stage(Layout(layout.n, layout.log2_b, len(bits), bits), circuit.gates[at:end], at))
         at = end
     return out
 
