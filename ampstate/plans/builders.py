@@ -173,6 +173,6 @@ def event_gates(events: DataFrame, n: int) -> DataFrame:
     kind = F.element_at(F.create_map(*(F.lit(x) for kv in EVENT_GATES.items() for x in kv)), F.col("event_type"))
     target = F.pmod("user_id", F.lit(n)).cast("int")
     control = F.pmod(F.get_json_object("props", "$.k").cast("long"), F.lit(n)).cast("int")
-    rows = events.select("event_id", "ts", kind.alias("kind"), target.alias("target"), control.alias("control"))
+    rows = events.select("event_id", "ts", "user_id", kind.alias("kind"), target.alias("target"), control.alias("control"))
     rows = rows.where((F.col("kind") != "CX") | (F.col("target") != F.col("control")))
-    return rows.select("event_id", "ts", F.when(F.col("kind") == "CX", "X").otherwise(F.col("kind")).alias("name"), "target", F.when(F.col("kind") == "CX", F.array("control")).otherwise(F.array().cast("array<int>")).alias("controls"))
+    return rows.select("event_id", "ts", "user_id", F.when(F.col("kind") == "CX", "X").otherwise(F.col("kind")).alias("name"), "target", F.when(F.col("kind") == "CX", F.array("control")).otherwise(F.array().cast("array<int>")).alias("controls"))
