@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ampstate.llm import decontam, langid, licenses, mixing, quality, records, simhash, spans, tokens, urls
+from ampstate.llm import decontam, langid, licenses, mixing, oracles, quality, records, simhash, spans, tokens, urls
 from ampstate.llm.common import table
 
 BYTE_BPE = "byte_bpe_50k.json"
@@ -76,4 +76,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op10_language": op10_language,
 }
 
-SQL: dict[str, str] = {}
+SQL: dict[str, str] = {
+    "op1_mixing": oracles.MIXING,
+    "op2_decontamination": oracles.DECONTAMINATION,
+    "op9_url_filter": oracles.url_filter(),
+}
