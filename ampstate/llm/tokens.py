@@ -28,7 +28,7 @@ UNCERTAIN = re.compile("[^\x00-\x1b\x20-\xb1\xb4-\xb8\xba\xbb\xbf-\u024f\u2010-\
 class Pieces:
     """A public tokeniser with a bounded memory of the pre-tokens it has encoded."""
 
-    def __init__(self, path: str, capacity: int = 250_000):
+    def __init__(self, path: str, capacity: int = 150_000):
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
@@ -44,11 +44,14 @@ class Pieces:
         self.line = self.tok.encode("\n", add_special_tokens=False).ids
         self.margin = max([2, *map(len, self.added)]) + 2
         self.known: dict[str, bytes] = {}
+        self.young: dict[str, bytes] = {}
         self.capacity = capacity
 
     def encoded(self, words: list[str]) -> list[bytes]:
         """The ids of pre-tokens: in one text, a line each, as a line feed before a pre-token is one of its own."""
         lined = [w for w in words if not w.isspace()]
+        if not lined:
+            return [np.array(self.tok.encode(w, add_special_tokens=False).ids, self.dtype).tobytes() for w in words]
         ids = np.array(self.tok.encode_batch_fast(["\n".join(lined) + "\n"], add_special_tokens=False)[0].ids, self.dtype)
         ends = np.flatnonzero(ids == self.line[0])
         if len(self.line) != 1 or len(ends) != len(lined):
@@ -62,17 +65,26 @@ class Pieces:
         return [found[word] for word in words]
 
     def pieces_of(self, words: list[str]) -> list[bytes]:
-        """The ids of each pre-token. The first capacity of them stay known, later ones for this call."""
-        known = self.known
-        try:
+        """The ids of each pre-token. Those met again while their generation of new ones lasts stay known."""
+        known, young = self.known, self.young
+        new = set(words).difference(known)
+        if not new:
             return list(map(known.__getitem__, words))
-        except KeyError:
-            new = list(dict.fromkeys(w for w in words if w not in known))
-        known.update(zip(new, self.encoded(new), strict=True))
+        again = [w for w in new if w in young]
+        for w in again:
+            known[w] = young.pop(w)
+        new.difference_update(again)
+        made = list(new)
+        fresh = dict(zip(made, self.encoded(made), strict=True))
+        known.update(fresh)
         found = list(map(known.__getitem__, words))
-        if len(known) > self.capacity:
-            for w in new:
-                del known[w]
+        for w in made:
+            del known[w]
+        young.update(fresh)
+        if len(young) > self.capacity:
+            young.clear()
+        if len(known) > 2 * self.capacity:
+            known.clear()
         return found
 
     def plain(self, text: str) -> bool:
