@@ -1,8 +1,8 @@
 """Substring deduplication over sliding runs of sentences.
 
 A text is cut into sentences (after . ! ? or a line feed, with what is blank behind them), and those into their clauses
-(after , ; : or |), as a passage of fifty words may hold one whole long sentence only; both are called sentences here. Every run of several consecutive
-sentences with enough words is hashed by its words alone. Runs are joined over the corpus on their hash; in order of doc_id
+(after , ; : or |), as a passage of fifty words may hold one whole long sentence only; both are called sentences here. From every sentence
+on, the shortest run of several with enough words is hashed by its words alone. Runs are joined over the corpus on their hash; in order of doc_id
 and place the first stays, and a sentence that any other one covers is removed. The join's hash may be one that a large part
 of the corpus shares: it is counted by partial aggregates and met by a join that Spark may split, never gathered.
 """
@@ -30,16 +30,19 @@ def sentences(text: str) -> list[str]:
 
 
 def runs(parts: list[str], size: int, least: int) -> list[tuple[int, int, int]]:
-    """(first sentence, last sentence, hash) of every run of size sentences that have words, with at least least words.
-
-    Sentences without words belong to no run and don't part one.
-    """
+    """(first sentence, last sentence, hash): from each sentence on, the shortest run of at least size sentences and least
+    words. Sentences without words belong to no run and don't part one."""
     worded = [(i, w) for i, p in enumerate(parts) if (w := p.encode("utf-8", "surrogatepass").translate(TABLE).split())]
-    out = []
-    for k in range(len(worded) - size + 1):
-        words = [w for _, ws in worded[k : k + size] for w in ws]
-        if len(words) >= least:
-            out.append((worded[k][0], worded[k + size - 1][0], xxhash.xxh64_intdigest(b" ".join(words)) - (1 << 63)))
+    out, end, count = [], 0, 0
+    for k, (first, own) in enumerate(worded):
+        while end < len(worded) and (end - k < size or count < least):
+            count += len(worded[end][1])
+            end += 1
+        if end - k < size or count < least:
+            break
+        words = [w for _, ws in worded[k:end] for w in ws]
+        out.append((first, worded[end - 1][0], xxhash.xxh64_intdigest(b" ".join(words)) - (1 << 63)))
+        count -= len(own)
     return out
 
 
