@@ -156,7 +156,7 @@ def budget_table(spark: SparkSession, sf_dir: str) -> DataFrame:
         for x in m:
             sizes[x["step"]] = sizes.get(x["step"], 0) + (x["cb_bytes"] or 0)
         least = footprint.full_bytes(c.n) / max(sizes.values())
-        f = fidelity.exact(rows.run(spark, c), got.rows()).first()[0]
+        f = fidelity.exact(blocks.run(spark, c, layout).rows(), got.rows()).first()[0]
         out.append((name, c.n, len(c.gates), 100 * share, seconds, metrics.per_gate(seconds, len(c.gates)), *(100 * v / total for v in (busy["t_comp"], busy["t_decomp"], comm, busy["t_compute"])), float(f), fidelity.lower_bound([max(got.deltas(policy))] * len(c.gates)), least, footprint.qubit_gain(least)))
     return spark.createDataFrame(out, TABLE)
 
