@@ -9,6 +9,10 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
+#: Temporary folders of local sessions that name none, by application.
+OWN: dict[str, str] = {}
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -18,12 +22,12 @@ def shared_dir(spark: SparkSession) -> str:
 
     Only where that is unset, and only in local mode, a temporary folder takes its place.
     """
-    path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    context = spark.sparkContext
+    path = spark.conf.get("spark.checkpoint.dir", None) or context.getConf().get("spark.checkpoint.dir") or OWN.get(context.applicationId)
     if not path:
-        if not spark.sparkContext.master.startswith("local"):
+        if not context.master.startswith("local"):
             raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        path = tempfile.mkdtemp(prefix="ampstate-")
-        spark.conf.set("spark.checkpoint.dir", path)
+        path = OWN[context.applicationId] = tempfile.mkdtemp(prefix="ampstate-")
     place = spark._jvm.org.apache.hadoop.fs.Path(path)
     full = place.getFileSystem(spark._jsc.hadoopConfiguration()).makeQualified(place).toString()
     return re.sub("^file:/+", "file:///", full.rstrip("/"))
