@@ -1,47 +1,17 @@
-"""Helpers shared by the text operators: tables, the shared folder, row keys."""
+"""Helpers shared by the text operators."""
 
 from __future__ import annotations
 
-import re
-import tempfile
-import uuid
 from collections.abc import Callable
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-
-
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that the driver and all executors see: spark.checkpoint.dir.
+from ampstate.sources.shared import fresh_path, table, written
 
-    Only where that is unset, and only in local mode, a temporary folder takes its place.
-    """
-    path = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not path:
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        path = tempfile.mkdtemp(prefix="ampstate-")
-        spark.conf.set("spark.checkpoint.dir", path)
-    place = spark._jvm.org.apache.hadoop.fs.Path(path)
-    full = place.getFileSystem(spark._jsc.hadoopConfiguration()).makeQualified(place).toString()
-    return re.sub("^file:/+", "file:///", full.rstrip("/"))
+__all__ = ["BLANKS", "NOT_ALNUM", "ascii_lower", "fresh_path", "let", "split_words", "table", "written"]
 
-
-def fresh_path(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-
-
-def written(spark: SparkSession, df: DataFrame, name: str) -> DataFrame:
-    """df as a Parquet table in the shared folder: cuts the lineage, and a lost executor loses none of it."""
-    path = fresh_path(spark, name)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def ascii_lower(text: Column) -> Column:
