@@ -1,0 +1,206 @@
+"""The queries on encoded tables over every row of the table: n is taken from the rows, absent rows are zero.
+
+The queries of the same names without _whole keep their prefixes and their SQL. Where a circuit or a layout depends on n,
+no SQL is given and tests hold the query against dense arithmetic.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ampstate.functions.hashing import h, h_sql
+from ampstate.operators import errors, fidelity, footprint, measure, rows, states
+from ampstate.operators.circuit import Circuit
+from ampstate.operators.gates import Gate
+from ampstate.plans import blocks, builders
+from ampstate.plans.segments import Layout, control_predicate
+from ampstate.queries import EVENT_GATES, LINE_ORDER, P_SQL, QUERIES, SQL, nano, query, sql_out, state_out, trunc_sql
+from ampstate.sources.shared import table
+
+
+def event_state(spark: SparkSession, sf_dir: str, with_k: bool = False) -> DataFrame:
+    im = F.get_json_object("props", "$.k").cast("double") if with_k else None
+    return states.from_table(table(spark, sf_dir, "events"), F.col("value"), im, dense="event_id", pad="zero")
+
+
+def event_sql(with_k: bool = False) -> str:
+    im = "CAST(json_extract(props, '$.k') AS DOUBLE)" if with_k else "0.0"
+    return f"(SELECT event_id AS idx, value / norm AS re, i / norm AS im FROM (SELECT event_id, value, {im} AS i, sqrt(sum(value * value + {im} * {im}) OVER ()) AS norm FROM events) AS e)"
+
+
+def event_qubits(spark: SparkSession, sf_dir: str) -> int:
+    return (max(table(spark, sf_dir, "events").count(), 2) - 1).bit_length()
+
+
+def layout(n: int) -> Layout:
+    """Thirty-two blocks over four ranks."""
+    return Layout(n, n - 5, 2)
+
+
+QUBITS_SQL = "(SELECT length(bin(count(*) - 1)) AS n FROM events)"
+
+
+def register_gate(name: str, gate: Gate) -> None:
+    QUERIES[name] = lambda spark, sf_dir: state_out(rows.apply(event_state(spark, sf_dir, with_k=True), gate))
+    SQL[name] = f"WITH s0 AS (SELECT * FROM {event_sql(with_k=True)} AS x), s1 AS ({rows.sql_of(gate, 's0')}) {sql_out('s1')}"
+
+
+for _name, _gate in EVENT_GATES.items():
+    register_gate(f"{_name}_whole", _gate)
+
+
+@query("gate_kron_events_whole", SQL["gate_h_events_whole"])
+def gate_kron_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return state_out(rows.apply_kron(event_state(spark, sf_dir, with_k=True), Gate("H", 3), event_qubits(spark, sf_dir)))
+
+
+@query("gate_join_events_whole", SQL["gate_h_events_whole"])
+def gate_join_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return state_out(rows.apply_join(event_state(spark, sf_dir, with_k=True), Gate("H", 3)))
+
+
+LINE_SQL = f"(SELECT idx, p / norm AS re, d / norm AS im FROM (SELECT idx, p, d, sqrt(sum(p * p + d * d) OVER ()) AS norm FROM (SELECT row_number() OVER (ORDER BY {', '.join(LINE_ORDER)}) - 1 AS idx, l_extendedprice AS p, l_discount AS d FROM lineitem) AS a) AS b)"
+
+
+@query("gate_u3_lineitem_whole", f"WITH s0 AS (SELECT * FROM {LINE_SQL} AS x), s1 AS ({rows.sql_of(Gate('U3', 5, (), (0.3, 0.5, 0.9)), 's0')}) {sql_out('s1')}")
+def gate_u3_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
+    state = states.from_table(table(spark, sf_dir, "lineitem"), F.col("l_extendedprice"), F.col("l_discount"), order=LINE_ORDER, pad="zero")
+    return state_out(rows.apply(state, Gate("U3", 5, (), (0.3, 0.5, 0.9))))
+
+
+#: The gate for n qubits, by the segment that its target lies in.
+BLOCK_GATES = {
+    "block_gate_offset_whole": lambda n: Gate("H", 2), "block_gate_block_whole": lambda n: Gate("H", n - 4),
+    "block_gate_rank_whole": lambda n: Gate("H", n - 1), "block_gate_controls_whole": lambda n: Gate("SX", n - 4, (1, n - 3, n - 1)),
+}
+
+
+def register_block_gate(name: str, gate) -> None:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        n = event_qubits(spark, sf_dir)
+        start = blocks.from_rows(event_state(spark, sf_dir, with_k=True), layout(n))
+        return state_out(blocks.run(spark, Circuit(n, (gate(n),)), layout(n), state=start, mode="per_gate").rows())
+
+    QUERIES[name] = run
+
+
+for _name, _gate in BLOCK_GATES.items():
+    register_block_gate(_name, _gate)
+
+
+@query("control_pruned_blocks_whole", f"SELECT (b & 20) = 20 AS touched, count(*) AS n FROM (SELECT DISTINCT event_id >> (n - 5) AS b FROM events, {QUBITS_SQL} AS q WHERE value <> 0) AS t GROUP BY 1")
+def control_pruned_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    n = event_qubits(spark, sf_dir)
+    packed = blocks.from_rows(event_state(spark, sf_dir), layout(n))
+    return packed.groupBy(control_predicate(Gate("X", 0, (1, n - 3, n - 1)), layout(n)).alias("touched")).agg(F.count("*").alias("n"))
+
+
+@query("footprint_eq8_whole", f"SELECT CAST(b >> 3 AS INTEGER) AS rank, CAST(count(*) * (16 * size + 30) + 32 * size AS BIGINT) AS bytes FROM (SELECT DISTINCT event_id >> (n - 5) AS b, 1 << (n - 5) AS size FROM events, {QUBITS_SQL} AS q WHERE value <> 0) AS t GROUP BY b >> 3, size")
+def footprint_eq8(spark: SparkSession, sf_dir: str) -> DataFrame:
+    n = event_qubits(spark, sf_dir)
+    return footprint.rank_bytes(blocks.from_rows(event_state(spark, sf_dir), layout(n), "raw"), layout(n))
+
+
+@query("qft_events_whole")
+def qft_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    n = event_qubits(spark, sf_dir)
+    start = blocks.from_rows(event_state(spark, sf_dir), layout(n))
+    return state_out(blocks.run(spark, builders.qft(n), layout(n), state=start).rows())
+
+
+@query("search_part_whole", SQL["search_part"].replace(" WHERE p_partkey < 128", ""))
+def search_part(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every part is an item. Signs and the reflection act alike on all marked and on all other parts, so a group of each suffices."""
+    now = table(spark, sf_dir, "part").groupBy(F.coalesce(F.col("p_size") == 7, F.lit(False)).alias("marked")).agg(F.count("*").alias("count")).withColumn("a", F.lit(1.0))
+    total = now.agg(F.sum("count").alias("total"))
+    now, out = now.join(F.broadcast(total), F.lit(True)), None
+    for k in (1, 2, 3):
+        signed = F.when(F.col("marked"), -F.col("a")).otherwise(F.col("a"))
+        mean = now.agg((F.sum(signed * F.col("count")) / F.sum("count")).alias("mean"))
+        now = now.join(F.broadcast(mean), F.lit(True)).select("marked", "count", "total", (2 * F.col("mean") - signed).alias("a"))
+        p = now.agg((F.sum(F.when(F.col("marked"), F.col("a") * F.col("a") * F.col("count")).otherwise(0.0)) / F.first("total")).alias("p"))
+        row = p.select(F.lit(k).cast("long").alias("k"), F.round(F.col("p") * 1e6).cast("long").alias("prob_m"))
+        out = row if out is None else out.union(row)
+    return out
+
+
+@query("fidelity_bounds_events_whole", SQL["fidelity_bounds_events"].replace(" WHERE event_id < 500", ""))
+def fidelity_bounds_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    steps = table(spark, sf_dir, "events").select((F.col("value") / 10000000).alias("delta"))
+    return steps.agg(F.round(F.product(1 - F.col("delta")) * 1e6).cast("long").alias("product_m"), F.round(F.greatest(F.lit(0.0), 1 - F.sum("delta")) * 1e6).cast("long").alias("linear_m"))
+
+
+@query("fidelity_trunc_whole", f"SELECT CAST(round(sum(re * {trunc_sql('re', 1e-2)}) * 1000000) AS BIGINT) AS fidelity_m FROM {event_sql()} AS s")
+def fidelity_trunc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ideal = event_state(spark, sf_dir)
+    sim = ideal.select("idx", errors.truncated(F.col("re"), 1e-2).alias("re"), F.col("im"))
+    return fidelity.exact(ideal, sim).select(F.round(F.col("fidelity") * 1e6).cast("long").alias("fidelity_m"))
+
+
+def whole_sql(name: str, with_k: bool = False) -> str:
+    """The SQL of a query on the prefix, over the whole table."""
+    from ampstate.queries import event_sql as prefix_sql
+
+    return SQL[name].replace(prefix_sql(with_k=with_k), event_sql(with_k=with_k))
+
+
+@query("measure_prob_whole", whole_sql("measure_prob", True))
+def measure_prob(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return measure.prob(event_state(spark, sf_dir, with_k=True), 3).select(nano(F.col("p0")).alias("p0_n"), nano(F.col("p1")).alias("p1_n"))
+
+
+@query("collapse_whole", whole_sql("collapse", True))
+def collapse(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return state_out(measure.collapse(event_state(spark, sf_dir, with_k=True), 3, 1))
+
+
+@query("top_outcomes_whole", whole_sql("top_outcomes", True))
+def top_outcomes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return measure.top_outcomes(event_state(spark, sf_dir, with_k=True), 20).select("idx", nano(F.col("prob")).alias("prob_n"))
+
+
+@query("purity_whole", whole_sql("purity", True))
+def purity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return measure.purity(event_state(spark, sf_dir, with_k=True), 3).select(F.round(F.col("purity") * 1e6).cast("long").alias("purity_m"))
+
+
+@query("expect_z_whole", whole_sql("expect_z", True))
+def expect_z(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return measure.expect_z(event_state(spark, sf_dir, with_k=True), [1, 3, 257]).select("mask", nano(F.col("value")).alias("value_n"))
+
+
+@query("sample_outcomes_whole", f"WITH s AS (SELECT idx, {P_SQL} AS p FROM {event_sql()} AS x), c AS (SELECT idx, p, sum(p) OVER (ORDER BY idx) AS e FROM s), u AS (SELECT event_id AS shot, {h_sql('CAST(event_id AS VARCHAR)')} / 4294967296.0 AS u FROM events) SELECT shot, min(idx) AS idx FROM u JOIN c ON e > u.u AND e - p <= u.u GROUP BY shot")
+def sample_outcomes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every event is a shot too."""
+    shots = table(spark, sf_dir, "events").select(F.col("event_id").alias("shot"), (h(F.col("event_id")) / 4294967296.0).alias("u"))
+    return measure.sample(event_state(spark, sf_dir), shots)
+
+
+@query("changed_amplitudes_except_whole", whole_sql("changed_amplitudes_except"))
+def changed_amplitudes_except(spark: SparkSession, sf_dir: str) -> DataFrame:
+    before = event_state(spark, sf_dir)
+    return state_out(rows.apply(before, Gate("H", 2, (6,)))).subtract(state_out(before)).agg(F.count("*").alias("changed"))
+
+
+@query("zero_blocks_anti_whole", SQL["zero_blocks_anti"].replace("event_id < 512 AND ", ""))
+def zero_blocks_anti(spark: SparkSession, sf_dir: str) -> DataFrame:
+    present = table(spark, sf_dir, "events").where("event_type = 'view'").select((F.col("user_id") % 16).alias("id"))
+    return spark.range(16).join(present, "id", "left_anti").agg(F.count("*").alias("zero_blocks"))
+
+
+@query("outcome_ntile_whole", f"SELECT idx, CAST(ntile(8) OVER (ORDER BY {P_SQL}, idx) AS INTEGER) AS tile FROM {event_sql()} AS s WHERE re <> 0")
+def outcome_ntile(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Eighths of the outcomes that can occur, by probability: places are counted without gathering the rows."""
+    placed = states.numbered(event_state(spark, sf_dir).select("idx", measure.weight().alias("p")), ["p", "idx"], "at")
+    small, larger = F.floor(F.col("total") / 8), F.col("total") % 8
+    edge = larger * (small + 1)
+    tile = F.when(F.col("at") < edge, F.floor(F.col("at") / (small + 1))).otherwise(larger + F.floor((F.col("at") - edge) / small)) + 1
+    return placed.join(F.broadcast(placed.agg(F.count("*").alias("total"))), F.lit(True)).select("idx", tile.cast("int").alias("tile"))
+
+
+@query("asof_level_whole", SQL["asof_level"].replace(" WHERE event_id < 512", ""))
+def asof_level(spark: SparkSession, sf_dir: str) -> DataFrame:
+    changes = spark.createDataFrame([(0, 0), (100, 1), (250, 2), (400, 3)], "step long, level int")
+    steps = table(spark, sf_dir, "events").select("event_id")
+    return steps.join(F.broadcast(changes), F.col("step") <= F.col("event_id")).groupBy("event_id").agg(F.max_by("level", "step").alias("level"))
