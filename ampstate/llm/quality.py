@@ -24,18 +24,25 @@ WINDOW = 8
 class Band(NamedTuple):
     chars_per_token: tuple[float, float]
     max_byte_share: float
-    min_entropy: float
+    min_entropy: tuple[tuple[float, float], ...]
 
+    def least_entropy(self, tokens: int) -> float:
+        return float(np.interp(np.log2(tokens), *zip(*self.min_entropy, strict=True)))
+
+
+#: Least entropy by log2 of the tokens, as the entropy of good prose falls with length: for latin a piecewise linear fit over
+#: the texts of the tables judged good, lowered until half a percent of them lies below. No table has other scripts.
+LATIN_ENTROPY = ((6, 0.858), (7, 0.802), (8, 0.744), (9, 0.686), (10, 0.633), (11, 0.58), (12, 0.538), (13, 0.491), (14, 0.449), (15, 0.419))
 
 #: Rejection bands by leading script; the first column of SCRIPTS names the script of the code points from there on.
 BANDS = {
-    "latin": Band((1.2, 8.0), 0.2, 0.3),
-    "greek": Band((0.8, 6.0), 0.5, 0.3),
-    "cyrillic": Band((1.0, 7.0), 0.3, 0.35),
-    "semitic": Band((0.5, 5.0), 0.7, 0.25),
-    "indic": Band((0.3, 4.0), 0.9, 0.2),
-    "east_asian": Band((0.3, 3.0), 0.9, 0.25),
-    "other": Band((0.25, 8.0), 1.0, 0.2),
+    "latin": Band((1.2, 8.0), 0.2, LATIN_ENTROPY),
+    "greek": Band((0.8, 6.0), 0.5, ((0, 0.3),)),
+    "cyrillic": Band((1.0, 7.0), 0.3, ((0, 0.35),)),
+    "semitic": Band((0.5, 5.0), 0.7, ((0, 0.25),)),
+    "indic": Band((0.3, 4.0), 0.9, ((0, 0.2),)),
+    "east_asian": Band((0.3, 3.0), 0.9, ((0, 0.25),)),
+    "other": Band((0.25, 8.0), 1.0, ((0, 0.2),)),
 }
 SCRIPTS = [("none", 0x0), ("latin", 0x41), ("none", 0x5B), ("latin", 0x61), ("none", 0x7B), ("latin", 0xC0), ("other", 0x250), ("greek", 0x370), ("cyrillic", 0x400), ("other", 0x530), ("semitic", 0x590), ("indic", 0x900), ("other", 0xE00), ("latin", 0x1E00), ("greek", 0x1F00), ("none", 0x2000), ("other", 0x2C00), ("none", 0x3000), ("east_asian", 0x3040), ("other", 0xA000), ("east_asian", 0xAC00), ("other", 0xD7B0), ("east_asian", 0xF900), ("other", 0xFB00), ("none", 0xFE00), ("east_asian", 0x20000), ("other", 0x30000)]
 #: Fewer tokens than this say too little for a verdict on entropy or length.
@@ -138,7 +145,7 @@ def measures(text: str | None, vocabulary: Fertility) -> tuple:
     band = BANDS[script]
     kept = not failed
     if kept and tokens >= LEAST_TOKENS:
-        kept = band.chars_per_token[0] <= per <= band.chars_per_token[1] and share <= band.max_byte_share and entropy >= band.min_entropy
+        kept = band.chars_per_token[0] <= per <= band.chars_per_token[1] and share <= band.max_byte_share and entropy >= band.least_entropy(tokens)
     return n, chars, symbols, repeated_lines(text), repeats, failed, kept, script, per, share, entropy
 
 

@@ -257,6 +257,19 @@ def test_quality(spark, docs, none):
     assert quality.kept_rows(docs, tokenizer_path(PIECE_BPE)).columns == docs.columns
 
 
+def test_quality_rejects_junk_by_fertility(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id")
+    good = docs.where("quality = 1").select("doc_id", "text")
+    planted = good.select("doc_id", F.regexp_replace("text", r"(\w)(\s)", "$1&&&$2").alias("text"))
+    rates = []
+    for texts in (good, docs.where("quality = 0").select("doc_id", "text"), planted):
+        got = quality.judged(texts, tokenizer_path(PIECE_BPE)).where("not base_failed and n_words >= 40").agg(F.avg((~F.col("kept")).cast("double")), F.count("*")).first()
+        assert got[1] >= 5
+        rates.append(got[0])
+    assert rates[0] <= 0.03
+    assert min(rates[1:]) >= 0.9
+
+
 def test_urls(spark):
     rows = [(1, "http://a.Example.com/en/7?x"), (2, "https://x.com/en/1"), (3, "ftp://b.net/de/8#t"), (4, "http://q.example.net/de/8"), (5, "nothing"), (6, None), (7, ""), (8, "http://y.org/es/"), (9, "http://new.biz/fr/é"), (9, "http://new.biz/fr/é"), (10, "http://only"), (None, "http://xcom/en/")]
     got = {r["page_id"]: r for r in urls.judged(spark, spark.createDataFrame(rows, "page_id long, url string").withColumn("text", F.lit(1))).collect()}
