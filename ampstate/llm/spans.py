@@ -1,7 +1,10 @@
 """Substring deduplication over sliding runs of sentences.
 
 A text is cut into sentences (after . ! ? or a line feed, with what is blank behind them), and those into their clauses
-(after , ; : or |), as a passage of fifty words may hold one whole long sentence only; both are called sentences here. From every sentence
+(after , ; : or |), other scripts' marks included. A clause of WINDOW words or more is cut further, behind the word of least hash
+in each window of so many words: what the cuts inside a passage are depends on its own words but for the WINDOW - 1 at either
+end. No part has more than WINDOW words then, and any passage of more than fifty words holds a whole run wherever in a
+clause it starts and ends. All these parts are called sentences here. From every sentence
 on, the shortest run of several with enough words is hashed by its words alone. Runs are joined over the corpus on their hash; in order of doc_id
 and place the first stays, and a sentence that any other one covers is removed. The join's hash may be one that a large part
 of the corpus shares: it is counted by partial aggregates and met by a join that Spark may split, never gathered.
@@ -10,6 +13,7 @@ of the corpus shares: it is counted by partial aggregates and met by a join that
 from __future__ import annotations
 
 import re
+import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -19,29 +23,68 @@ from pyspark.sql import functions as F
 
 from ampstate.llm.common import written
 
+#: Marks that end a sentence or clause, in Latin, Greek, Armenian, Hebrew, Arabic, Indic, South-East and East Asian scripts.
+MARKS = ".!?,;:|\u037e\u0387\u055d\u0589\u05c3\u060c\u061b\u061f\u06d4\u0964\u0965\u0e2f\u0e5a\u0e5b\u104a\u104b\u1362-\u1368\u17d4\u17d5\u2026\u203c\u203d\u2047-\u2049\u3001\u3002\ufe50-\ufe57\uff01\uff0c\uff0e\uff1a\uff1b\uff1f\uff61\uff64"
 #: A sentence or clause: up to and with its end marks and the blanks behind them, or a line.
-SENTENCE = re.compile(r"[^.!?,;:|\n]*(?:[.!?,;:|]+[^\S\n]*\n?|\n|$)")
+SENTENCE = re.compile(rf"[^{MARKS}\n]*(?:[{MARKS}]+[^\S\n]*\n?|\n|$)")
+WORD = re.compile("[0-9A-Za-z\x80-\U0010ffff]+")
+WINDOW = 10
 TABLE = bytes(c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else c + 32 if 65 <= c <= 90 else 32 for c in range(256))
 
 
 def sentences(text: str) -> list[str]:
     """Consecutive parts that together are the text."""
-    return [x for x in SENTENCE.findall(text) if x]
+    out = []
+    for part in SENTENCE.findall(text):
+        if len(part) < 2 * WINDOW or len(words := worded(part)) < WINDOW:
+            if part:
+                out.append(part)
+            continue
+        cuts = minima(words)
+        starts, begin = [m.start() for m in WORD.finditer(part)], 0
+        for k in cuts:
+            if k + 1 < len(words):
+                out.append(part[begin : (begin := starts[k + 1])])
+        out.append(part[begin:])
+    return out
+
+
+def worded(part: str) -> list[bytes]:
+    return part.encode("utf-8", "surrogatepass").translate(TABLE).split()
+
+
+def minima(words: list[bytes]) -> list[int]:
+    """The places of the least word hash in each window, of equal ones the last."""
+    h = list(map(zlib.crc32, words))
+    out, at = [], -1
+    for end in range(WINDOW, len(h) + 1):
+        begin = end - WINDOW
+        if at < begin:
+            x = min(h[begin:end])
+            at = end - 1
+            while h[at] != x:
+                at -= 1
+        elif h[end - 1] <= h[at]:
+            at = end - 1
+        else:
+            continue
+        out.append(at)
+    return out
 
 
 def runs(parts: list[str], size: int, least: int) -> list[tuple[int, int, int]]:
     """(first sentence, last sentence, hash): from each sentence on, the shortest run of at least size sentences and least
     words. Sentences without words belong to no run and don't part one."""
-    worded = [(i, w) for i, p in enumerate(parts) if (w := p.encode("utf-8", "surrogatepass").translate(TABLE).split())]
+    full = [(i, w) for i, p in enumerate(parts) if (w := worded(p))]
     out, end, count = [], 0, 0
-    for k, (first, own) in enumerate(worded):
-        while end < len(worded) and (end - k < size or count < least):
-            count += len(worded[end][1])
+    for k, (first, own) in enumerate(full):
+        while end < len(full) and (end - k < size or count < least):
+            count += len(full[end][1])
             end += 1
         if end - k < size or count < least:
             break
-        words = [w for _, ws in worded[k:end] for w in ws]
-        out.append((first, worded[end - 1][0], xxhash.xxh64_intdigest(b" ".join(words)) - (1 << 63)))
+        words = [w for _, ws in full[k:end] for w in ws]
+        out.append((first, full[end - 1][0], xxhash.xxh64_intdigest(b" ".join(words)) - (1 << 63)))
         count -= len(own)
     return out
 
@@ -111,5 +154,5 @@ def trimmed(text: str | None, firsts: list[int] | None, lasts: list[int] | None)
     out = set()
     for a, b in zip(firsts or [], lasts or [], strict=True):
         out.update(range(a, b + 1))
-    words = sum(len(parts[i].encode("utf-8", "surrogatepass").translate(TABLE).split()) for i in out)
+    words = sum(len(worded(parts[i])) for i in out)
     return (text if not out else "".join(p for i, p in enumerate(parts) if i not in out)), len(parts), len(out), words, bool(out)

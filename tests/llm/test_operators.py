@@ -236,6 +236,22 @@ def test_substring_dedup(spark, docs, none):
     assert spans.deduplicated(spark, docs).count() == len(ROWS)
 
 
+def test_substring_dedup_inside_long_clauses(spark):
+    rng = np.random.default_rng(11)
+    fresh = lambda n: [f"w{x}" for x in rng.integers(0, 10**9, n)]
+    passage, clause, dense = " ".join(fresh(51)), " ".join(fresh(300)), "。".join("".join(fresh(3)) for _ in range(60))
+    texts = [f"{' '.join(fresh(30))} {passage} {' '.join(fresh(9))}", f"{' '.join(fresh(4))} {passage} {' '.join(fresh(41))}", clause, clause, dense, dense, " ".join(fresh(400))]
+    rows = spans.deduplicated(spark, spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).orderBy("doc_id").collect()
+    assert [r["changed"] for r in rows] == [False, True, False, True, False, True, False]
+    assert 26 <= rows[1]["n_words_removed"] <= 51
+    assert rows[3]["n_words_removed"] >= 290
+    assert rows[5]["n_words_removed"] >= 50
+    for _ in range(200):  # wherever it starts and ends, a whole run lies inside
+        words = fresh(51)
+        a, b = ({x for *_, x in spans.runs(spans.sentences(" ".join(fresh(n) + words + fresh(m))), 2, 12)} for n, m in rng.integers(0, 40, (2, 2)))
+        assert a & b
+
+
 def test_quality(spark, docs, none):
     got = quality.judged(docs, tokenizer_path(PIECE_BPE)).toPandas()
     want = []
