@@ -1,7 +1,7 @@
 """License scans by ordered signature rules.
 
-A text becomes its words, one space apart. Rules are regexes over that, each with a keyword it cannot match without; a text
-with no keyword is done, and of the others only the rules whose keyword it has are tried. Each match is an interval of
+A text becomes its words, one space apart. Rules are regexes over that, each with keywords, parted by |, of which every match
+has one; a text with no keyword is done, and of the others only the rules with a keyword in it are tried. Each match is an interval of
 words. An interval inside another one is dropped; of equal intervals the rule of higher priority stays, and of equal
 priority the earlier rule. All of it happens inside the row, with SQL functions.
 """
@@ -18,9 +18,9 @@ from ampstate.llm.common import NOT_ALNUM, ascii_lower
 #: Fixed phrases of the contract and their labels.
 BASE = (("under the mit license", "mit"), ("apache license version 2", "apache-2"), ("cc by nc", "cc-by-nc"))
 
-#: Licenses: label, keyword, names as a regex over words, identifier as its words.
+#: Licenses: label, keywords, names as a regex over words, identifier as its words.
 FAMILIES = (
-    ("mit", " mit ", "(?:mit|expat)(?: x11)?(?: licen[cs]e)", "mit"),
+    ("mit", " mit | expat ", "(?:mit|expat)(?: x11)?(?: licen[cs]e)", "mit"),
     ("x11", " x11 ", "x11 licen[cs]e", "x11"),
     ("apache-2", " apache ", "apache(?: software)?(?: licen[cs]e)?(?: version)?(?: v)? v?2(?: 0)?", "apache 2 0"),
     ("apache-1.1", " apache ", "apache(?: software)?(?: licen[cs]e)?(?: version)? v?1 1", "apache 1 1"),
@@ -42,7 +42,7 @@ FAMILIES = (
     ("agpl", "general public", "(?:gnu )?affero general public licen[cs]e", "agpl"),
     ("agpl-3", " agpl", "(?:gnu )?agpl ?v?3(?: 0)?", "agpl 3 0 only"),
     ("gfdl", "free documentation", "gnu free documentation licen[cs]e(?: version 1 [123])?", "gfdl 1 3"),
-    ("bsd-2-clause", " bsd ", "(?:(?:two|2) clause bsd|bsd (?:two|2) clause|simplified bsd|freebsd)(?: licen[cs]e)?", "bsd 2 clause"),
+    ("bsd-2-clause", " bsd | freebsd ", "(?:(?:two|2) clause bsd|bsd (?:two|2) clause|simplified bsd|freebsd)(?: licen[cs]e)?", "bsd 2 clause"),
     ("bsd-3-clause", " bsd ", "(?:(?:three|3) clause bsd|bsd (?:three|3) clause|(?:new|modified|revised) bsd)(?: licen[cs]e)?", "bsd 3 clause"),
     ("bsd-4-clause", " bsd ", "(?:(?:four|4) clause bsd|bsd (?:four|4) clause|(?:old|original) bsd)(?: licen[cs]e)?", "bsd 4 clause"),
     ("0bsd", " bsd ", "zero clause bsd(?: licen[cs]e)?", "0bsd"),
@@ -68,7 +68,7 @@ FAMILIES = (
     ("libpng", " libpng", "libpng licen[cs]e", "libpng"),
     ("unlicense", " unlicen", "unlicen[cs]e", "unlicense"),
     ("wtfpl", " wtfpl", "wtfpl(?: version 2)?", "wtfpl"),
-    ("python-2", " python ", "(?:python software foundation|psf) licen[cs]e(?: version)?(?: v?2(?: 0)?)?", "python 2 0"),
+    ("python-2", " python | psf ", "(?:python software foundation|psf) licen[cs]e(?: version)?(?: v?2(?: 0)?)?", "python 2 0"),
     ("php-3.01", " php ", "php licen[cs]e(?: version)?(?: v?3 0?1?)?", "php 3 01"),
     ("ruby", " ruby ", "ruby licen[cs]e", "ruby"),
     ("openssl", " openssl ", "openssl licen[cs]e", "openssl"),
@@ -113,7 +113,7 @@ FORMS = (
     ("{name}", 50, 0.7),
 )
 
-#: Notices and clauses: label, keyword, regex over words, certainty.
+#: Notices and clauses: label, keywords, regex over words, certainty.
 NOTICES = (
     ("mit", " hereby granted ", "permission is hereby granted free of charge to any person obtaining a copy", 1.0),
     ("mit", " without restriction ", "to deal in the software without restriction", 0.9),
@@ -135,8 +135,8 @@ NOTICES = (
     ("public-domain", " public domain ", "public domain", 0.5),
     ("proprietary", " all rights reserved ", "all rights reserved", 0.5),
     ("proprietary", " proprietary ", "(?:proprietary and confidential|confidential and proprietary)", 0.9),
-    ("proprietary", " reproduced ", "may not be (?:copied|reproduced|distributed)(?: or (?:copied|reproduced|distributed|transmitted))* without (?:the )?(?:prior |express )*written permission", 0.9),
-    ("non-commercial", " commercial ", "for (?:non ?commercial|personal|educational)(?: and (?:non ?commercial|educational|research))? (?:use|purposes) only", 0.8),
+    ("proprietary", " written permission ", "may not be (?:copied|reproduced|distributed)(?: or (?:copied|reproduced|distributed|transmitted))* without (?:the )?(?:prior |express )*written permission", 0.9),
+    ("non-commercial", " use only | purposes only ", "for (?:non ?commercial|personal|educational)(?: and (?:non ?commercial|educational|research))? (?:use|purposes) only", 0.8),
 )
 
 
@@ -181,8 +181,8 @@ def detections(text: Column) -> Column:
     groups: dict[str, list[dict]] = {}
     for r in rules():
         groups.setdefault(r["keyword"], []).append(r)
-    table = F.from_json(F.lit(json.dumps([{"keyword": k, "rules": v} for k, v in groups.items()])), f"array<struct<keyword:string,rules:array<{RULE}>>>")
-    tried = F.flatten(F.transform(F.filter(table, lambda g: F.contains(text, g["keyword"])), lambda g: g["rules"]))
+    table = F.from_json(F.lit(json.dumps([{"keywords": k.split("|"), "rules": v} for k, v in groups.items()])), f"array<struct<keywords:array<string>,rules:array<{RULE}>>>")
+    tried = F.flatten(F.transform(F.filter(table, lambda g: F.exists(g["keywords"], lambda k: F.contains(text, k))), lambda g: g["rules"]))
 
     def found(r: Column) -> Column:
         return F.transform(places(text, r["regex"]), lambda p: F.struct(p["begin"].alias("begin"), (-p["end"]).alias("back"), (-r["priority"] * 1000 + r["place"]).alias("rank"), r["label"].alias("label"), r["sure"].alias("sure"), (r["priority"] == 99).alias("base")))
@@ -208,7 +208,7 @@ def scanned(docs: DataFrame) -> DataFrame:
     contains. A null or empty text has no words and no matches; repeated rows each give a row; an empty table gives none;
     other columns are not read.
     """
-    keywords = sorted({r["keyword"] for r in rules()})
+    keywords = sorted({k for r in rules() for k in r["keyword"].split("|")})
     text = F.col("flat")
     gate = F.lit(False)
     for k in keywords:

@@ -197,6 +197,37 @@ def test_licenses(spark, docs, none):
     assert licenses.digest(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()["labels"] == "gpl,lgpl-2.1"
 
 
+def matches(parsed):
+    """Texts that a parsed regex matches, with each choice taken, and repeats left out or taken once."""
+    out = [""]
+    for op, x in parsed:
+        if str(op) == "LITERAL":
+            own = [chr(x)]
+        elif str(op) == "ANY":
+            own = ["q"]
+        elif str(op) == "IN":
+            own = [chr(c) for _, c in x]
+        elif str(op) == "SUBPATTERN":
+            own = matches(x[3])
+        elif str(op) == "BRANCH":
+            own = [m for b in x[1] for m in matches(b)]
+        else:
+            own = matches(x[2]) + ([""] if x[0] == 0 else [])
+        out = [a + b for a in out for b in own]
+    return out
+
+
+def test_license_keywords_are_in_every_match():
+    named = [(k, name) for _, k, name, _ in licenses.FAMILIES] + [(k, regex) for _, k, regex, _ in licenses.NOTICES]
+    assert not [(m, k) for k, regex in named for m in matches(re._parser.parse(regex)) if not any(x in f" {m} " for x in k.split("|"))]
+
+
+def test_licenses_without_the_usual_word(spark):
+    texts = {"The Expat License.": "mit", "Released under the FreeBSD license": "bsd-2-clause", "PSF License": "python-2", "For personal use only!": "non-commercial", "It may not be copied without written permission.": "proprietary"}
+    got = licenses.digest(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).orderBy("doc_id")
+    assert [r["labels"] for r in got.collect()] == list(texts.values())
+
+
 def test_records(spark, docs, none, library):
     manifest = records.write_records(spark, docs, tokenizer_path(), 0, chunk=500, overlap=20)
     got = records.read_records(manifest).orderBy("start").collect()
