@@ -12,12 +12,12 @@ from pyspark.sql import functions as F
 
 from ampstate.codecs import Bound, get
 from ampstate.functions.hashing import h
-from ampstate.operators import errors, fidelity, footprint, metrics, rows
+from ampstate.operators import errors, fidelity, footprint, metrics, rows, states
 from ampstate.operators.circuit import Circuit
 from ampstate.plans import blocks, builders, checkpoint
 from ampstate.plans.adaptive import Policy
 from ampstate.plans.segments import Layout
-from ampstate.queries import event_values, flat_embeddings, grid_circuit, nation_edges, nation_mask, order_values, query
+from ampstate.queries import LINE_ORDER, event_values, flat_embeddings, grid_circuit, nation_edges, nation_mask, order_values, query
 from ampstate.schema import LEVELS
 from ampstate.sources.shared import fresh_path, table
 
@@ -36,7 +36,8 @@ def snapshots(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = []
     for name, values in (("embeddings", flat_embeddings), ("events", event_values), ("orders", order_values)):
         out.append(values(spark, sf_dir).select(F.lit(name).alias("dataset"), F.floor(F.col("idx") / 4096).cast("long").alias("block_id"), "idx", "x"))
-    line = table(spark, sf_dir, "lineitem").where("l_orderkey < 1024").select(F.lit("discounts").alias("dataset"), F.shiftright("l_orderkey", 10).cast("long").alias("block_id"), F.xxhash64("*").alias("idx"), F.col("l_discount").alias("x"))
+    line = states.numbered(table(spark, sf_dir, "lineitem"), LINE_ORDER)
+    line = line.select(F.lit("discounts").alias("dataset"), F.shiftright("idx", 12).cast("long").alias("block_id"), "idx", F.col("l_discount").alias("x"))
     out.append(line)
     for name, c in (("qaoa", qaoa_circuit(spark, sf_dir)), ("random", grid_circuit(spark, sf_dir, 3, 3))):
         state = blocks.run(spark, c, Layout(c.n, c.n - 2, 2)).rows()

@@ -61,3 +61,12 @@ def test_block_gates_on_all_events(spark, sf, name, target, controls):
 def test_fourier_transform_of_all_events(spark, sf):
     want = np.fft.ifft(dense(sf)) * 32
     assert np.abs(state(QUERIES["qft_events_whole"](spark, sf).collect()) - want).max() < 2e-9
+
+
+def test_codec_blocks_hold_the_whole_of_lineitem(spark, sf):
+    from ampstate import workloads
+
+    line = pd.read_parquet(f"{sf}/lineitem.parquet")
+    got = workloads.snapshots(spark, sf).where("dataset = 'discounts'").orderBy("block_id").collect()
+    assert [len(r["values"]) for r in got] == [min(4096, len(line) - k) for k in range(0, len(line), 4096)]
+    assert sorted(x for r in got for x in r["values"]) == sorted(line.l_discount)
