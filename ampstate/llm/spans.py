@@ -1,158 +1,236 @@
 """Substring deduplication over sliding runs of sentences.
 
-A text is cut into sentences (after . ! ? or a line feed, with what is blank behind them), and those into their clauses
-(after , ; : or |), other scripts' marks included. A clause of WINDOW words or more is cut further, behind the word of least hash
-in each window of so many words: what the cuts inside a passage are depends on its own words but for the WINDOW - 1 at either
-end. No part has more than WINDOW words then, and any passage of more than fifty words holds a whole run wherever in a
-clause it starts and ends. All these parts are called sentences here. From every sentence
-on, the shortest run of several with enough words is hashed by its words alone. Runs are joined over the corpus on their hash; in order of doc_id
-and place the first stays, and a sentence that any other one covers is removed. The join's hash may be one that a large part
-of the corpus shares: it is counted by partial aggregates and met by a join that Spark may split, never gathered.
+A text is cut into sentences, after the marks that end one in any script and after line feeds. A sentence of WINDOW words or
+more is cut further, behind the word of least hash in each window of so many words: where the cuts inside a passage are
+depends on its own words but for the WINDOW - 1 at either end, so no part has more than WINDOW words and a passage of more than
+fifty words holds a whole run wherever in a sentence it starts and ends. All these parts are called sentences here. From
+every sentence on, and up to every mark that ends one, the shortest run of several with enough words is hashed by its words
+alone. Runs are joined over the corpus on their hash; in order of doc_id and place the first stays, and a sentence
+that any other one covers is removed. Runs that only one text has leave after a count by hash, met by partial aggregates; of the
+others the join's hash may be one that a large part of the corpus shares, so they are joined where Spark may split a hash.
+
+Hashing is done on whole batches of texts at once: a word's hash is a sum of its characters by place, a run's a difference of
+two prefix sums of its words. A run has 96 bits, 64 to join on and 32 that must agree as well.
 """
 
 from __future__ import annotations
 
-import re
-import zlib
 from collections.abc import Iterator
+from typing import NamedTuple
 
+import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ampstate.llm.common import written
 
-#: Marks that end a sentence or clause, in Latin, Greek, Armenian, Hebrew, Arabic, Indic, South-East and East Asian scripts.
-MARKS = ".!?,;:|\u037e\u0387\u055d\u0589\u05c3\u060c\u061b\u061f\u06d4\u0964\u0965\u0e2f\u0e5a\u0e5b\u104a\u104b\u1362-\u1368\u17d4\u17d5\u2026\u203c\u203d\u2047-\u2049\u3001\u3002\ufe50-\ufe57\uff01\uff0c\uff0e\uff1a\uff1b\uff1f\uff61\uff64"
-#: A sentence or clause: up to and with its end marks and the blanks behind them, or a line.
-SENTENCE = re.compile(rf"[^{MARKS}\n]*(?:[{MARKS}]+[^\S\n]*\n?|\n|$)")
-WORD = re.compile("[0-9A-Za-z\x80-\U0010ffff]+")
-WINDOW = 10
-TABLE = bytes(c if 48 <= c <= 57 or 97 <= c <= 122 or c >= 128 else c + 32 if 65 <= c <= 90 else 32 for c in range(256))
-
-
-def sentences(text: str) -> list[str]:
-    """Consecutive parts that together are the text."""
-    out = []
-    for part in SENTENCE.findall(text):
-        if len(part) < 2 * WINDOW or len(words := worded(part)) < WINDOW:
-            if part:
-                out.append(part)
-            continue
-        cuts = minima(words)
-        starts, begin = [m.start() for m in WORD.finditer(part)], 0
-        for k in cuts:
-            if k + 1 < len(words):
-                out.append(part[begin : (begin := starts[k + 1])])
-        out.append(part[begin:])
+#: Marks that end a sentence, in Latin, Greek, Armenian, Hebrew, Arabic, Indic, South-East and East Asian scripts.
+MARKS = ".!?\n;։׃؟۔।॥ฯ๚๛၊။።፧፨។៕…‼‽⁇⁈⁉。﹒﹖﹗！．？｡"
+#: Other marks that part words of scripts without blanks; characters from U+0080 on are parts of words else.
+PARTS = "·՝،؛፣፤፥፦　、﹐﹑﹔﹕，：；､"
+WINDOW = 6
+SIZE, LEAST = 2, 24
+#: Characters whose words are hashed at a time.
+SLAB = 1 << 19
+
+
+def kinds() -> np.ndarray:
+    """0: parts words, 1: of a word, 2: ends a sentence; by code point, those from U+FFFF on as U+FFFF."""
+    out = np.ones(1 << 16, np.uint8)
+    out[:128] = 0
+    for low, high in ("09", "AZ", "az"):
+        out[ord(low) : ord(high) + 1] = 1
+    out[list(map(ord, PARTS))] = 0
+    out[list(map(ord, MARKS))] = 2
     return out
 
 
-def worded(part: str) -> list[bytes]:
-    return part.encode("utf-8", "surrogatepass").translate(TABLE).split()
-
-
-def minima(words: list[bytes]) -> list[int]:
-    """The places of the least word hash in each window, of equal ones the last."""
-    h = list(map(zlib.crc32, words))
-    out, at = [], -1
-    for end in range(WINDOW, len(h) + 1):
-        begin = end - WINDOW
-        if at < begin:
-            x = min(h[begin:end])
-            at = end - 1
-            while h[at] != x:
-                at -= 1
-        elif h[end - 1] <= h[at]:
-            at = end - 1
-        else:
-            continue
-        out.append(at)
-    return out
-
-
-def runs(parts: list[str], size: int, least: int) -> list[tuple[int, int, int]]:
-    """(first sentence, last sentence, hash): from each sentence on, the shortest run of at least size sentences and least
-    words. Sentences without words belong to no run and don't part one."""
-    full = [(i, w) for i, p in enumerate(parts) if (w := worded(p))]
-    out, end, count = [], 0, 0
-    for k, (first, own) in enumerate(full):
-        while end < len(full) and (end - k < size or count < least):
-            count += len(full[end][1])
-            end += 1
-        if end - k < size or count < least:
-            break
-        words = [w for _, ws in full[k:end] for w in ws]
-        out.append((first, full[end - 1][0], xxhash.xxh64_intdigest(b" ".join(words)) - (1 << 63)))
-        count -= len(own)
-    return out
-
-
-def spans(docs: DataFrame, size: int, least: int) -> DataFrame:
-    """doc_id, text_hash, first, last, hash: the runs of every row of docs."""
-
-    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["doc_id", "text_hash", "first", "last", "hash"]
+KINDS = kinds()
+LOWER = np.arange(128, dtype=np.uint32)
+LOWER[65:91] += 32
+PLACE = np.random.default_rng(96).integers(0, 1 << 63, 4096, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+STEP = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)  # odd multipliers of common integer hashes
+
+
+def mixed(h: np.ndarray, multiplier: int) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(32))) * np.uint64(multiplier)
+    return h ^ (h >> np.uint64(29))
+
+
+def powers(base: int, n: int) -> np.ndarray:
+    out = np.full(n + 1, base, np.uint64)
+    out[0] = 1
+    return np.cumprod(out, dtype=np.uint64)
+
+
+class Cut(NamedTuple):
+    """Texts cut into sentences: hashes of their words, the first word of each sentence (and a last entry for the end), the
+    text of each sentence, whether a mark or the text ends it, and the character that each word starts at, counted over all
+    texts with one more between them."""
+
+    words: np.ndarray
+    first: np.ndarray
+    text: np.ndarray
+    marked: np.ndarray
+    begin: np.ndarray
+
+
+def cut(texts: list[str]) -> Cut:
+    code = np.frombuffer("\n".join(texts).encode("utf-32-le", "surrogatepass"), "<u4")
+    kind = KINDS[np.minimum(code, 0xFFFF)]
+    inside = kind == 1
+    turns = np.flatnonzero(np.diff(inside, prepend=False, append=False))
+    begin, end = turns[::2], turns[1::2]
+    words = np.empty(len(begin), np.uint64)
+    lo = 0
+    while lo < len(begin):
+        hi = max(lo + 1, int(np.searchsorted(begin, begin[lo] + SLAB)))
+        a, b = begin[lo], end[hi - 1]
+        own = begin[lo:hi] - a
+        place = np.arange(b - a) - np.repeat(own, np.diff(own, append=b - a))
+        c = code[a:b]
+        c = np.where(c < 128, LOWER[c & 127], c).astype(np.uint64) * np.uint64(STEP[1]) + np.uint64(STEP[0])
+        words[lo:hi] = np.add.reduceat(np.where(inside[a:b], c * PLACE[place & 4095], 0), own)
+        lo = hi
+    words = mixed(words, STEP[0])
+    ends = np.flatnonzero(kind == 2)
+    after = np.searchsorted(ends, begin)  # a word starts a sentence if a mark stands between it and the one before
+    natural = np.diff(after, prepend=-1) > 0
+    fresh = natural.copy()
+    fresh[minima(words, np.cumsum(natural))] = True
+    first = np.flatnonzero(fresh)
+    starts = np.cumsum([0, *(len(t) + 1 for t in texts)])
+    return Cut(words, np.append(first, len(words)), np.searchsorted(starts, begin[first], "right") - 1, np.append(natural[first[1:]], True)[: len(first)], begin)
+
+
+def minima(words: np.ndarray, sentence: np.ndarray) -> np.ndarray:
+    """The words that follow the one of least hash, of equal ones the last, of some WINDOW words of one sentence."""
+    n = len(words) - WINDOW + 1
+    if n < 1:
+        return np.array([], np.int64)
+    key = (words & np.uint64(0xFFFFFFFF00000000)) | (np.uint64(0xFFFFFFFF) - np.arange(len(words), dtype=np.uint64))
+    have = 1
+    while have < WINDOW:
+        step = min(have, WINDOW - have)
+        key = np.minimum(key[: len(key) - step], key[step:])
+        have += step
+    key = key[sentence[:n] == sentence[WINDOW - 1 :]]
+    at = np.unique(np.uint64(0xFFFFFFFF) - (key & np.uint64(0xFFFFFFFF))).astype(np.int64) + 1
+    at = at[at < len(words)]
+    return at[sentence[at] == sentence[at - 1]]
+
+
+class Runs(NamedTuple):
+    text: np.ndarray
+    first: np.ndarray  # sentence of the text
+    last: np.ndarray
+    hash: np.ndarray
+    check: np.ndarray
+
+
+def runs(texts: list[str], size: int = SIZE, least: int = LEAST) -> Runs:
+    """From each sentence on, and up to each mark, the shortest run of at least size sentences and least words."""
+    made = cut(texts)
+    k = np.arange(len(made.text))
+    end = np.maximum(k + size, np.searchsorted(made.first, made.first[:-1] + least))
+    whole = end <= np.searchsorted(made.text, made.text, "right")
+    stop = np.flatnonzero(made.marked) + 1
+    start = np.minimum(stop - size, np.searchsorted(made.first, made.first[stop] - least, "right") - 1)
+    own = start >= np.searchsorted(made.text, made.text[stop - 1])
+    start, stop = start[own], stop[own]
+    own = end[start] != stop
+    k, end = np.append(k[whole], start[own]), np.append(end[whole], stop[own])
+    a, b = made.first[k], made.first[end]
+    found = []
+    for base, words in zip(STEP, (made.words, mixed(made.words, STEP[1])), strict=True):
+        base |= 5  # odd, and a power of it repeats late
+        upto = np.append(np.uint64(0), np.cumsum(words * powers(base, len(words))[1:], dtype=np.uint64))
+        found.append(mixed((upto[b] - upto[a]) * powers(pow(base, -1, 1 << 64), len(words))[a], STEP[0]))
+    lowest = np.searchsorted(made.text, made.text[k])
+    return Runs(made.text[k], (k - lowest).astype(np.int32), (end - 1 - lowest).astype(np.int32), found[0].view(np.int64), (found[1] >> np.uint64(32)).astype(np.uint32).view(np.int32))
+
+
+def grouped(texts: list[str], most: int = SLAB) -> Iterator[tuple[int, list[str]]]:
+    """Neighbouring texts together, up to some characters: the number of the first, and they."""
+    begin, size = 0, 0
+    for i, t in enumerate(texts):
+        if size and size + len(t) > most:
+            yield begin, texts[begin:i]
+            begin, size = i, 0
+        size += len(t) + 1
+    if begin < len(texts):
+        yield begin, texts[begin:]
+
+
+def spans(docs: DataFrame, size: int = SIZE, least: int = LEAST) -> DataFrame:
+    """doc_id, text_hash, first, last, hash, check: the runs of every row of docs."""
+
+    def take(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            out: list[list] = [[] for _ in names]
-            for key, h, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), strict=True):
-                for a, b, x in runs(sentences(text.as_py() or ""), size, least):
-                    for column, value in zip(out, (key, h, a, b, x), strict=True):
-                        column.append(value)
-                if len(out[0]) > 100_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, TYPES, strict=True)], names=names)
-                    out = [[] for _ in names]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, TYPES, strict=True)], names=names)
-
-    return docs.select("doc_id", F.xxhash64("text").alias("text_hash"), "text").mapInArrow(cut, "doc_id long, text_hash long, first int, last int, hash long")
-
+            texts = [t or "" for t in batch.column(2).to_pylist()]
+            for begin, some in grouped(texts):
+                r = runs(some, size, least)
+                rows = pa.array(r.text + begin)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), *map(pa.array, r[1:])], names=["doc_id", "text_hash", "first", "last", "hash", "check"])
 
-TYPES = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64()]
+    return docs.select("doc_id", F.xxhash64("text").alias("text_hash"), "text").mapInArrow(take, "doc_id long, text_hash long, first int, last int, hash long, check int")
 
 
-def removed(spark: SparkSession, docs: DataFrame, size: int = 2, least: int = 12) -> DataFrame:
-    """doc_id, text_hash, ranges: the (first, last) sentence runs of each text that are not the first of their kind.
+def removed(spark: SparkSession, docs: DataFrame, size: int = SIZE, least: int = LEAST, most_broadcast: int = 2_000_000) -> DataFrame:
+    """doc_id, text_hash, firsts, lasts, first_doc_id: the sentence runs of each text that are not the first of their kind.
 
     Repeated rows (doc_id and text alike) count as one text; a run that one text has twice is removed at its second place.
-    A null doc_id comes first in the order.
+    A null doc_id comes first in the order. Hashes are broadcast up to most_broadcast of them, 8 bytes each, places up to a fifth.
     """
-    made = spans(docs, size, least)
-    place = F.struct(F.col("doc_id"), F.col("text_hash"), F.col("first"))
-    again = made.groupBy("hash").agg(F.min(place).alias("kept"), F.max(place).alias("other")).where("kept <> other or (kept <=> other) is null")
-    again = written(spark, again.select("hash", "kept"), "repeats")
-    if again.count() <= 200_000:  # some 40 bytes each
-        again = F.broadcast(again)
-    late = made.join(again, "hash").where(~(F.col("doc_id").eqNullSafe(F.col("kept.doc_id")) & (F.col("text_hash") == F.col("kept.text_hash")) & (F.col("first") == F.col("kept.first"))))
-    ranges = late.groupBy("doc_id", "text_hash").agg(F.array_sort(F.collect_set(F.struct("first", "last"))).alias("ranges"), F.min("kept.doc_id").alias("first_doc_id"))
-    return written(spark, ranges, "removed")
-
-
-def deduplicated(spark: SparkSession, docs: DataFrame, size: int = 2, least: int = 12) -> DataFrame:
-    """doc_id, text, n_sentences, n_removed, n_words_removed, changed, first_doc_id for every row of docs(doc_id, text).
-
-    text is what stays of it, the sentences left joined as they stood; first_doc_id is the smallest doc_id among those
-    that keep what was removed. Null texts stay null, empty ones empty; repeated rows are treated alike; an empty table
-    gives none; other columns are not read.
+    made = written(spark, spans(docs, size, least), "spans")
+    again = written(spark, made.groupBy("hash").count().where("count > 1").select("hash"), "again")
+    again = F.broadcast(again) if again.count() <= most_broadcast else again.hint("shuffle_hash")
+    met = written(spark, made.join(again, "hash", "left_semi"), "met")
+    place = F.struct("doc_id", "text_hash", "first")
+    kept = met.groupBy("hash", "check").agg(F.min(place).alias("kept"), F.max(place).alias("other")).where("not (kept <=> other)")
+    kept = written(spark, kept.select(F.col("hash").alias("kept_hash"), F.col("check").alias("kept_check"), "kept"), "kept")
+    late = met.join(F.broadcast(kept) if 5 * kept.count() <= most_broadcast else kept, (F.col("hash") == F.col("kept_hash")) & (F.col("check") == F.col("kept_check"))).where(~place.eqNullSafe(F.col("kept")))
+    ranges = F.array_sort(F.collect_set(F.struct("first", "last")))
+    by_text = late.groupBy("doc_id", "text_hash").agg(ranges.alias("ranges"), F.min("kept.doc_id").alias("first_doc_id"))
+    return written(spark, by_text.select("doc_id", "text_hash", F.col("ranges.first").alias("firsts"), F.col("ranges.last").alias("lasts"), "first_doc_id"), "removed")
+
+
+def deduplicated(spark: SparkSession, docs: DataFrame, size: int = SIZE, least: int = LEAST, most_broadcast: int = 2_000_000) -> DataFrame:
+    """doc_id, text, n_removed, n_words_removed, changed, first_doc_id for every row of docs(doc_id, text).
+
+    text is what stays of it, the sentences left joined as they stood; n_removed counts the sentences that went, and
+    first_doc_id is the smallest doc_id among those that keep what was removed. Null texts stay null, empty ones empty;
+    repeated rows are treated alike; an empty table gives none; other columns are not read.
     """
-    gone = removed(spark, docs, size, least)
-    gone = gone.select(F.col("doc_id").alias("gone_id"), F.col("text_hash").alias("gone_hash"), F.col("ranges.first").alias("firsts"), F.col("ranges.last").alias("lasts"), "first_doc_id")
+    gone = removed(spark, docs, size, least, most_broadcast).withColumnsRenamed({"doc_id": "gone_id", "text_hash": "gone_hash"})
+    numbers = gone.agg(F.sum(4 + 2 * F.size("firsts"))).first()[0] or 0
+    if numbers <= most_broadcast:
+        gone = F.broadcast(gone)
     keyed = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash"))
     both = keyed.join(gone, keyed.doc_id.eqNullSafe(F.col("gone_id")) & (F.col("text_hash") == F.col("gone_hash")), "left").select("doc_id", "text", "firsts", "lasts", "first_doc_id")
 
     def trim(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            rows = [trimmed(t.as_py(), a.as_py(), b.as_py()) for t, a, b in zip(*(batch.column(i) for i in (1, 2, 3)), strict=True)]
-            columns = [pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.bool_()))]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns, batch.column(4)], names=["doc_id", "text", "n_sentences", "n_removed", "n_words_removed", "changed", "first_doc_id"])
-
-    return both.mapInArrow(trim, "doc_id long, text string, n_sentences long, n_removed long, n_words_removed long, changed boolean, first_doc_id long")
-
-
-def trimmed(text: str | None, firsts: list[int] | None, lasts: list[int] | None) -> tuple:
-    parts = sentences(text or "")
-    out = set()
-    for a, b in zip(firsts or [], lasts or [], strict=True):
-        out.update(range(a, b + 1))
-    words = sum(len(worded(parts[i])) for i in out)
-    return (text if not out else "".join(p for i, p in enumerate(parts) if i not in out)), len(parts), len(out), words, bool(out)
+            at = [i for i, a in enumerate(batch.column(2)) if a.is_valid]
+            texts, counts = batch.column(1), np.zeros((2, len(batch)), np.int64)
+            if at:
+                whole = texts.to_pylist()
+                for i in at:
+                    whole[i], counts[0, i], counts[1, i] = trimmed(whole[i], batch.column(2)[i].as_py(), batch.column(3)[i].as_py())
+                texts = pa.array(whole, pa.string())
+            yield pa.RecordBatch.from_arrays([batch.column(0), texts, pa.array(counts[0]), pa.array(counts[1]), pa.array(counts[0] > 0), batch.column(4)], names=["doc_id", "text", "n_removed", "n_words_removed", "changed", "first_doc_id"])
+
+    return both.mapInArrow(trim, "doc_id long, text string, n_removed long, n_words_removed long, changed boolean, first_doc_id long")
+
+
+def trimmed(text: str, firsts: list[int], lasts: list[int]) -> tuple[str, int, int]:
+    """The text without its runs of sentences, how many sentences went, and how many words."""
+    made = cut([text])
+    gone = np.zeros(len(made.text) + 1, np.int64)
+    np.add.at(gone, firsts, 1)
+    np.add.at(gone, np.array(lasts) + 1, -1)
+    gone = np.cumsum(gone)[:-1] > 0
+    edges = [0, *made.begin[made.first[1:-1]].tolist(), len(text)]  # what stands before the first word is the first sentence's
+    kept = "".join(text[a:b] for a, b, g in zip(edges, edges[1:], gone.tolist(), strict=False) if not g)
+    return kept, int(gone.sum()), int(np.diff(made.first)[gone].sum())

@@ -267,6 +267,81 @@ def test_substring_dedup(spark, docs, none):
     assert spans.deduplicated(spark, docs).count() == len(ROWS)
 
 
+def cut_slowly(text):
+    """Words of each sentence, by a walk over characters and windows."""
+    out, word, new = [], "", True
+
+    def end():
+        nonlocal word, new
+        if word:
+            if new or not out:
+                out.append([])
+            out[-1].append(word)
+            word, new = "", False
+
+    for c in text + " ":
+        kind = spans.KINDS[min(ord(c), 0xFFFF)]
+        if kind == 1:
+            word += lower(c)
+        else:
+            end()
+            new |= kind == 2
+    parts, stops = [], []
+    for ws in out:
+        h = [int(spans.cut([w]).words[0]) >> 32 for w in ws]
+        cuts = set()
+        for i in range(len(ws) - spans.WINDOW + 1):
+            own = h[i : i + spans.WINDOW]
+            cuts.add(max(j for j in range(spans.WINDOW) if own[j] == min(own)) + i + 1)
+        edges = [0, *sorted(c for c in cuts if c < len(ws)), len(ws)]
+        parts += [ws[a:b] for a, b in zip(edges, edges[1:], strict=False)]
+        stops.append(len(parts))
+    return parts, stops
+
+
+def dedup_slowly(rows, size=spans.SIZE, least=spans.LEAST):
+    """doc_id: numbers of the sentences that go; runs are compared as words."""
+    found, gone = {}, {}
+    for i, t in sorted({r for r in rows}, key=lambda r: (r[0] is not None, r[0] or 0)):
+        parts, stops = cut_slowly(t or "")
+        fits = {(a, b) for a in range(len(parts)) for b in range(a + size, min(len(parts), a + size + least) + 1) if sum(map(len, parts[a:b])) >= least}
+        runs = {min((x for x in fits if x[0] == a), key=lambda x: x[1]) for a, _ in fits} | {max(x for x in fits if x[1] == b) for b in stops if any(x[1] == b for x in fits)}
+        for a, b in sorted(runs):
+            key = tuple(w for p in parts[a:b] for w in p)
+            if found.setdefault(key, (i, a)) != (i, a):
+                gone.setdefault(i, set()).update(range(a, b))
+    return {i: len(g) for i, g in gone.items()}
+
+
+@pytest.mark.parametrize("most_broadcast", [2_000_000, 0])
+def test_substring_dedup_against_brute_force(spark, most_broadcast):
+    rng = np.random.default_rng(17)
+    shared = [" ".join(f"s{x}" for x in rng.integers(0, 40, 60)) for _ in range(4)]
+    marks = [" ", " ", " ", ", ", ". ", "! ", "\n", "。", "; (", " — "]
+    rows = []
+    for i in range(60):
+        parts = [f"W{x}" for x in rng.integers(0, 10**6, rng.integers(0, 60))] + [shared[k] for k in rng.integers(0, 4, rng.integers(0, 3))]
+        rng.shuffle(parts)
+        rows.append((100 - i, "".join(p + marks[rng.integers(0, len(marks))] for p in parts)))
+    rows += [(500, rows[0][1]), (500, rows[0][1]), (501, "tie. " * 200), (502, "tie. " * 200), (503, "x" * 5000 + " " + shared[0])]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({"kept": F.lit(1), "gone_id": F.lit(2), "firsts": F.lit(3)})
+    got = spans.deduplicated(spark, df, most_broadcast=most_broadcast)
+    assert {r["doc_id"]: r["n_removed"] for r in got.collect() if r["changed"]} == dedup_slowly(rows)
+
+
+def test_batches_of_texts_give_the_runs_of_each(monkeypatch):
+    rng = np.random.default_rng(5)
+    texts = ["", "one", "  ", *(" ".join(f"w{x}" for x in rng.integers(0, 99, n)) for n in (0, 3, 40, 500, 24, 23)), "é" * 9000 + " b" * 60]
+    alone = [list(zip(*(c.tolist() for c in spans.runs([t])[1:]), strict=True)) for t in texts]
+    for slab in (1 << 19, 64):
+        monkeypatch.setattr(spans, "SLAB", slab)
+        r = spans.runs(texts)
+        together = [[] for _ in texts]
+        for i, *row in zip(*(c.tolist() for c in r), strict=True):
+            together[i].append(tuple(row))
+        assert [sorted(x) for x in together] == [sorted(x) for x in alone]
+
+
 def test_substring_dedup_inside_long_clauses(spark):
     rng = np.random.default_rng(11)
     fresh = lambda n: [f"w{x}" for x in rng.integers(0, 10**9, n)]
@@ -279,7 +354,7 @@ def test_substring_dedup_inside_long_clauses(spark):
     assert rows[5]["n_words_removed"] >= 50
     for _ in range(200):  # wherever it starts and ends, a whole run lies inside
         words = fresh(51)
-        a, b = ({x for *_, x in spans.runs(spans.sentences(" ".join(fresh(n) + words + fresh(m))), 2, 12)} for n, m in rng.integers(0, 40, (2, 2)))
+        a, b = (set(spans.runs([" ".join(fresh(n) + words + fresh(m))]).hash.tolist()) for n, m in rng.integers(0, 40, (2, 2)))
         assert a & b
 
 
