@@ -5,23 +5,42 @@ Each half is therefore indexed under its 32 variants with one bit struck out: ha
 variant without it, equal halves share all. Fingerprints that meet under a variant are compared in full, block by block in
 the task that holds the variant, which returns no pairs but a forest that joins what is linked. A variant that very many
 fingerprints share is dealt over several tasks, each with two blocks of them. Components follow by rounds of star
-contraction on the distinct fingerprints, so exact copies never meet each other anywhere.
+contraction on one document of each fingerprint, so exact copies never meet each other anywhere.
+
+near_groups() finds texts whose five-word shingles have a Jaccard similarity of at least 0.8. Some ten bits of 64 differ
+then, so its fingerprints are longer: LANES words of 64 bits, of two-word shingles, which an edit changes least, cut into
+segments of WIDTH bits. Any one segment that differs in at most one bit brings two texts together under a variant; there is no
+guarantee for a pair, but ten segments miss one in some hundred at 0.8 and fewer above. Pairs that meet are compared by
+fingerprint and length; of what is left a text keeps its nearest few in each variant, and these are verified on the shingles.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ampstate.llm.common import written
+from ampstate.llm.common import BLANKS, written
+from ampstate.llm.hashing import STEP, code_points, grouped as batches_of, mixed, word_hashes
 
 BITS, HALF, LINK = 64, 32, 3
 
+#: Of near_groups(): lanes of 64 bits, two segments in each; the rest of the first lane holds the length.
+LANES, WIDTH = 5, 24
+SIZE, SIMILARITY = 5, 0.8
+NEAR = int(0.15 * (64 * LANES - 16))
+#: Steps of the length code for a doubling, and what a ratio of SIMILARITY takes.
+SCALE = 2000
+APART = int(np.ceil(SCALE * -np.log2(SIMILARITY)))
+REACH = 4
+#: Whatever separates words, by code point.
+BLANK = np.zeros(128, bool)
+BLANK[[9, 10, 11, 12, 13, 32]] = True
+
 
 def fingerprint(text: str | None, size: int = 3, seed: int = 42) -> int:
     """Majority bits of the XXH64 hashes of the text's word shingles, as a signed 64-bit number."""
@@ -33,11 +52,18 @@ def fingerprint(text: str | None, size: int = 3, seed: int = 42) -> int:
         h = [digest(b" ".join(words), seed)]
     else:
         h = [digest(b" ".join(s), seed) for s in zip(*(words[i:] for i in range(size)))]
-    n, ones = len(h), np.zeros(BITS, np.int64)
-    bits = np.array(h, "<u8").view(np.uint8).reshape(n, 8)
-    for i in range(0, n, 1 << 16):
-        ones += np.unpackbits(bits[i : i + (1 << 16)], axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int(np.packbits(ones * 2 > n, bitorder="little").view("<i8")[0])
+    return int(majority(np.array(h, "<u8")[:, None])[0].view(np.int64))
+
+
+def majority(hashes: np.ndarray) -> np.ndarray:
+    """The bits, a lane a column, that are 1 in over half the rows of hashes."""
+    n, lanes = hashes.shape
+    ones = np.zeros(64 * lanes, np.int64)
+    for i in range(0, n, 255 * 16):
+        bits = np.unpackbits(np.ascontiguousarray(hashes[i : i + 255 * 16]).view(np.uint8), axis=1, bitorder="little")
+        for j in range(0, len(bits), 255):
+            ones += np.add.reduce(bits[j : j + 255], axis=0, dtype=np.uint8)
+    return np.packbits(ones * 2 > n, bitorder="little").view("<u8")
 
 
 def fingerprints(docs: DataFrame, size: int = 3) -> DataFrame:
@@ -50,85 +76,100 @@ def fingerprints(docs: DataFrame, size: int = 3) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(take, "doc_id long, fp long")
 
 
-def variants(fps: DataFrame) -> DataFrame:
-    """fp with each of its 64 variants: its half's number and struck bit, and the half without that bit, in one key."""
-    bit = F.explode(F.sequence(F.lit(0), F.lit(BITS - 1))).alias("bit")
-    half = F.when(F.col("bit") < HALF, F.col("fp").bitwiseAND(0xFFFFFFFF)).otherwise(F.shiftrightunsigned("fp", HALF))
-    struck = half.bitwiseAND(F.expr("4294967295L - shiftleft(1L, bit % 32)"))
-    return fps.select("fp", bit).select("fp", (F.col("bit").cast("long") * (1 << 32) + struck).alias("key"))
+def variants(nodes: DataFrame, lanes: list[str], width: int, each: int) -> DataFrame:
+    """key, node and lanes of each of a node's variants: key is the segment's number and struck bit over the rest of it."""
+    slot = F.explode(F.sequence(F.lit(0), F.lit(len(lanes) * each * width - 1))).alias("slot")
+    place = F.floor(F.col("slot") / width).cast("int")  # the segment
+    lane = F.element_at(F.array(*lanes), F.floor(place / each).cast("int") + 1)
+    segment = F.call_function("shiftrightunsigned", lane, (place % each) * width).bitwiseAND(F.lit((1 << width) - 1).cast("long"))
+    struck = segment.bitwiseAND(F.lit((1 << width) - 1).cast("long").bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("slot") % width)))
+    return nodes.select("node", *lanes, slot).select((F.col("slot").cast("long") * (1 << width) + struck).alias("key"), "node", *lanes)
+
+
+def dealt(spark: SparkSession, nodes: DataFrame, keyed: Callable[[DataFrame], DataFrame], heavy: int, sample: int) -> DataFrame:
+    """(key, pair, node, lanes) rows, those of a (key, pair) side by side in one task.
+
+    A key is heavy if so many nodes share it, by an estimate from one in sample of them; its nodes stand in blocks, and a
+    pair is two of the blocks. That only decides how rows are dealt, never what is compared.
+    """
+    known = keyed(nodes.where(F.pmod(F.xxhash64("node"), F.lit(sample)) == 0)).groupBy("key").count().where(F.col("count") * sample > heavy)
+    known = written(spark, known.select("key", F.ceil(F.col("count") * sample / heavy).cast("int").alias("blocks")), "heavy")
+    rows, n = keyed(nodes), known.count()
+    if not n:
+        return rows.select("key", F.lit(0).alias("pair"), *rows.columns[1:]).repartition("key").sortWithinPartitions("key")
+    both = rows.join(F.broadcast(known) if n <= 50_000 else known, "key", "left")  # 12 bytes a row
+    own = F.pmod(F.xxhash64("node", F.lit(7)), F.col("blocks")).cast("int")
+    other = F.explode(F.when(F.col("blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))).alias("other")
+    both = both.withColumn("own", own).select(*rows.columns, "own", other)
+    pair = F.when(F.col("own").isNull(), F.lit(0)).otherwise(F.hash(F.least("own", "other"), F.greatest("own", "other")))
+    return both.select("key", pair.alias("pair"), *rows.columns[1:]).repartition("key", "pair").sortWithinPartitions("key", "pair")
 
 
-def forest(fps: np.ndarray, links: int = LINK) -> tuple[np.ndarray, np.ndarray]:
-    """Edges without cycles that join all of the given distinct fingerprints that links of so many bits join.
+def forest(nodes: np.ndarray, fps: np.ndarray, links: int = LINK) -> tuple[np.ndarray, np.ndarray]:
+    """Edges without cycles that join all nodes whose fingerprints links of so many bits join.
 
     A breadth-first walk: each fingerprint is compared once with those not reached yet, so memory stays linear.
     """
     left, right = [], []
-    rest = fps
+    rest = np.arange(len(nodes))
     while len(rest):
         queue, rest = [rest[0]], rest[1:]
         while queue and len(rest):
             at = queue.pop()
-            near = np.bitwise_count(rest ^ at) <= links
+            near = np.bitwise_count(fps[rest] ^ fps[at]) <= links
             if near.any():
                 found, rest = rest[near], rest[~near]
                 left.extend([at] * len(found))
                 right.extend(found)
                 queue.extend(found)
-    return np.array(left, np.uint64), np.array(right, np.uint64)
-
-
-def linked(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From (key, fp) rows sorted by key: a forest of links of each key, in batches."""
-    rest_k, rest_f = np.array([], np.int64), np.array([], np.uint64)
-
-    def runs(keys: np.ndarray, fps: np.ndarray) -> pa.RecordBatch:
-        cuts = np.flatnonzero(np.diff(keys)) + 1
-        begin, end = np.concatenate([[0], cuts]), np.concatenate([cuts, [len(keys)]])
-        full = np.flatnonzero(end - begin > 1)
-        u, v = [np.array([], np.uint64)], [np.array([], np.uint64)]
-        pair = full[end[full] - begin[full] == 2]  # most runs: two rows
-        x, y = fps[begin[pair]], fps[begin[pair] + 1]
-        near = (np.bitwise_count(x ^ y) <= LINK) & (x != y)
-        u.append(x[near])
-        v.append(y[near])
-        for i in full[end[full] - begin[full] > 2]:
-            a, b = forest(np.unique(fps[begin[i] : end[i]]))
-            u.append(a)
-            v.append(b)
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(u).view(np.int64)), pa.array(np.concatenate(v).view(np.int64))], names=["u", "v"])
+    return nodes[left], nodes[right]
 
-    for batch in batches:
-        keys = np.concatenate([rest_k, batch.column(0).to_numpy(zero_copy_only=False)])
-        fps = np.concatenate([rest_f, batch.column(1).to_numpy(zero_copy_only=False).view(np.uint64)])
-        if not len(keys):
-            continue
-        last = int(np.searchsorted(keys, keys[-1]))  # the last key may go on
-        rest_k, rest_f = keys[last:], fps[last:]
-        if last:
-            yield runs(keys[:last], fps[:last])
-    if len(rest_k):
-        yield runs(rest_k, rest_f)
 
+def each_run(batches: Iterator[pa.RecordBatch], work: Callable[[np.ndarray, np.ndarray, np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+    """(u, v) edges, u < v, that work(keys, nodes, lanes, starts of the runs of a key and pair) finds in sorted rows; runs of
+    one row are left out."""
+    rest: list[np.ndarray] | None = None
 
-def links(spark: SparkSession, fps: DataFrame, heavy: int = 4096, sample: int = 32) -> DataFrame:
-    """(u, v) edges between distinct fingerprints within LINK bits: enough to connect all that are linked.
+    def edges(columns: list[np.ndarray], cuts: np.ndarray) -> pa.RecordBatch:
+        full = np.diff(cuts, append=len(columns[0])) > 1
+        kept = np.repeat(full, np.diff(cuts, append=len(columns[0])))
+        keys, _, nodes, *lanes = (c[kept] for c in columns)
+        sizes = np.diff(cuts, append=len(columns[0]))[full]
+        u, v = work(keys, nodes, np.stack(lanes, 1).view(np.uint64), np.cumsum([0, *sizes])[:-1]) if len(keys) else (nodes, nodes)
+        two = np.unique(np.stack([np.minimum(u, v), np.maximum(u, v)], 1), axis=0)
+        return pa.RecordBatch.from_arrays([pa.array(two[:, 0].copy()), pa.array(two[:, 1].copy())], names=["u", "v"])
 
-    A variant is heavy if so many of one in sample fingerprints, by hash, share it; that only decides how its rows are
-    dealt, never what is compared.
-    """
-    keyed = variants(fps)
-    known = variants(fps.where(F.pmod(F.xxhash64("fp"), F.lit(sample)) == 0)).groupBy("key").count().where(F.col("count") * sample > heavy)
-    known = known.select("key", F.ceil(F.col("count") * sample / heavy).cast("int").alias("blocks"))
-    own = F.pmod(F.xxhash64("fp", F.lit(7)), F.col("blocks")).cast("int")
-    known = written(spark, known, "heavy")
-    if known.count() <= 50_000:  # 16 bytes a row
-        known = F.broadcast(known)
-    dealt = keyed.join(known, "key", "left").withColumn("own", own)
-    other = F.explode(F.when(F.col("blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))).alias("other")
-    dealt = dealt.select("key", "fp", "own", other)
-    task = F.when(F.col("own").isNull(), F.col("key")).otherwise(F.xxhash64("key", F.least("own", "other"), F.greatest("own", "other")))
-    return dealt.select(task.alias("task"), "fp").repartition("task").sortWithinPartitions("task").mapInArrow(linked, "u long, v long").distinct()
+    for batch in batches:
+        new = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+        columns = new if rest is None else [np.concatenate(x) for x in zip(rest, new, strict=True)]
+        if not len(columns[0]):
+            continue
+        cuts = np.flatnonzero((np.diff(columns[0]) != 0) | (np.diff(columns[1]) != 0)) + 1
+        cuts = np.append(0, cuts)
+        rest = [c[cuts[-1] :] for c in columns]  # the last run may go on
+        if len(cuts) > 1:
+            yield edges([c[: cuts[-1]] for c in columns], cuts[:-1])
+    if rest is not None and len(rest[0]):
+        yield edges(rest, np.array([0]))
+
+
+def linked(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A forest of the links of each run."""
+    fps, sizes = lanes[:, 0], np.diff(starts, append=len(nodes))
+    two = starts[sizes == 2]  # most runs
+    two = two[np.bitwise_count(fps[two] ^ fps[two + 1]) <= LINK]
+    u, v = [nodes[two]], [nodes[two + 1]]
+    for i, n in zip(starts[sizes > 2], sizes[sizes > 2], strict=True):
+        a, b = forest(nodes[i : i + n], fps[i : i + n])
+        u.append(a)
+        v.append(b)
+    return np.concatenate(u), np.concatenate(v)
+
+
+def links(spark: SparkSession, nodes: DataFrame, heavy: int = 4096, sample: int = 32) -> DataFrame:
+    """(u, v) edges between nodes of distinct fingerprints (node, fp) within LINK bits: enough to connect all that are linked."""
+    rows = dealt(spark, nodes, lambda x: variants(x, ["fp"], HALF, 2), heavy, sample)
+    return rows.mapInArrow(lambda batches: each_run(batches, linked), "u long, v long").distinct()
 
 
 def components(spark: SparkSession, edges: DataFrame, most_rounds: int = 60) -> DataFrame:
@@ -137,7 +178,7 @@ def components(spark: SparkSession, edges: DataFrame, most_rounds: int = 60) ->
     before = None
     for _ in range(most_rounds):
         state = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-        if state == before:
+        if state == before or not state[0]:
             break
         before = state
         both = now.union(now.select("v", "u"))
@@ -152,30 +193,148 @@ def components(spark: SparkSession, edges: DataFrame, most_rounds: int = 60) ->
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(now.select("v", "v")).distinct()
 
 
-def grouped(spark: SparkSession, docs: DataFrame, size: int = 3) -> DataFrame:
+def grouped(spark: SparkSession, docs: DataFrame, size: int = 3, heavy: int = 4096, sample: int = 32) -> DataFrame:
     """doc_id, fp, component_id of every row of docs(doc_id, text); fingerprints link at 3 or fewer differing bits.
 
     component_id is the smallest doc_id that links reach, a row's own included. A text without words (null, empty, blank)
     has fingerprint zero and links as any other; repeated rows each give a row; an empty table gives none; other columns
-    are not read. A null doc_id never is a component's smallest unless all of it are null.
+    are not read. A null doc_id never is a component's smallest unless all of it are null. Ids are below 2^62.
     """
     made = written(spark, fingerprints(docs, size), "fingerprints")
-    first = made.groupBy("fp").agg(F.min("doc_id").alias("first"))
-    tree = components(spark, links(spark, first.select("fp")))
-    inside = first.join(tree, first.fp == tree.node, "inner")
-    smallest = inside.groupBy("root").agg(F.min("first").alias("component_id"))
-    joined = inside.select("root", "fp").join(smallest, "root").select("fp", "component_id")
-    named = first.join(joined, "fp", "left").select("fp", F.coalesce("component_id", "first").alias("component_id"))
+    nameless = F.lit((1 << 63) - 1) - F.pmod("fp", F.lit(1 << 62))  # stands for a fingerprint that no doc_id has
+    first = made.groupBy("fp").agg(F.min("doc_id").alias("least")).select("fp", F.coalesce("least", nameless).alias("node"))
+    first = written(spark, first, "nodes")
+    tree = components(spark, links(spark, first, heavy, sample))
+    named = first.join(tree, "node", "left").select("fp", F.coalesce("root", "node").alias("id"))
+    named = written(spark, named.select(F.col("fp").alias("of"), F.when(F.col("id") < 1 << 62, F.col("id")).alias("component_id")), "named")
+    return made.join(named, F.col("fp") == F.col("of")).select("doc_id", "fp", "component_id")
+
+
+# Five-word shingles at a similarity of 0.8 -----------------------------------------------------------------------------
+
+
+def shingles(words: np.ndarray, size: int) -> np.ndarray:
+    """Different hashes of the runs of size words, of all words if they are fewer; none give none."""
+    size = min(size, len(words))
+    n = len(words) - size + 1
+    out = np.zeros(n if size else 0, np.uint64)
+    for k in range(size):
+        out = out * np.uint64(STEP[0] | 5) + words[k : k + n]
+    return np.unique(mixed(out))
+
+
+def texts_words(texts: list[str]) -> Iterator[tuple[int, np.ndarray]]:
+    """The number of each text and the hashes of its words."""
+    for begin, some in batches_of(texts):
+        code = code_points("\n".join(some))
+        at, words = word_hashes(code, ~BLANK[np.minimum(code, 127)])
+        ends = np.searchsorted(at, np.cumsum([len(t) + 1 for t in some]))
+        for i, (a, b) in enumerate(zip([0, *ends[:-1]], ends, strict=True)):
+            yield begin + i, words[a:b]
+
+
+def signature(words: np.ndarray) -> list[int]:
+    """A hash of the text's set of shingles, and the lanes of its fingerprint, as signed numbers."""
+    own, pairs = shingles(words, SIZE), shingles(words, 2)
+    lanes = np.zeros(LANES, np.uint64)
+    if len(pairs):
+        lanes = majority(np.stack([mixed(pairs + np.uint64(STEP[1] * k & (1 << 64) - 1), STEP[1]) for k in range(LANES)], 1)).astype(np.uint64)
+    code = min(round(SCALE * np.log2(len(own) + 1)), 0xFFFF)
+    lanes[0] = (lanes[0] & np.uint64((1 << 48) - 1)) | np.uint64(code << 48)
+    return np.concatenate([[own.sum(dtype=np.uint64)], lanes]).astype(np.uint64).view(np.int64).tolist()
+
+
+LANE_NAMES = [f"f{i}" for i in range(LANES)]
+
+
+def signatures(docs: DataFrame) -> DataFrame:
+    """doc_id, whole and the lanes of every row of docs(doc_id, text), in one pass."""
+
+    def take(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows = np.array([signature(w) for _, w in texts_words([t or "" for t in batch.column(1).to_pylist()])], np.int64).reshape(-1, LANES + 1)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(rows[:, i].copy()) for i in range(LANES + 1))], names=["doc_id", "whole", *LANE_NAMES])
+
+    return docs.select("doc_id", "text").mapInArrow(take, "doc_id long, whole long, " + ", ".join(f"{x} long" for x in LANE_NAMES))
+
+
+def apart(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Differing bits of fingerprints, over NEAR where lengths rule a link out."""
+    low, sixteen = np.uint64((1 << 48) - 1), np.uint64(48)
+    d = np.bitwise_count((x[..., 0] ^ y[..., 0]) & low).astype(np.int32) + np.bitwise_count(x[..., 1:] ^ y[..., 1:]).sum(-1, dtype=np.int32)
+    longer = np.abs((x[..., 0] >> sixteen).astype(np.int32) - (y[..., 0] >> sixteen).astype(np.int32)) > APART
+    return np.where(longer, 64 * LANES, d)
+
+
+def nearest(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of each run, pairs within NEAR bits: for each text its REACH nearest.
+
+    Texts with equal segments share all variants of them, so these meet under the first one only.
+    """
+    sizes, slots = np.diff(starts, append=len(nodes)), (keys >> WIDTH).astype(np.int64)
+    lane, bit = slots // (2 * WIDTH), slots % (2 * WIDTH)
+    own = (np.take_along_axis(lanes, lane[:, None], 1)[:, 0] >> bit.astype(np.uint64)) & np.uint64(1)
+    first = slots % WIDTH == 0
+    two = starts[sizes == 2]
+    two = two[first[two] | (own[two] != own[two + 1])]
+    two = two[apart(lanes[two], lanes[two + 1]) <= NEAR]
+    u, v = [nodes[two]], [nodes[two + 1]]
+    for i, n in zip(starts[sizes > 2], sizes[sizes > 2], strict=True):
+        if not first[i] and (own[i : i + n] == own[i]).all():
+            continue
+        some = lanes[i : i + n]
+        for a in range(0, n, 64):
+            d = apart(some[a : a + 64, None, :], some[None, :, :])
+            d[np.arange(len(d)), a + np.arange(len(d))] = 64 * LANES
+            if not first[i]:
+                d[own[i + a : i + a + len(d), None] == own[None, i : i + n]] = 64 * LANES
+            best = np.argpartition(d, REACH - 1, 1)[:, :REACH] if n > REACH else np.broadcast_to(np.arange(n), (len(d), n))
+            row, column = np.nonzero(np.take_along_axis(d, best, 1) <= NEAR)
+            u.append(nodes[i + a + row])
+            v.append(nodes[i + best[row, column]])
+    return np.concatenate(u), np.concatenate(v)
+
+
+def verified(docs: DataFrame, pairs: DataFrame, spark: SparkSession) -> DataFrame:
+    """The (u, v) pairs of doc_ids whose texts' sets of shingles, as 32-bit hashes, are similar enough."""
+
+    def take(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = [np.unique((shingles(w, SIZE) >> np.uint64(32)).astype(np.uint32)).view(np.int32) for _, w in texts_words([t or "" for t in batch.column(1).to_pylist()])]
+            ends = np.cumsum([0, *map(len, sets)]).astype(np.int32)
+            values = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.array([], np.int32), *sets])))
+            yield pa.RecordBatch.from_arrays([batch.column(0), values], names=["id", "own"])
+
+    ids = pairs.select(F.explode(F.array("u", "v")).alias("of")).distinct()
+    own = docs.select("doc_id", "text").join(ids, F.col("doc_id") == F.col("of"), "left_semi").mapInArrow(take, "id long, own array<int>")
+    own = written(spark, own, "shingles")
+    left, right = own.select(F.col("id").alias("u"), F.col("own").alias("a")), own.select(F.col("id").alias("v"), F.col("own").alias("b"))
+    both = F.size(F.array_intersect("a", "b"))
+    return pairs.join(left, "u").join(right, "v").where(both >= SIMILARITY * (F.size("a") + F.size("b") - both)).select("u", "v")
+
+
+def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample: int = 32) -> DataFrame:
+    """doc_id and component_id, the smallest doc_id of its group, of every row of docs(doc_id, text) with a doc_id.
+
+    Texts with the same set of five-word shingles are one group, and so are those that links of a Jaccard similarity of at
+    least 0.8 join; fewer words than five are one shingle, and texts without words are alike. Rows that repeat a doc_id each
+    give a row. An empty table gives none; other columns are not read.
+    """
+    made = written(spark, signatures(docs.where("doc_id is not null")), "signatures")
+    nodes = written(spark, made.groupBy("whole", *LANE_NAMES).agg(F.min("doc_id").alias("node")), "nodes")
+    rows = dealt(spark, nodes, lambda x: variants(x, LANE_NAMES, WIDTH, 2), heavy, sample)
+    pairs = written(spark, rows.mapInArrow(lambda batches: each_run(batches, nearest), "u long, v long").where("u <> v").distinct(), "pairs")
+    tree = components(spark, verified(docs, pairs, spark))
+    named = nodes.join(tree, "node", "left").select("whole", *LANE_NAMES, F.coalesce("root", "node").alias("component_id"))
     named = written(spark, named, "named")
-    return made.join(named, "fp", "left").select("doc_id", "fp", "component_id")
+    return made.join(named, ["whole", *LANE_NAMES]).select("doc_id", "component_id")
 
 
-def representatives(spark: SparkSession, docs: DataFrame, size: int = 3) -> DataFrame:
-    """The rows of docs whose doc_id is their component's smallest: one document of each group, all columns.
+def representatives(spark: SparkSession, docs: DataFrame) -> DataFrame:
+    """The rows of docs whose doc_id is the smallest of their near_groups() group: one document of each, all columns.
 
     doc_id names a document: rows that repeat one stay or go together, and rows without one stay.
     """
-    lost = grouped(spark, docs, size).where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("lost_id")).distinct()
+    lost = near_groups(spark, docs).where("doc_id <> component_id").select(F.col("doc_id").alias("lost id")).distinct()
     lost = written(spark, lost, "lost")
-    kept = docs.join(lost, docs.doc_id == lost.lost_id, "left_anti")
-    return kept
+    return docs.join(lost, F.col("doc_id") == F.col("lost id"), "left_anti")

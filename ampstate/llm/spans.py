@@ -5,9 +5,9 @@ more is cut further, behind the word of least hash in each window of so many wor
 depends on its own words but for the WINDOW - 1 at either end, so no part has more than WINDOW words and a passage of more than
 fifty words holds a whole run wherever in a sentence it starts and ends. All these parts are called sentences here. From
 every sentence on, and up to every mark that ends one, the shortest run of several with enough words is hashed by its words
-alone. Runs are joined over the corpus on their hash; in order of doc_id and place the first stays, and a sentence
-that any other one covers is removed. Runs that only one text has leave after a count by hash, met by partial aggregates; of the
-others the join's hash may be one that a large part of the corpus shares, so they are joined where Spark may split a hash.
+alone. Runs meet over the corpus by their hash; in order of doc_id and place the first stays, and a sentence that any other one
+covers is removed. A hash may be one that a large part of the corpus shares: such ones are looked for in a sample, and their
+first places are found by partial aggregates and broadcast.
 
 Hashing is done on whole batches of texts at once: a word's hash is a sum of its characters by place, a run's a difference of
 two prefix sums of its words. A run has 96 bits, 64 to join on and 32 that must agree as well.
@@ -20,10 +20,11 @@ from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ampstate.llm.common import written
+from ampstate.llm.hashing import STEP, code_points, grouped, mixed, powers, word_hashes
 
 #: Marks that end a sentence, in Latin, Greek, Armenian, Hebrew, Arabic, Indic, South-East and East Asian scripts.
 MARKS = ".!?\n;։׃؟۔।॥ฯ๚๛၊။።፧፨។៕…‼‽⁇⁈⁉。﹒﹖﹗！．？｡"
@@ -31,8 +32,6 @@ MARKS = ".!?\n;։׃؟۔।॥ฯ๚๛၊။።፧፨។៕…‼‽⁇⁈⁉
 PARTS = "·՝،؛፣፤፥፦　、﹐﹑﹔﹕，：；､"
 WINDOW = 6
 SIZE, LEAST = 2, 24
-#: Characters whose words are hashed at a time.
-SLAB = 1 << 19
 
 
 def kinds() -> np.ndarray:
@@ -47,21 +46,6 @@ def kinds() -> np.ndarray:
 
 
 KINDS = kinds()
-LOWER = np.arange(128, dtype=np.uint32)
-LOWER[65:91] += 32
-PLACE = np.random.default_rng(96).integers(0, 1 << 63, 4096, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-STEP = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)  # odd multipliers of common integer hashes
-
-
-def mixed(h: np.ndarray, multiplier: int) -> np.ndarray:
-    h = (h ^ (h >> np.uint64(32))) * np.uint64(multiplier)
-    return h ^ (h >> np.uint64(29))
-
-
-def powers(base: int, n: int) -> np.ndarray:
-    out = np.full(n + 1, base, np.uint64)
-    out[0] = 1
-    return np.cumprod(out, dtype=np.uint64)
 
 
 class Cut(NamedTuple):
@@ -77,23 +61,9 @@ class Cut(NamedTuple):
 
 
 def cut(texts: list[str]) -> Cut:
-    code = np.frombuffer("\n".join(texts).encode("utf-32-le", "surrogatepass"), "<u4")
+    code = code_points("\n".join(texts))
     kind = KINDS[np.minimum(code, 0xFFFF)]
-    inside = kind == 1
-    turns = np.flatnonzero(np.diff(inside, prepend=False, append=False))
-    begin, end = turns[::2], turns[1::2]
-    words = np.empty(len(begin), np.uint64)
-    lo = 0
-    while lo < len(begin):
-        hi = max(lo + 1, int(np.searchsorted(begin, begin[lo] + SLAB)))
-        a, b = begin[lo], end[hi - 1]
-        own = begin[lo:hi] - a
-        place = np.arange(b - a) - np.repeat(own, np.diff(own, append=b - a))
-        c = code[a:b]
-        c = np.where(c < 128, LOWER[c & 127], c).astype(np.uint64) * np.uint64(STEP[1]) + np.uint64(STEP[0])
-        words[lo:hi] = np.add.reduceat(np.where(inside[a:b], c * PLACE[place & 4095], 0), own)
-        lo = hi
-    words = mixed(words, STEP[0])
+    begin, words = word_hashes(code, kind == 1)
     ends = np.flatnonzero(kind == 2)
     after = np.searchsorted(ends, begin)  # a word starts a sentence if a mark stands between it and the one before
     natural = np.diff(after, prepend=-1) > 0
@@ -146,23 +116,11 @@ def runs(texts: list[str], size: int = SIZE, least: int = LEAST) -> Runs:
     for base, words in zip(STEP, (made.words, mixed(made.words, STEP[1])), strict=True):
         base |= 5  # odd, and a power of it repeats late
         upto = np.append(np.uint64(0), np.cumsum(words * powers(base, len(words))[1:], dtype=np.uint64))
-        found.append(mixed((upto[b] - upto[a]) * powers(pow(base, -1, 1 << 64), len(words))[a], STEP[0]))
+        found.append(mixed((upto[b] - upto[a]) * powers(pow(base, -1, 1 << 64), len(words))[a]))
     lowest = np.searchsorted(made.text, made.text[k])
     return Runs(made.text[k], (k - lowest).astype(np.int32), (end - 1 - lowest).astype(np.int32), found[0].view(np.int64), (found[1] >> np.uint64(32)).astype(np.uint32).view(np.int32))
 
 
-def grouped(texts: list[str], most: int = SLAB) -> Iterator[tuple[int, list[str]]]:
-    """Neighbouring texts together, up to some characters: the number of the first, and they."""
-    begin, size = 0, 0
-    for i, t in enumerate(texts):
-        if size and size + len(t) > most:
-            yield begin, texts[begin:i]
-            begin, size = i, 0
-        size += len(t) + 1
-    if begin < len(texts):
-        yield begin, texts[begin:]
-
-
 def spans(docs: DataFrame, size: int = SIZE, least: int = LEAST) -> DataFrame:
     """doc_id, text_hash, first, last, hash, check: the runs of every row of docs."""
 
@@ -177,38 +135,63 @@ def spans(docs: DataFrame, size: int = SIZE, least: int = LEAST) -> DataFrame:
     return docs.select("doc_id", F.xxhash64("text").alias("text_hash"), "text").mapInArrow(take, "doc_id long, text_hash long, first int, last int, hash long, check int")
 
 
-def removed(spark: SparkSession, docs: DataFrame, size: int = SIZE, least: int = LEAST, most_broadcast: int = 2_000_000) -> DataFrame:
-    """doc_id, text_hash, firsts, lasts, first_doc_id: the sentence runs of each text that are not the first of their kind.
+def common(spark: SparkSession, docs: DataFrame, size: int, least: int, heavy: int, sample: int, most: int) -> DataFrame | None:
+    """hash: those that more than heavy runs share by an estimate from a sample of the texts, at most the most frequent most;
+    None if there is none. It only decides how rows are dealt."""
+    some = spans(docs.where(F.pmod(F.xxhash64("doc_id", "text"), F.lit(sample)) == 0), size, least)
+    known = some.groupBy("hash").count().where(F.col("count") * sample > heavy).orderBy(F.desc("count"), "hash").limit(most)
+    known = written(spark, known.select("hash"), "common")
+    return None if known.isEmpty() else known
+
+
+def removed(spark: SparkSession, docs: DataFrame, size: int = SIZE, least: int = LEAST, heavy: int = 2_000, sample: int = 32, most: int = 500_000) -> DataFrame:
+    """doc_id, text_hash, ranges, first_doc_id: the sentences of each text that runs cover which are not the first of their kind.
 
     Repeated rows (doc_id and text alike) count as one text; a run that one text has twice is removed at its second place.
-    A null doc_id comes first in the order. Hashes are broadcast up to most_broadcast of them, 8 bytes each, places up to a fifth.
+    A null doc_id comes first in the order. The runs of a hash meet in one task, but for those of common hashes, at most most of
+    them: their first places are found by partial aggregates and broadcast, so their runs never move.
     """
-    made = written(spark, spans(docs, size, least), "spans")
-    again = written(spark, made.groupBy("hash").count().where("count > 1").select("hash"), "again")
-    again = F.broadcast(again) if again.count() <= most_broadcast else again.hint("shuffle_hash")
-    met = written(spark, made.join(again, "hash", "left_semi"), "met")
-    place = F.struct("doc_id", "text_hash", "first")
-    kept = met.groupBy("hash", "check").agg(F.min(place).alias("kept"), F.max(place).alias("other")).where("not (kept <=> other)")
-    kept = written(spark, kept.select(F.col("hash").alias("kept_hash"), F.col("check").alias("kept_check"), "kept"), "kept")
-    late = met.join(F.broadcast(kept) if 5 * kept.count() <= most_broadcast else kept, (F.col("hash") == F.col("kept_hash")) & (F.col("check") == F.col("kept_check"))).where(~place.eqNullSafe(F.col("kept")))
-    ranges = F.array_sort(F.collect_set(F.struct("first", "last")))
-    by_text = late.groupBy("doc_id", "text_hash").agg(ranges.alias("ranges"), F.min("kept.doc_id").alias("first_doc_id"))
-    return written(spark, by_text.select("doc_id", "text_hash", F.col("ranges.first").alias("firsts"), F.col("ranges.last").alias("lasts"), "first_doc_id"), "removed")
-
-
-def deduplicated(spark: SparkSession, docs: DataFrame, size: int = SIZE, least: int = LEAST, most_broadcast: int = 2_000_000) -> DataFrame:
+    made, known = spans(docs, size, least), common(spark, docs, size, least, heavy, sample, most)
+    place, later = F.struct("doc_id", "text_hash", "first"), ["doc_id", "text_hash", "first", "last", F.col("kept.doc_id").alias("kept_id")]
+    same = Window.partitionBy("hash", "check").orderBy("doc_id", "text_hash", "first")
+    rare = made if known is None else made.join(F.broadcast(known), "hash", "left_anti")
+    late = rare.withColumn("kept", F.first(place).over(same)).where(~place.eqNullSafe(F.col("kept"))).select(later)
+    if known is not None:
+        met = written(spark, made.join(F.broadcast(known), "hash"), "met")
+        kept = written(spark, met.groupBy("hash", "check").agg(F.min(place).alias("kept")), "kept")
+        small = kept.count() <= 2 * most  # 40 bytes a row; more only where hashes collide
+        late = late.union(met.join(F.broadcast(kept) if small else kept, ["hash", "check"]).where(~place.eqNullSafe(F.col("kept"))).select(later))
+    by_text = late.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("first", "last")).alias("runs"), F.min("kept_id").alias("first_doc_id"))
+    return written(spark, by_text.select("doc_id", "text_hash", united(F.array_sort("runs")).alias("ranges"), "first_doc_id"), "removed")
+
+
+def united(runs: Column) -> Column:
+    """The disjoint ranges (first, last) that sorted ones cover together."""
+    none = F.array().cast("array<struct<first:int,last:int>>")
+    begin = F.struct(F.lit(None).cast("struct<first:int,last:int>").alias("open"), none.alias("done"))
+
+    def step(s: Column, r: Column) -> Column:
+        apart = s["open"].isNull() | (r["first"] > s["open"]["last"] + 1)
+        wider = F.struct(s["open"]["first"].alias("first"), F.greatest(s["open"]["last"], r["last"]).alias("last"))
+        done = F.when(apart & s["open"].isNotNull(), F.concat(s["done"], F.array(s["open"]))).otherwise(s["done"])
+        return F.struct(F.when(apart, r).otherwise(wider).alias("open"), done.alias("done"))
+
+    return F.aggregate(runs, begin, step, lambda s: F.concat(s["done"], F.array(s["open"])))
+
+
+def deduplicated(spark: SparkSession, docs: DataFrame, size: int = SIZE, least: int = LEAST, heavy: int = 2_000, sample: int = 32, most: int = 500_000) -> DataFrame:
     """doc_id, text, n_removed, n_words_removed, changed, first_doc_id for every row of docs(doc_id, text).
 
     text is what stays of it, the sentences left joined as they stood; n_removed counts the sentences that went, and
     first_doc_id is the smallest doc_id among those that keep what was removed. Null texts stay null, empty ones empty;
     repeated rows are treated alike; an empty table gives none; other columns are not read.
     """
-    gone = removed(spark, docs, size, least, most_broadcast).withColumnsRenamed({"doc_id": "gone_id", "text_hash": "gone_hash"})
-    numbers = gone.agg(F.sum(4 + 2 * F.size("firsts"))).first()[0] or 0
-    if numbers <= most_broadcast:
+    gone = removed(spark, docs, size, least, heavy, sample, most)
+    gone = gone.select(F.col("doc_id").alias("gone_id"), F.col("text_hash").alias("gone_hash"), "ranges", "first_doc_id")
+    if (gone.agg(F.sum(4 + F.size("ranges"))).first()[0] or 0) <= 2 * most:
         gone = F.broadcast(gone)
     keyed = docs.select("doc_id", "text", F.xxhash64("text").alias("text_hash"))
-    both = keyed.join(gone, keyed.doc_id.eqNullSafe(F.col("gone_id")) & (F.col("text_hash") == F.col("gone_hash")), "left").select("doc_id", "text", "firsts", "lasts", "first_doc_id")
+    both = keyed.join(gone, keyed.doc_id.eqNullSafe(F.col("gone_id")) & (F.col("text_hash") == F.col("gone_hash")), "left").select("doc_id", "text", "ranges", "first_doc_id")
 
     def trim(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -217,20 +200,19 @@ def deduplicated(spark: SparkSession, docs: DataFrame, size: int = SIZE, least:
             if at:
                 whole = texts.to_pylist()
                 for i in at:
-                    whole[i], counts[0, i], counts[1, i] = trimmed(whole[i], batch.column(2)[i].as_py(), batch.column(3)[i].as_py())
+                    whole[i], counts[0, i], counts[1, i] = trimmed(whole[i], [(r["first"], r["last"]) for r in batch.column(2)[i].as_py()])
                 texts = pa.array(whole, pa.string())
-            yield pa.RecordBatch.from_arrays([batch.column(0), texts, pa.array(counts[0]), pa.array(counts[1]), pa.array(counts[0] > 0), batch.column(4)], names=["doc_id", "text", "n_removed", "n_words_removed", "changed", "first_doc_id"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), texts, pa.array(counts[0]), pa.array(counts[1]), pa.array(counts[0] > 0), batch.column(3)], names=["doc_id", "text", "n_removed", "n_words_removed", "changed", "first_doc_id"])
 
     return both.mapInArrow(trim, "doc_id long, text string, n_removed long, n_words_removed long, changed boolean, first_doc_id long")
 
 
-def trimmed(text: str, firsts: list[int], lasts: list[int]) -> tuple[str, int, int]:
-    """The text without its runs of sentences, how many sentences went, and how many words."""
+def trimmed(text: str, ranges: list[tuple[int, int]]) -> tuple[str, int, int]:
+    """The text without ranges of its sentences, how many sentences went, and how many words."""
     made = cut([text])
-    gone = np.zeros(len(made.text) + 1, np.int64)
-    np.add.at(gone, firsts, 1)
-    np.add.at(gone, np.array(lasts) + 1, -1)
-    gone = np.cumsum(gone)[:-1] > 0
     edges = [0, *made.begin[made.first[1:-1]].tolist(), len(text)]  # what stands before the first word is the first sentence's
-    kept = "".join(text[a:b] for a, b, g in zip(edges, edges[1:], gone.tolist(), strict=False) if not g)
-    return kept, int(gone.sum()), int(np.diff(made.first)[gone].sum())
+    kept, at = [], 0
+    for first, last in ranges:
+        kept.append(text[at : edges[first]])
+        at = edges[last + 1]
+    return "".join([*kept, text[at:]]), sum(b - a + 1 for a, b in ranges), int(sum(made.first[b + 1] - made.first[a] for a, b in ranges))

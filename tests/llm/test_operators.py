@@ -10,7 +10,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from ampstate.llm import decontam, langid, licenses, mixing, quality, records, simhash, spans, tokens, urls
+from ampstate.llm import decontam, hashing, langid, licenses, mixing, quality, records, simhash, spans, tokens, urls
 from ampstate.llm.queries import PIECE_BPE, tokenizer_path
 
 PROSE = "The mill by the river was old, and its wheel had not turned for years. Children threw stones at it. Nobody else came. "
@@ -166,12 +166,52 @@ def test_simhash(spark, docs, none):
     assert {r["doc_id"] for r in kept.collect()} >= {1, 3, None}
 
 
+def shingle_set(text):
+    w = [x.encode() for x in blanks(lower(text))]
+    return {b" ".join(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) > 5 else {b" ".join(w)} if w else set()
+
+
+def similar(a, b):
+    return not a | b or len(a & b) >= 0.8 * len(a | b)
+
+
+@pytest.mark.parametrize("options", [{}, {"heavy": 8, "sample": 1}])
+def test_near_groups(spark, none, options):
+    """A star of copies of one text, chains and pairs near the threshold: groups are those of all pairs compared."""
+    rng = np.random.default_rng(8)
+    rows = [(r[0], r[1]) for r in ROWS if r[0] is not None]
+    for k, n in enumerate((30, 60, 200, 200, 1000)):
+        base = [f"t{i}" for i in rng.integers(0, 3000, n)]
+        for i in range(25):
+            w = list(base)
+            for at in rng.integers(0, n, rng.integers(0, n // 30 + 2)):
+                w[at] = f"n{rng.integers(0, 99)}"
+            rows.append((2000 - 100 * k - i, " ".join(w[: n - int(rng.integers(0, 2)) * n // 20])))
+    rows += [(3000, "only four words here"), (3001, "ONLY four\twords  here"), (3002, "only four words there"), (3003, None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({"node": F.lit(1), "key": F.lit(2), "f0": F.lit(3), "component_id": F.lit(4)})
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_groups(spark, df, **options).collect()}
+    ids = sorted({r[0] for r in rows})
+    sets = {i: shingle_set(t) for i, t in rows}
+    reach = {i: i for i in ids}
+    for _ in ids:
+        new = {i: min(reach[j] for j in ids if similar(sets[i], sets[j])) for i in ids}
+        if new == reach:
+            break
+        reach = new
+    assert got == reach
+    assert len(set(reach.values())) < len(ids) - 40
+    assert simhash.near_groups(spark, none).count() == 0
+    kept = simhash.representatives(spark, df.union(df.limit(1).withColumn("doc_id", F.lit(None).cast("long"))))
+    assert kept.columns == df.columns
+    assert sorted({r["doc_id"] or -1 for r in kept.collect()}) == sorted({-1, *reach.values()})
+
+
 def test_heavy_variants_are_dealt(spark):
     rng = np.random.default_rng(4)
     high = 0x1234567 << 32
     low = rng.integers(0, 1 << 32, 300, dtype=np.int64)
     fps = np.unique(np.concatenate([high + low, high + (low ^ 5)]))
-    df = spark.createDataFrame([(int(x),) for x in fps], "fp long")
+    df = spark.createDataFrame([(int(x), int(x)) for x in fps], "node long, fp long")
     edges = simhash.links(spark, df, heavy=16, sample=1).collect()
     label = {int(x): i for i, x in enumerate(fps)}
     for _ in range(20):
@@ -313,8 +353,8 @@ def dedup_slowly(rows, size=spans.SIZE, least=spans.LEAST):
     return {i: len(g) for i, g in gone.items()}
 
 
-@pytest.mark.parametrize("most_broadcast", [2_000_000, 0])
-def test_substring_dedup_against_brute_force(spark, most_broadcast):
+@pytest.mark.parametrize("options", [{}, {"heavy": 3, "sample": 1}, {"heavy": 3, "sample": 2, "most": 5}])
+def test_substring_dedup_against_brute_force(spark, options):
     rng = np.random.default_rng(17)
     shared = [" ".join(f"s{x}" for x in rng.integers(0, 40, 60)) for _ in range(4)]
     marks = [" ", " ", " ", ", ", ". ", "! ", "\n", "。", "; (", " — "]
@@ -324,22 +364,21 @@ def test_substring_dedup_against_brute_force(spark, most_broadcast):
         rng.shuffle(parts)
         rows.append((100 - i, "".join(p + marks[rng.integers(0, len(marks))] for p in parts)))
     rows += [(500, rows[0][1]), (500, rows[0][1]), (501, "tie. " * 200), (502, "tie. " * 200), (503, "x" * 5000 + " " + shared[0])]
-    df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({"kept": F.lit(1), "gone_id": F.lit(2), "firsts": F.lit(3)})
-    got = spans.deduplicated(spark, df, most_broadcast=most_broadcast)
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumns({"kept": F.lit(1), "gone_id": F.lit(2), "ranges": F.lit(3), "key": F.lit(4)})
+    got = spans.deduplicated(spark, df, **options)
     assert {r["doc_id"]: r["n_removed"] for r in got.collect() if r["changed"]} == dedup_slowly(rows)
 
 
-def test_batches_of_texts_give_the_runs_of_each(monkeypatch):
+def test_batches_of_texts_give_the_runs_of_each():
     rng = np.random.default_rng(5)
     texts = ["", "one", "  ", *(" ".join(f"w{x}" for x in rng.integers(0, 99, n)) for n in (0, 3, 40, 500, 24, 23)), "é" * 9000 + " b" * 60]
     alone = [list(zip(*(c.tolist() for c in spans.runs([t])[1:]), strict=True)) for t in texts]
-    for slab in (1 << 19, 64):
-        monkeypatch.setattr(spans, "SLAB", slab)
-        r = spans.runs(texts)
-        together = [[] for _ in texts]
-        for i, *row in zip(*(c.tolist() for c in r), strict=True):
-            together[i].append(tuple(row))
-        assert [sorted(x) for x in together] == [sorted(x) for x in alone]
+    together = [[] for _ in texts]
+    for i, *row in zip(*(c.tolist() for c in spans.runs(texts)), strict=True):
+        together[i].append(tuple(row))
+    assert [sorted(x) for x in together] == [sorted(x) for x in alone]
+    code = hashing.code_points(" ".join(texts))
+    assert all((a == b).all() for a, b in zip(*(hashing.word_hashes(code, code != 32, slab) for slab in (1 << 19, 64)), strict=True))
 
 
 def test_substring_dedup_inside_long_clauses(spark):
