@@ -65,7 +65,7 @@ def selected(hashes: Column, w: int) -> Column:
 
 
 def item_grams(bench: DataFrame, span: int, short: bool) -> DataFrame:
-    """gram, item_id, before, own, after: fingerprints of the benchmark with the words around them.
+    """span, gram, item_id, before, own, after: fingerprints of the benchmark with the words around them.
 
     On this side every k-gram is kept, so the documents' winnowed ones find their like by equality alone.
     """
@@ -73,17 +73,13 @@ def item_grams(bench: DataFrame, span: int, short: bool) -> DataFrame:
     words = F.col("words")
     fits = F.size(words) == span if short else F.size(words) >= span
     rows = bench.where(fits).select("item_id", "words", F.posexplode_outer(gram_hashes(words, k)).alias("at", "gram"))
-    return rows.select("gram", "item_id", *context(words, F.col("at"), k, w)).distinct()
+    return rows.select(F.lit(span).alias("span"), "gram", "item_id", *context(words, F.col("at"), F.lit(k), F.lit(w))).distinct()
 
 
-def context(words: Column, at: Column, k: int, w: int) -> list[Column]:
+def context(words: Column, at: Column, k: Column, w: Column) -> list[Column]:
     """Up to w - 1 words before place at, the k words there, up to w - 1 words after them."""
     begin = F.greatest(at - (w - 1), F.lit(0))
-    return [
-        (F.slice(words, begin + 1, at - begin) if w > 1 else F.array().cast("array<string>")).alias("before"),
-        F.slice(words, at + 1, k).alias("own"),
-        (F.slice(words, at + k + 1, w - 1) if w > 1 else F.array().cast("array<string>")).alias("after"),
-    ]
+    return [F.slice(words, begin + 1, at - begin).alias("before"), F.slice(words, at + 1, k).alias("own"), F.slice(words, at + k + 1, w - 1).alias("after")]
 
 
 def agreeing(a: Column, b: Column, most: int, backwards: bool) -> Column:
@@ -95,28 +91,60 @@ def agreeing(a: Column, b: Column, most: int, backwards: bool) -> Column:
     return out
 
 
-def hits_of_span(spark: SparkSession, docs: DataFrame, bench: DataFrame, span: int, short: bool, most_broadcast: int) -> DataFrame:
+def by_span(span: Column, spans: list[int], part: int) -> Column:
+    """k (part 0) or w (part 1) of a row's span."""
+    out = F.lit(shape(spans[0])[part])
+    for n in spans[1:]:
+        out = F.when(span == n, shape(n)[part]).otherwise(out)
+    return out
+
+
+def fingerprints(docs: DataFrame, spans: list[int]) -> DataFrame:
+    """doc_id, text_hash, words, n_words, span, n, gram: a document's fingerprints for each span of spans, n from 1 on by
+    their place, and one row with n = 0 and no gram."""
+    read = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), words_of(F.col("text")).alias("words"))
+    mark = lambda n, k, w: F.filter(F.transform(selected(gram_hashes(F.col("words"), k), w), lambda g, i: F.struct(F.lit(n).alias("span"), (i + 1).alias("n"), g.alias("gram"))), lambda x: x["gram"].isNotNull())
+    none = F.array(F.struct(F.lit(spans[0]).alias("span"), F.lit(0).alias("n"), F.lit(None).cast("bigint").alias("gram")))
+    read = read.select("doc_id", "text_hash", "words", F.size("words").alias("n_words"), F.concat(none, *(mark(n, *shape(n)) for n in spans)).alias("marks"))
+    spread = read.select("doc_id", "text_hash", "words", "n_words", F.explode_outer("marks").alias("mark"))  # outer, as a filter on its size would compute it twice
+    return spread.select("doc_id", "text_hash", "words", "n_words", "mark.span", "mark.n", "mark.gram")
+
+
+def hits(spark: SparkSession, docs: DataFrame, items: DataFrame, most_bytes: int) -> DataFrame:
     """doc_id, text_hash, n_words, begin, end, item_id: each document word range that some windows of an item cover.
 
-    Every document also gives one row without a range.
+    Every document also gives one row without a range. The benchmark's grams are broadcast up to most_bytes; beyond, only
+    documents' fingerprints move to them, and the places that met come back to the texts.
     """
-    k, w = shape(span)
-    grams = written(spark, item_grams(bench, span, short), "grams")
-    if grams.count() <= most_broadcast:
-        grams = F.broadcast(grams)
-    grams = grams.select("gram", "item_id", F.struct("before", "own", "after").alias("item"))
-    words = F.col("words")
-    read = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), words_of(F.col("text")).alias("words"))
-    read = read.select("doc_id", "text_hash", "words", F.size(words).alias("n_words"), gram_hashes(words, k).alias("hashes"))
-    marked = F.concat(F.array(F.lit(None).cast("bigint")), selected(F.col("hashes"), w))  # place 0: the document's own row. Outer, as a filter on its size would compute it twice
-    read = read.select("doc_id", "text_hash", "words", "n_words", marked.alias("marked"))
-    spread = read.select("doc_id", "text_hash", "words", "n_words", F.posexplode_outer("marked").alias("n", "gram")).where("n = 0 or gram is not null")
-    met = spread.join(grams, "gram", "left").where("n = 0 or item_id is not null or item is not null")
-    at = F.col("n") - 1
-    around = met.select("doc_id", "text_hash", "n_words", "n", "item_id", "item", *context(words, F.greatest(at, F.lit(0)), k, w))
-    left, right = agreeing(F.col("before"), F.col("item.before"), w - 1, True), agreeing(F.col("after"), F.col("item.after"), w - 1, False)
-    found = around.select("doc_id", "text_hash", "n_words", "n", "item_id", left.alias("left"), right.alias("right"), (F.col("own") == F.col("item.own")).alias("same"))
-    whole = F.col("same") & (F.col("left") + k + F.col("right") >= span)
+    sizes = sorted(r[0] for r in items.select(F.least(F.size("words"), F.lit(SPAN)).alias("n")).distinct().collect())  # SPAN at most
+    spans = sizes or [SPAN]
+    grams = item_grams(items, spans[0], spans[0] < SPAN)
+    for n in spans[1:]:
+        grams = grams.union(item_grams(items, n, n < SPAN))
+    grams = written(spark, grams, "grams")
+    size = grams.agg(F.sum(60 + F.length(F.concat_ws("", "before", "own", "after")) + 24 * (F.size("before") + F.size("own") + F.size("after")))).first()[0] or 0
+    grams = grams.select("span", "gram", "item_id", F.struct("before", "own", "after").alias("item"))
+    marks = fingerprints(docs, spans)
+    if size <= most_bytes:
+        met = marks.join(F.broadcast(grams), ["span", "gram"], "left")
+    else:
+        slim = marks.where("n > 0").select("span", "gram", "doc_id", "text_hash", "n").join(grams.select("span", "gram").distinct(), ["span", "gram"], "left_semi")
+        places = written(spark, slim.groupBy("doc_id", "text_hash").agg(F.collect_set(F.struct("span", "n", "gram")).alias("marks")), "places")
+        places = places.select(F.col("doc_id").alias("of"), F.col("text_hash").alias("of_hash"), "marks")
+        read = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), words_of(F.col("text")).alias("words"))
+        own = F.struct(F.lit(spans[0]).alias("span"), F.lit(0).alias("n"), F.lit(None).cast("bigint").alias("gram"))
+        back = read.join(places, read.doc_id.eqNullSafe(F.col("of")) & (F.col("text_hash") == F.col("of_hash")), "left")
+        back = back.select("doc_id", "text_hash", "words", F.size("words").alias("n_words"), F.explode(F.concat(F.array(own), F.coalesce("marks", F.array().cast("array<struct<span:int,n:int,gram:bigint>>")))).alias("mark"))
+        k, w = (by_span(F.col("mark.span"), spans, i) for i in (0, 1))
+        near = back.select("doc_id", "text_hash", "n_words", "mark.span", "mark.n", "mark.gram", *context(F.col("words"), F.greatest(F.col("mark.n") - 1, F.lit(0)), k, w))
+        met = near.join(grams, ["span", "gram"], "left")
+    met = met.where("n = 0 or item is not null")
+    at, k, w = F.col("n") - 1, by_span(F.col("span"), spans, 0), by_span(F.col("span"), spans, 1)
+    if size <= most_bytes:
+        met = met.select("doc_id", "text_hash", "n_words", "span", "n", "item_id", "item", *context(F.col("words"), F.greatest(at, F.lit(0)), k, w))
+    left, right = agreeing(F.col("before"), F.col("item.before"), SPAN - K, True), agreeing(F.col("after"), F.col("item.after"), SPAN - K, False)
+    found = met.select("doc_id", "text_hash", "n_words", "span", "n", "item_id", left.alias("left"), right.alias("right"), (F.col("own") == F.col("item.own")).alias("same"))
+    whole = F.col("same") & (F.col("left") + k + F.col("right") >= F.col("span"))
     return found.where((F.col("n") == 0) | whole).select(
         "doc_id", "text_hash", F.col("n_words").cast("long").alias("n_words"), F.when(F.col("n") > 0, at - F.col("left")).alias("begin"), F.when(F.col("n") > 0, at + k + F.col("right")).alias("end"), F.when(F.col("n") > 0, F.col("item_id")).alias("item_id")
     )
@@ -129,19 +157,16 @@ def covered(ranges: Column) -> Column:
     return F.aggregate(F.array_sort(ranges), zero, step, lambda s: s["total"])
 
 
-def judged(spark: SparkSession, docs: DataFrame, bench: DataFrame, most_broadcast: int = 500_000) -> DataFrame:
-    """doc_id, text_hash, n_words, n_hit, n_items, items, contaminated for every row of docs(doc_id, text).
+def judged(spark: SparkSession, docs: DataFrame, bench: DataFrame, most_bytes: int = 64 << 20) -> DataFrame:
+    """doc_id, text_hash, n_words, n_hit, n_items, items, contaminated for every row of docs(doc_id, text), in one pass.
 
     Null and empty texts have no words and are clean; items without words have no window; rows repeated in full each give
     a row; an empty table on either side gives clean rows or none; other columns are not read. The benchmark's grams are
-    broadcast up to most_broadcast rows (of at most some 23 words each) and joined by a shuffle beyond.
+    broadcast up to most_bytes and joined by a shuffle beyond.
     """
     items = written(spark, bench.select("item_id", words_of(F.col("text")).alias("words")).where(F.size("words") > 0), "items")
-    short = sorted(r[0] for r in items.select(F.size("words").alias("n")).where(F.col("n") < SPAN).distinct().collect())  # 12 at most
-    hits = hits_of_span(spark, docs, items, SPAN, False, most_broadcast)
-    for n in short:
-        hits = hits.union(hits_of_span(spark, docs, items, n, True, most_broadcast).where("begin is not null"))
-    per = hits.groupBy("doc_id", "text_hash", "n_words").agg(
+    found = hits(spark, docs, items, most_bytes)
+    per = found.groupBy("doc_id", "text_hash", "n_words").agg(
         F.count_if(F.col("begin").isNull()).alias("rows"),
         F.collect_set(F.when(F.col("begin").isNotNull(), F.struct("begin", "end"))).alias("ranges"),
         F.array_sort(F.collect_set(F.when(F.col("begin").isNotNull(), F.coalesce(F.col("item_id").cast("string"), F.lit(""))))).alias("items"),
@@ -151,8 +176,13 @@ def judged(spark: SparkSession, docs: DataFrame, bench: DataFrame, most_broadcas
     return out.select("*", bad.alias("contaminated")).select("*", F.explode(F.array_repeat(F.lit(0), F.col("rows").cast("int")))).drop("rows", "col")
 
 
-def clean_rows(spark: SparkSession, docs: DataFrame, bench: DataFrame) -> DataFrame:
-    """The rows of docs that judged() does not call contaminated, with all their columns."""
-    bad = judged(spark, docs, bench).where("contaminated").select(F.col("doc_id").alias("bad_id"), F.col("text_hash").alias("bad_hash")).distinct()
-    bad = written(spark, bad, "contaminated")
-    return docs.join(bad, docs.doc_id.eqNullSafe(F.col("bad_id")) & (F.xxhash64(docs.text) == F.col("bad_hash")), "left_anti")
+def clean_rows(spark: SparkSession, docs: DataFrame, bench: DataFrame, most_bytes: int = 64 << 20) -> DataFrame:
+    """The rows of docs that judged() does not call contaminated, with all their columns, whatever else they are called.
+
+    Null and empty texts stay, rows that repeat one stay or go together, and an empty table on either side takes no row away.
+    """
+    bad = judged(spark, docs, bench, most_bytes).where("contaminated").select("doc_id", "text_hash").distinct()
+    bad = written(spark, bad.select(F.struct("doc_id", "text_hash").alias("bad")), "contaminated")
+    rows = docs.select(F.struct("*").alias("row"))
+    same = F.col("row.doc_id").eqNullSafe(F.col("bad.doc_id")) & (F.xxhash64("row.text") == F.col("bad.text_hash"))
+    return rows.join(bad, same, "left_anti").select("row.*")
