@@ -1,9 +1,10 @@
 """Mixing sources to target weights by exponential keys.
 
-Each row draws a key -ln(u) / quality with u in (0, 1] from a hash of its doc_id, so that taking rows in ascending key
-order is weighted sampling without replacement. A source's budget of words is met by complete epochs first; what is left
+Each row draws a key -ln(u) / quality with u in (0, 1] from a hash of its doc_id (of its text if it has none), so that taking
+rows in ascending key order is weighted sampling without replacement. A source's budget of words is met by complete epochs first; what is left
 is filled in key order while rows fit, and by the one row beyond that comes nearest to what is then open. The order of a source is never formed in one task: rows are
-counted in many key bins per source, bins are prefix-summed, and only the one bin a source's budget ends in is sorted.
+counted in many key bins per source, bins are prefix-summed, and only the one bin a source's budget ends in is sorted. Bins
+are even in the logarithm of the key, which a weight only shifts, so whatever the weights none holds many rows.
 What comes out is a cut per source, a few numbers, that every row is held against where it lies.
 """
 
@@ -24,13 +25,13 @@ def word_count(text: Column) -> Column:
 
 
 def quality(text: Column) -> Column:
-    """Letters' share of a text in tenths, at least 0.1: prose outweighs tables and junk of symbols."""
-    letters = F.length(F.regexp_replace(text, "[^A-Za-z]+", ""))
+    """Letters' share of a text in tenths, at least 0.1, in any script: prose outweighs tables and junk of symbols."""
+    letters = F.length(F.regexp_replace(text, r"[^\p{L}\p{M}]+", ""))
     return F.coalesce(F.greatest(F.lit(1), F.floor(10 * letters / F.greatest(F.length(text), F.lit(1)))), F.lit(1)) / 10.0
 
 
-def exponential_key(doc_id: Column, weight: Column) -> Column:
-    digits = F.conv(F.substring(F.md5(F.coalesce(doc_id.cast("string"), F.lit(""))), 1, 12), 16, 10).cast("double")
+def exponential_key(doc_id: Column, text: Column, weight: Column) -> Column:
+    digits = F.conv(F.substring(F.md5(F.coalesce(doc_id.cast("string"), text, F.lit(""))), 1, 12), 16, 10).cast("double")
     return -F.log((digits + 1) / float(1 << 48)) / weight
 
 
@@ -65,9 +66,8 @@ def cuts(spark: SparkSession, slim: DataFrame, weights: tuple[float, ...] = WEIG
 
     A row is taken epochs times, and once more if its (key, doc_id) is at most cut or equal to fill.
     """
-    n = slim.count()
-    bins = max(64, min(1 << 20, n // bin_rows))
-    spot = F.floor((1 - F.exp(-F.col("key"))) * bins).cast("long")
+    bins = max(64, slim.count() // bin_rows)  # for each e-fold of the key: a bin has at most 1 / (e bins) of any one weight's rows
+    spot = F.floor(F.log(F.greatest("key", F.lit(1e-300))) * bins).cast("long")
     binned = slim.withColumn("bin", spot)
     sums = binned.groupBy("source", "bin").agg(F.sum("size").alias("words"))
     sizes = sums.groupBy("source").agg(F.sum("words").alias("source_size"))
@@ -102,7 +102,7 @@ def taken_once() -> Column:
 
 def slim_of(docs: DataFrame, weight: Column | None = None) -> DataFrame:
     text = F.col("text")
-    key = exponential_key(F.col("doc_id"), quality(text) if weight is None else weight)
+    key = exponential_key(F.col("doc_id"), text, quality(text) if weight is None else weight)
     return docs.select("doc_id", "source", word_count(text).alias("size"), key.alias("key"))
 
 
@@ -122,8 +122,8 @@ def with_cuts(rows: DataFrame, cut: DataFrame) -> DataFrame:
 def mixed(spark: SparkSession, docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = 1.0, most: int = MOST_EPOCHS) -> DataFrame:
     """doc_id, size, source_size, target, taken for every row of docs(doc_id, text, source).
 
-    A null text has no words; a null source is a source of its own, the last; a null doc_id draws the key of an empty one
-    and, like repeated rows, ties are taken or left together up to doc_id. A source without words has target 0, an empty
+    A null text has no words; a null source is a source of its own, the last; a null doc_id draws the key of its text, and
+    ties, as repeated rows are, are taken or left together up to doc_id. A source without words has target 0, an empty
     table gives no rows, and other columns are not read. Reruns agree: keys are hashes.
     """
     slim = written(spark, slim_of(docs), "sizes")
@@ -132,10 +132,14 @@ def mixed(spark: SparkSession, docs: DataFrame, weights: tuple[float, ...] = WEI
 
 
 def mixed_rows(spark: SparkSession, docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, share: float = 1.0, most: int = MOST_EPOCHS) -> DataFrame:
-    """The rows of docs that the mix takes, each as often as it takes it, with all their columns and no shuffle of them."""
+    """The rows of docs that the mix takes, each as often as it takes it, with all their columns and no shuffle of them.
+
+    Rows with null or empty texts have no words and are taken with the epochs and keys of their source like any other; nulls,
+    ties, repeated rows and an empty table are as in mixed().
+    """
     slim = written(spark, slim_of(docs), "sizes")
     cut = cuts(spark, slim, weights, share, most)
-    key = exponential_key(F.col("doc_id"), quality(F.col("text")))
+    key = exponential_key(F.col("doc_id"), F.col("text"), quality(F.col("text")))
     rows = docs.select(F.struct("*").alias("row"), "doc_id", "source", key.alias("key"))
     out = with_cuts(rows, cut)
     return out.select("row", F.explode(F.array_repeat(F.lit(0), copies().cast("int")))).select("row.*")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from ampstate.llm.urls import ALPHABET, RULES
+from ampstate.llm.urls import ALPHABET, ASIDE, RULES
 
 LOW = "translate({0}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -10,8 +10,8 @@ NOT_BLANK = r"[^\x20\x09-\x0D]+"
 
 MIXING = rf"""
 WITH d AS (SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '{NOT_BLANK}')) AS BIGINT) AS size,
-    -ln((CAST(('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), '')), 1, 12))::BIGINT AS DOUBLE) + 1) / 281474976710656.0)
-    / (coalesce(greatest(1, floor(10 * length(regexp_replace(text, '[^A-Za-z]+', '', 'g')) / greatest(length(text), 1))), 1) / 10.0) AS key FROM documents),
+    -ln((CAST(('0x' || substr(md5(coalesce(CAST(doc_id AS VARCHAR), text, '')), 1, 12))::BIGINT AS DOUBLE) + 1) / 281474976710656.0)
+    / (coalesce(greatest(1, floor(10 * length(regexp_replace(text, '[^\p{{L}}\p{{M}}]+', '', 'g')) / greatest(length(text), 1))), 1) / 10.0) AS key FROM documents),
 s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY source),
 w AS (SELECT *, CASE (row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3 WHEN 0 THEN 5.0::DOUBLE WHEN 1 THEN 2.0::DOUBLE ELSE 1.0::DOUBLE END AS weight FROM s),
 r AS (SELECT *, row_number() OVER (ORDER BY 3 * source_size / weight, source NULLS LAST) AS place, 3 * source_size / weight AS ratio FROM w),
@@ -52,15 +52,15 @@ def url_filter() -> str:
 WITH u AS (SELECT page_id, {LOW.format("regexp_extract(coalesce(url, ''), '(?s)^.*?://([^/?#]*)', 1)")} AS host, regexp_extract(coalesce(url, ''), '(?s)^.*?://[^/?#]*([^?#]*)', 1) AS path,
     regexp_replace(regexp_replace({LOW.format("coalesce(url, '')")}, '[0-9]', '0', 'g'), '[^a-z0./:\-_?=&%#+]', '~', 'g') AS txt FROM pages),
 v AS (SELECT *, list_max([{fits}]) AS hit FROM u),
-r AS (SELECT page_id, host, path, txt, hit.rule AS rule, hit.verdict AS ruled, row_number() OVER () AS n FROM v),
-g AS (SELECT n, ruled, substr(pad, i, 3) AS gram FROM (SELECT n, ruled, '^^' || txt AS pad, unnest(range(1, length(txt) + 1)) AS i FROM r) AS x),
-counts AS (SELECT ruled AS verdict, gram, count(*) AS m FROM g WHERE ruled IS NOT NULL GROUP BY 1, 2),
+r AS (SELECT page_id, host, path, txt, hit.rule AS rule, hit.verdict AS ruled, row_number() OVER () AS n, CAST(('0x' || substr(md5(txt), 1, 8))::BIGINT AS BIGINT) % {ASIDE} = 0 AS aside FROM v),
+g AS (SELECT n, ruled, aside, substr(pad, i, 3) AS gram FROM (SELECT n, ruled, aside, '^^' || txt AS pad, unnest(range(1, length(txt) + 1)) AS i FROM r) AS x),
+counts AS (SELECT ruled AS verdict, gram, count(*) AS m FROM g WHERE ruled IS NOT NULL AND NOT aside GROUP BY 1, 2),
 grid AS (SELECT verdict, a || b AS two, c FROM (VALUES ('allow'), ('block')) AS s(verdict), (SELECT unnest(string_split('{ALPHABET}', '')) AS a) AS a, (SELECT unnest(string_split('{ALPHABET}', '')) AS b) AS b, (SELECT unnest(string_split('{ends}', '')) AS c) AS c),
 {order(0)}, {order(1)}, {order(2)},
 {level(0, "grid", repr(1.0 / size))}, {level(1, "(SELECT verdict, two, c, p FROM p0)", "g.p")}, {level(2, "(SELECT verdict, two, c, p FROM p1)", "g.p")},
 model AS (SELECT two || c AS gram, sum(CASE verdict WHEN 'allow' THEN ln(p) ELSE -ln(p) END) AS score FROM p2 GROUP BY 1),
 sc AS (SELECT n, avg(score) AS score FROM g JOIN model USING (gram) GROUP BY n),
-side AS (SELECT ruled, avg(score) AS mean, greatest(avg(score * score) - avg(score) * avg(score), 1e-12) AS var FROM r JOIN sc USING (n) WHERE ruled IS NOT NULL GROUP BY ruled),
+side AS (SELECT ruled, avg(score) AS mean, greatest(avg(score * score) - avg(score) * avg(score), 1e-12) AS var FROM r JOIN sc USING (n) WHERE ruled IS NOT NULL AND (aside OR (SELECT count(DISTINCT ruled) FROM r JOIN sc USING (n) WHERE aside AND ruled IS NOT NULL) < 2) GROUP BY ruled),
 cut AS (SELECT (a.mean * sqrt(b.var) + b.mean * sqrt(a.var)) / (sqrt(a.var) + sqrt(b.var)) AS cut FROM side AS a, side AS b WHERE a.ruled = 'allow' AND b.ruled = 'block')
 SELECT page_id, host, path, rule, coalesce(ruled, CASE WHEN score < (SELECT cut FROM cut) THEN 'block' ELSE 'allow' END) AS verdict FROM r LEFT JOIN sc USING (n)
 """

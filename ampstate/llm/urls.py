@@ -17,6 +17,8 @@ from ampstate.llm.common import ascii_lower, written
 
 #: Fixed rules of the contract: host, path prefix, verdict.
 RULES = (("com", "/en/", "block"), ("example.com", "/en/7", "allow"), ("net", "/de/", "allow"), ("example.net", "/de/8", "block"), ("org", "/es/", "block"))
+#: One in so many ruled URLs is for calibration alone.
+ASIDE = 5
 #: The alphabet of the models; any other character is the class of "~", and "^" starts a URL.
 ALPHABET = "abcdefghijklmnopqrstuvwxyz0./:-_?=&%#+~^"
 
@@ -84,6 +86,21 @@ def scored(rows: DataFrame, keys: list[str], table: DataFrame) -> DataFrame:
     return grams(rows, keys).join(full, "gram", "left").groupBy(*keys).agg(first.alias("n"), F.avg("score").alias("score"))
 
 
+def calibration(rows: list) -> dict[str, dict]:
+    """n, mean and squares of the scores of each verdict, of what was kept aside if both verdicts have some."""
+    out = {}
+    for only_aside in (False, True):
+        some = [r for r in rows if r["sum"] is not None and (r["aside"] or not only_aside)]
+        if only_aside and len({r["ruled"] for r in some}) < 2:
+            break
+        out = {}
+        for v in {r["ruled"] for r in some}:
+            own = [r for r in some if r["ruled"] == v]
+            n = sum(r["n"] for r in own)
+            out[v] = {"n": n, "mean": sum(r["sum"] for r in own) / n, "squares": sum(r["squares"] for r in own)}
+    return out
+
+
 def judged(spark: SparkSession, pages: DataFrame, rules: tuple = RULES) -> DataFrame:
     """page_id, host, path, rule, verdict, score for every row of pages(page_id, url).
 
@@ -96,13 +113,14 @@ def judged(spark: SparkSession, pages: DataFrame, rules: tuple = RULES) -> DataF
     read = read.select("*", rule_of(F.col("host"), F.col("path"), rules).alias("hit"))
     read = read.select("page_id", "host", "path", "text", F.col("hit.rule").alias("rule"), F.col("hit.verdict").alias("ruled"))
     read = written(spark, read, "urls")
-    labelled = read.where("ruled is not null").select(F.col("ruled").alias("verdict"), "text")
+    aside = F.pmod(F.conv(F.substring(F.md5("text"), 1, 8), 16, 10).cast("long"), F.lit(ASIDE)) == 0
+    labelled = read.where(F.col("ruled").isNotNull() & ~aside).select(F.col("ruled").alias("verdict"), "text")
     table = written(spark, model(labelled), "url_model")
     keys = ["page_id", "host", "path", "text", "rule", "ruled"]
     all_scored = written(spark, scored(read, keys, table), "url_scores")
-    side = all_scored.where("ruled is not null").groupBy("ruled").agg(F.sum("n").alias("n"), (F.sum(F.col("score") * F.col("n")) / F.sum("n")).alias("mean"), F.sum(F.col("score") * F.col("score") * F.col("n")).alias("squares"))
-    known = {r["ruled"]: r for r in side.collect()}  # two rows at most
-    if len(known) == 2 and all(r["mean"] is not None for r in known.values()):
+    ruled = all_scored.where("ruled is not null").groupBy("ruled", aside.alias("aside")).agg(F.sum("n").alias("n"), F.sum(F.col("score") * F.col("n")).alias("sum"), F.sum(F.col("score") * F.col("score") * F.col("n")).alias("squares"))
+    known = calibration(ruled.collect())  # four rows at most
+    if len(known) == 2:
         (a, sa), (b, sb) = ((r["mean"], max(r["squares"] / r["n"] - r["mean"] ** 2, 1e-12) ** 0.5) for r in (known["allow"], known["block"]))
         cut = (a * sb + b * sa) / (sa + sb)
         score = F.col("score") - F.lit(cut)
