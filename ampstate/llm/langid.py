@@ -14,7 +14,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import regex
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 LETTER = regex.compile(r"\p{L}")
@@ -64,19 +64,25 @@ def document_frequencies(docs: DataFrame) -> tuple[np.ndarray, int]:
     return out, n
 
 
-def sample(docs: DataFrame, per_language: int) -> list[tuple[str, np.ndarray, np.ndarray]]:
-    """(lang, features, counts) of about per_language rows of each language, chosen by a hash of doc_id."""
-    counts = docs.groupBy("lang").count()
+def sample(docs: DataFrame, per_language: int, most_languages: int, most_entries: int) -> list[tuple[str, np.ndarray, np.ndarray]]:
+    """(lang, features, counts) of about per_language rows of each language, chosen by a hash of doc_id.
+
+    The most_languages most frequent languages count, and of each the rows drawn first whose entries, 8 bytes each, sum up to
+    most_entries at most; so the driver gets that many bytes at most.
+    """
+    counts = docs.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(most_languages)
     share = counts.select(F.col("lang").alias("of"), F.least(F.lit(1.0), per_language / F.col("count")).alias("share"))
     draw = F.pmod(F.xxhash64(F.coalesce(F.col("doc_id"), F.lit(0)), F.lit("language sample")), F.lit(1 << 30)) / float(1 << 30)
-    chosen = docs.select("lang", "text", draw.alias("draw")).join(F.broadcast(share), F.col("lang") == F.col("of")).where("draw < share").select("lang", "text")
+    chosen = docs.select("lang", "text", draw.alias("draw")).join(F.broadcast(share), F.col("lang") == F.col("of")).where("draw < share").select("lang", "text", "draw")
 
     def take(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             made = [np.unique(features(t.as_py()), return_counts=True) for t in batch.column(1)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([a.astype(np.int32).tobytes() for a, _ in made], pa.binary()), pa.array([b.astype(np.int32).tobytes() for _, b in made], pa.binary())], names=["lang", "f", "c"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array([a.astype(np.int32).tobytes() for a, _ in made], pa.binary()), pa.array([b.astype(np.int32).tobytes() for _, b in made], pa.binary())], names=["lang", "draw", "f", "c"])
 
-    rows = chosen.mapInArrow(take, "lang string, f binary, c binary").collect()
+    upto = Window.partitionBy("lang").orderBy("draw", "f", "c").rowsBetween(Window.unboundedPreceding, 0)  # some per_language rows
+    rows = chosen.mapInArrow(take, "lang string, draw double, f binary, c binary").withColumn("entries", F.sum(F.length("f") / 4).over(upto))
+    rows = rows.where(F.col("entries") <= most_entries).select("lang", "f", "c").collect()
     return sorted(((r["lang"], np.frombuffer(r["f"], np.int32), np.frombuffer(r["c"], np.int32)) for r in rows), key=lambda r: (r[0], r[1].tobytes()))
 
 
@@ -137,20 +143,27 @@ def predict(text: str | None, table: np.ndarray, langs: list[str]) -> tuple[str,
     return langs[int(p.argmax())], float(p.max())
 
 
-def identified(spark: SparkSession, docs: DataFrame, per_language: int = 1000, epochs: int = 4) -> DataFrame:
+def trained(docs: DataFrame, per_language: int = 1000, epochs: int = 4, most_languages: int = 200, most_entries: int = 2_000_000) -> Regression:
+    """The regression of docs(doc_id, text, lang): document frequencies of all rows that may be learnt from, weights and
+    temperature of a sample of them."""
+    known = docs.where(in_training(F.col("doc_id")) & F.col("text").isNotNull() & F.col("lang").isNotNull()).select("doc_id", "text", "lang")
+    df, n = document_frequencies(known)
+    rows = sample(known, per_language, most_languages, most_entries)
+    fitted = Regression(sorted({r[0] for r in rows}), np.log((1 + n) / (1 + df)))
+    fitted.fit(rows, epochs)
+    return fitted
+
+
+def identified(spark: SparkSession, docs: DataFrame, per_language: int = 1000, epochs: int = 4, most_languages: int = 200, most_entries: int = 2_000_000) -> DataFrame:
     """doc_id, held_out, lang_pred, score for every row of docs(doc_id, text, lang).
 
     Learns from rows with text and lang whose crc32(doc_id) mod 4 is not 2: document frequencies from all of them, weights
-    and temperature from about per_language rows of each language. A text that is null or has no letter is und with score
-    0, as is any if there is nothing to learn from; repeated rows each give a row; an empty table gives none; other columns
-    are not read.
+    and temperature from about per_language rows of each of the most_languages most frequent languages, most_entries features
+    of each at most. A text that is null or has no letter is und with score 0, as is any if there is nothing to learn from;
+    repeated rows each give a row; an empty table gives none; other columns are not read.
     """
-    known = docs.where(in_training(F.col("doc_id")) & F.col("text").isNotNull() & F.col("lang").isNotNull()).select("doc_id", "text", "lang")
-    df, n = document_frequencies(known)
-    rows = sample(known, per_language)
-    langs = sorted({r[0] for r in rows})
-    fitted = Regression(langs, np.log((1 + n) / (1 + df)))
-    fitted.fit(rows, epochs)
+    fitted = trained(docs, per_language, epochs, most_languages, most_entries)
+    langs = fitted.langs
     shared = spark.sparkContext.broadcast(fitted.table())  # FEATURES floats a language
 
     def guess(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
