@@ -3,7 +3,8 @@
 A text becomes its words, one space apart. Rules are regexes over that, each with keywords, parted by |, of which every match
 has one; a text with no keyword is done, and of the others only the rules with a keyword in it are tried. Each match is an interval of
 words. An interval inside another one is dropped; of equal intervals the rule of higher priority stays, and of equal
-priority the earlier rule. All of it happens inside the row, with SQL functions.
+priority the earlier rule. Of the others, from left to right, one that overlaps the last that stays takes its place if its rule
+is the better one in that order, and is dropped if not. All of it happens inside the row, with SQL functions.
 """
 
 from __future__ import annotations
@@ -18,6 +19,9 @@ from ampstate.llm.common import NOT_ALNUM, ascii_lower
 #: Fixed phrases of the contract and their labels.
 BASE = (("under the mit license", "mit"), ("apache license version 2", "apache-2"), ("cc by nc", "cc-by-nc"))
 
+#: What may stand between a license's name and its version.
+SINCE = "(?: as published by the free software foundation)?(?: either)?(?: version| v)? ?v?"
+
 #: Licenses: label, keywords, names as a regex over words, identifier as its words.
 FAMILIES = (
     ("mit", " mit | expat ", "(?:mit|expat)(?: x11)?(?: licen[cs]e)", "mit"),
@@ -26,21 +30,16 @@ FAMILIES = (
     ("apache-1.1", " apache ", "apache(?: software)?(?: licen[cs]e)?(?: version)? v?1 1", "apache 1 1"),
     ("apache-1.0", " apache ", "apache(?: software)?(?: licen[cs]e)?(?: version)? v?1 0", "apache 1 0"),
     ("apache", " apache ", "apache(?: software)? licen[cs]e", "apache"),
-    ("gpl-1", "general public", "gnu general public licen[cs]e(?: gpl)?(?: version)? v?1(?: 0)?", "gpl 1 0"),
-    ("gpl-2", "general public", "gnu general public licen[cs]e(?: gpl)?(?: version)? v?2(?: 0)?", "gpl 2 0"),
-    ("gpl-3", "general public", "gnu general public licen[cs]e(?: gpl)?(?: version)? v?3(?: 0)?", "gpl 3 0"),
-    ("gpl", "general public", "gnu general public licen[cs]e", "gpl"),
-    ("gpl-2", " gpl", "(?:gnu )?gpl ?v?2(?: 0)?", "gpl 2 0 only"),
-    ("gpl-3", " gpl", "(?:gnu )?gpl ?v?3(?: 0)?", "gpl 3 0 only"),
-    ("lgpl-2.1", "general public", "gnu lesser general public licen[cs]e(?: lgpl)?(?: version)? v?2 1", "lgpl 2 1"),
-    ("lgpl-3", "general public", "gnu lesser general public licen[cs]e(?: lgpl)?(?: version)? v?3(?: 0)?", "lgpl 3 0"),
-    ("lgpl-2", "general public", "gnu library general public licen[cs]e(?: lgpl)?(?: version)? v?2(?: 0)?", "lgpl 2 0"),
-    ("lgpl", "general public", "gnu (?:lesser|library) general public licen[cs]e", "lgpl"),
-    ("lgpl-2.1", " lgpl", "(?:gnu )?lgpl ?v?2 1", "lgpl 2 1 only"),
-    ("lgpl-3", " lgpl", "(?:gnu )?lgpl ?v?3(?: 0)?", "lgpl 3 0 only"),
-    ("agpl-3", "general public", "gnu affero general public licen[cs]e(?: agpl)?(?: version)? v?3(?: 0)?", "agpl 3 0"),
+    ("gpl-1", "general public| gpl", "(?:gnu )?(?:general public licen[cs]e(?: gpl)?|gpl)" + SINCE + "1(?: 0)?", "gpl 1 0"),
+    ("gpl-2", "general public| gpl", "(?:gnu )?(?:general public licen[cs]e(?: gpl)?|gpl)" + SINCE + "2(?: 0)?", "gpl 2 0"),
+    ("gpl-3", "general public| gpl", "(?:gnu )?(?:general public licen[cs]e(?: gpl)?|gpl)" + SINCE + "3(?: 0)?", "gpl 3 0"),
+    ("gpl", "general public| gpl ", "gnu (?:general public licen[cs]e|gpl)", "gpl"),
+    ("lgpl-2", "general public", "gnu library general public licen[cs]e(?: lgpl)?" + SINCE + "2(?: 0)?", "lgpl 2 0"),
+    ("lgpl-2.1", "general public| lgpl", "(?:(?:gnu )?lesser general public licen[cs]e(?: lgpl)?|(?:gnu )?lgpl)" + SINCE + "2 1", "lgpl 2 1"),
+    ("lgpl-3", "general public| lgpl", "(?:(?:gnu )?lesser general public licen[cs]e(?: lgpl)?|(?:gnu )?lgpl)" + SINCE + "3(?: 0)?", "lgpl 3 0"),
+    ("lgpl", "general public| lgpl ", "(?:gnu (?:lesser|library) general public licen[cs]e|gnu lgpl)", "lgpl"),
+    ("agpl-3", "general public| agpl", "(?:(?:gnu )?affero general public licen[cs]e(?: agpl)?|(?:gnu )?agpl)" + SINCE + "3(?: 0)?", "agpl 3 0"),
     ("agpl", "general public", "(?:gnu )?affero general public licen[cs]e", "agpl"),
-    ("agpl-3", " agpl", "(?:gnu )?agpl ?v?3(?: 0)?", "agpl 3 0 only"),
     ("gfdl", "free documentation", "gnu free documentation licen[cs]e(?: version 1 [123])?", "gfdl 1 3"),
     ("bsd-2-clause", " bsd | freebsd ", "(?:(?:two|2) clause bsd|bsd (?:two|2) clause|simplified bsd|freebsd)(?: licen[cs]e)?", "bsd 2 clause"),
     ("bsd-3-clause", " bsd ", "(?:(?:three|3) clause bsd|bsd (?:three|3) clause|(?:new|modified|revised) bsd)(?: licen[cs]e)?", "bsd 3 clause"),
@@ -48,8 +47,8 @@ FAMILIES = (
     ("0bsd", " bsd ", "zero clause bsd(?: licen[cs]e)?", "0bsd"),
     ("bsd", " bsd ", "bsd(?: style)? licen[cs]e", "bsd"),
     ("isc", " isc ", "isc licen[cs]e", "isc"),
-    ("mpl-2", " mozilla ", "mozilla public licen[cs]e(?: mpl)?(?: version)? v?2(?: 0)?", "mpl 2 0"),
-    ("mpl-1.1", " mozilla ", "mozilla public licen[cs]e(?: mpl)?(?: version)? v?1 1", "mpl 1 1"),
+    ("mpl-2", " mozilla ", "mozilla public licen[cs]e(?: mpl)?(?: version| v)? v?2(?: 0)?", "mpl 2 0"),
+    ("mpl-1.1", " mozilla ", "mozilla public licen[cs]e(?: mpl)?(?: version| v)? v?1 1", "mpl 1 1"),
     ("mpl", " mozilla ", "mozilla public licen[cs]e", "mpl"),
     ("epl-2", " eclipse ", "eclipse public licen[cs]e(?: version)? v?2(?: 0)?", "epl 2 0"),
     ("epl-1", " eclipse ", "eclipse public licen[cs]e(?: version)? v?1(?: 0)?", "epl 1 0"),
@@ -107,6 +106,7 @@ FAMILIES = (
 #: How a text names a license: form, priority, share of certainty.
 FORMS = (
     ("spdx licen[cs]e identifier {id}(?: or later| only)?", 95, 1.0),
+    ("(?<=spdx licen[cs]e identifier [a-z0-9 ]{{1,80}} (?:or|and) ){id}(?: or later| only)?", 95, 1.0),
     ("licen[cs]ed(?: to you)? under (?:the )?(?:terms of )?(?:the )?{name}", 90, 0.95),
     ("(?:released|distributed|published|provided|redistributed|available|covered|made available) under (?:the )?(?:terms (?:and conditions )?of )?(?:the )?{name}", 85, 0.95),
     ("(?:subject to|governed by|in accordance with|as permitted by|see) (?:the )?(?:terms (?:and conditions )?of )?(?:the )?{name}", 80, 0.9),
@@ -191,21 +191,30 @@ def detections(text: Column) -> Column:
 
 
 def kept(found: Column) -> Column:
-    """Distinct labels of the matches that no other contains, and the highest certainty among them."""
-    zero = F.struct(F.lit(-1).alias("upto"), F.array().cast("array<string>").alias("labels"), F.lit(0.0).alias("sure"))
+    """Distinct labels of the matches that stay, and the highest certainty among them."""
+    nothing = F.lit(None).cast("struct<rank:int,label:string,sure:double>")
+    zero = F.struct(F.lit(-1).alias("upto"), F.array().cast("array<string>").alias("labels"), F.lit(0.0).alias("sure"), nothing.alias("last"))
 
     def step(s: Column, x: Column) -> Column:
-        inside = -x["back"] <= s["upto"]
-        return F.when(inside, s).otherwise(F.struct((-x["back"]).alias("upto"), F.array_union(s["labels"], F.array(x["label"])).alias("labels"), F.greatest(s["sure"], x["sure"]).alias("sure")))
+        """labels and sure are of what stays before the last that stays."""
+        end, own = -x["back"], F.struct(x["rank"].alias("rank"), x["label"].alias("label"), x["sure"].alias("sure"))
+        inside = end <= s["upto"]
+        overlaps = s["last"].isNotNull() & (x["begin"] < s["upto"])
+        instead = F.struct(end.alias("upto"), s["labels"].alias("labels"), s["sure"].alias("sure"), own.alias("last"))
+        more = F.struct(end.alias("upto"), with_last(s).alias("labels"), F.greatest(s["sure"], F.coalesce(s["last"]["sure"], F.lit(0.0))).alias("sure"), own.alias("last"))
+        return F.when(inside | (overlaps & (s["last"]["rank"] <= x["rank"])), s).when(overlaps, instead).otherwise(more)
+
+    return F.aggregate(found, zero, step, lambda s: F.struct(with_last(s).alias("labels"), F.greatest(s["sure"], F.coalesce(s["last"]["sure"], F.lit(0.0))).alias("sure")))
+
 
-    return F.aggregate(found, zero, step)
+def with_last(s: Column) -> Column:
+    return F.when(s["last"].isNull(), s["labels"]).otherwise(F.array_union(s["labels"], F.array(s["last"]["label"])))
 
 
 def scanned(docs: DataFrame) -> DataFrame:
     """doc_id, n_words, matches, labels, score of every row of docs(doc_id, text), without a shuffle.
 
-    matches are (begin, end, label, base) in words, contained ones included; labels and score count those that none
-    contains. A null or empty text has no words and no matches; repeated rows each give a row; an empty table gives none;
+    matches are (begin, end, label, base) in words, contained ones included; labels and score count those that stay. A null or empty text has no words and no matches; repeated rows each give a row; an empty table gives none;
     other columns are not read.
     """
     keywords = sorted({k for r in rules() for k in r["keyword"].split("|")})
