@@ -9,7 +9,19 @@ from pyspark.sql import functions as F
 
 from ampstate.sources.shared import fresh_path, table, written
 
-__all__ = ["BLANKS", "NOT_ALNUM", "ascii_lower", "fresh_path", "let", "split_words", "table", "written"]
+__all__ = ["BLANKS", "NOT_ALNUM", "ascii_lower", "fresh_path", "held", "let", "split_words", "table", "written"]
+
+#: The one model that a Python worker holds, and what it is.
+HELD: dict[tuple, object] = {}
+
+
+def held(key: tuple, make: Callable[[], object]) -> object:
+    """make() for this key, kept until another key is asked for: a worker that serves one stage after the other holds the
+    vocabulary and memory of one of them."""
+    if key not in HELD:
+        HELD.clear()
+        HELD[key] = make()
+    return HELD[key]
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 

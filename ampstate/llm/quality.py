@@ -7,7 +7,6 @@ a text outside the band of its leading script is rejected. The bands are constan
 
 from __future__ import annotations
 
-import functools
 from collections.abc import Iterator
 from typing import NamedTuple
 
@@ -15,6 +14,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
+from ampstate.llm.common import held
+
 #: Fixed values of the contract.
 SYMBOLS = "#*$%&|<>"
 BLANK = " \t\n\v\f\r"
@@ -52,7 +53,7 @@ LEAST_TOKENS = 40
 class Fertility:
     """Words to their pieces by a sentencepiece vocabulary, with a bounded memory of words."""
 
-    def __init__(self, path: str, capacity: int = 250_000, longest: int = 64):
+    def __init__(self, path: str, capacity: int = 100_000, longest: int = 64):
         import sentencepiece
 
         self.model = sentencepiece.SentencePieceProcessor(model_file=path)
@@ -77,9 +78,8 @@ class Fertility:
         return np.frombuffer(b"".join(self.known.get(w) or extra[w] for w in words), "<u4")
 
 
-@functools.lru_cache(maxsize=1)
 def fertility(path: str) -> Fertility:
-    return Fertility(path)
+    return held(("fertility", path), lambda: Fertility(path))
 
 
 def repeated_words(words: list[bytes], size: int = WINDOW) -> int:
@@ -172,7 +172,11 @@ def judged(docs: DataFrame, path: str) -> DataFrame:
 
 
 def kept_rows(docs: DataFrame, path: str) -> DataFrame:
-    """The rows of docs that judged() keeps, with all their columns."""
+    """The rows of docs that judged() keeps, with all their columns.
+
+    Null and empty texts fail the rules, so their rows go; repeated rows stay or go alike; an empty table gives none. Only
+    text is read; other columns may have any name and nulls.
+    """
     names = docs.columns
     text = names.index("text")
 

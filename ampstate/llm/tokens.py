@@ -9,7 +9,6 @@ and past the whole chunk the chunk itself grows, so in the worst case the docume
 
 from __future__ import annotations
 
-import functools
 import json
 import re
 from collections.abc import Iterator
@@ -19,6 +18,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ampstate.llm.common import held
+
 #: The pre-tokeniser's pattern in the standard library's terms, and what it is not known to agree on with the tokenizers
 #: library (tests/llm compares them code point by code point); a text with any such character is left to the library.
 SPLIT = re.compile(r"'(?:s|t|re|ve|m|ll|d)| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
@@ -29,9 +30,10 @@ class Pieces:
     """A public tokeniser with a bounded memory of the pre-tokens it has encoded."""
 
     def __init__(self, path: str, capacity: int = 150_000):
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, processors
 
         self.tok = Tokenizer.from_file(path)
+        self.tok.post_processor = processors.ByteLevel(trim_offsets=False)  # adds nothing; a blank counts to its token's offsets
         self.tok.no_truncation()
         self.tok.no_padding()
         self.width = 2 if self.tok.get_vocab_size(with_added_tokens=True) <= 1 << 16 else 4
@@ -150,9 +152,8 @@ class Pieces:
         return b"".join(out), used
 
 
-@functools.lru_cache(maxsize=2)
 def pieces(path: str) -> Pieces:
-    return Pieces(path)
+    return held(("pieces", path), lambda: Pieces(path))
 
 
 def count_tokens(docs: DataFrame, path: str, limit: int = 1024, chunk: int = 32_768, overlap: int = 1_024) -> DataFrame:
