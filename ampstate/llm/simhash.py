@@ -16,6 +16,7 @@ fingerprint and length; of what is left a text keeps its nearest few in each var
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -35,8 +36,8 @@ SIZE, SIMILARITY = 5, 0.8
 NEAR = int(0.15 * (64 * LANES - 16))
 #: Steps of the length code for a doubling, and what a ratio of SIMILARITY takes.
 SCALE = 2000
+MANY = 32
 APART = int(np.ceil(SCALE * -np.log2(SIMILARITY)))
-REACH = 4
 #: Whatever separates words, by code point.
 BLANK = np.zeros(128, bool)
 BLANK[[9, 10, 11, 12, 13, 32]] = True
@@ -266,8 +267,8 @@ def apart(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     return np.where(longer, 64 * LANES, d)
 
 
-def nearest(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Of each run, pairs within NEAR bits: for each text its REACH nearest.
+def nearest(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.ndarray, reach: int) -> tuple[np.ndarray, np.ndarray]:
+    """Of each run, pairs within NEAR bits: for each text its reach nearest, in a run of over MANY its nearest.
 
     Texts with equal segments share all variants of them, so these meet under the first one only.
     """
@@ -282,13 +283,13 @@ def nearest(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.n
     for i, n in zip(starts[sizes > 2], sizes[sizes > 2], strict=True):
         if not first[i] and (own[i : i + n] == own[i]).all():
             continue
-        some = lanes[i : i + n]
+        some, few = lanes[i : i + n], reach if n <= MANY else 1
         for a in range(0, n, 64):
             d = apart(some[a : a + 64, None, :], some[None, :, :])
             d[np.arange(len(d)), a + np.arange(len(d))] = 64 * LANES
             if not first[i]:
                 d[own[i + a : i + a + len(d), None] == own[None, i : i + n]] = 64 * LANES
-            best = np.argpartition(d, REACH - 1, 1)[:, :REACH] if n > REACH else np.broadcast_to(np.arange(n), (len(d), n))
+            best = np.argpartition(d, few - 1, 1)[:, :few] if n > few else np.broadcast_to(np.arange(n), (len(d), n))
             row, column = np.nonzero(np.take_along_axis(d, best, 1) <= NEAR)
             u.append(nodes[i + a + row])
             v.append(nodes[i + best[row, column]])
@@ -313,7 +314,7 @@ def verified(docs: DataFrame, pairs: DataFrame, spark: SparkSession) -> DataFram
     return pairs.join(left, "u").join(right, "v").where(both >= SIMILARITY * (F.size("a") + F.size("b") - both)).select("u", "v")
 
 
-def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample: int = 32) -> DataFrame:
+def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample: int = 32, reach: int = 2) -> DataFrame:
     """doc_id and component_id, the smallest doc_id of its group, of every row of docs(doc_id, text) with a doc_id.
 
     Texts with the same set of five-word shingles are one group, and so are those that links of a Jaccard similarity of at
@@ -323,7 +324,7 @@ def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample:
     made = written(spark, signatures(docs.where("doc_id is not null")), "signatures")
     nodes = written(spark, made.groupBy("whole", *LANE_NAMES).agg(F.min("doc_id").alias("node")), "nodes")
     rows = dealt(spark, nodes, lambda x: variants(x, LANE_NAMES, WIDTH, 2), heavy, sample)
-    pairs = written(spark, rows.mapInArrow(lambda batches: each_run(batches, nearest), "u long, v long").where("u <> v").distinct(), "pairs")
+    pairs = written(spark, rows.mapInArrow(lambda batches: each_run(batches, functools.partial(nearest, reach=reach)), "u long, v long").where("u <> v").distinct(), "pairs")
     tree = components(spark, verified(docs, pairs, spark))
     named = nodes.join(tree, "node", "left").select("whole", *LANE_NAMES, F.coalesce("root", "node").alias("component_id"))
     named = written(spark, named, "named")
@@ -335,6 +336,5 @@ def representatives(spark: SparkSession, docs: DataFrame) -> DataFrame:
 
     doc_id names a document: rows that repeat one stay or go together, and rows without one stay.
     """
-    lost = near_groups(spark, docs).where("doc_id <> component_id").select(F.col("doc_id").alias("lost id")).distinct()
-    lost = written(spark, lost, "lost")
-    return docs.join(lost, F.col("doc_id") == F.col("lost id"), "left_anti")
+    lost = written(spark, near_groups(spark, docs).where("doc_id <> component_id").select(F.col("doc_id").alias("lost")).distinct(), "lost")
+    return docs.select(F.struct("*").alias("row")).join(lost, F.col("row.doc_id") == F.col("lost"), "left_anti").select("row.*")

@@ -58,6 +58,15 @@ def test_mixing(spark, docs, none):
     assert mixing.mixed_rows(spark, none).count() == 0
 
 
+def test_mixing_bins_are_small_whatever_the_weights(spark):
+    """Half of the rows weigh a tenth, so their keys lie far apart: no bin a budget ends in may hold many rows."""
+    slim = spark.range(20_000).select(F.col("id").alias("doc_id"), F.lit("a").alias("source"), F.lit(1).cast("long").alias("size"), mixing.exponential_key(F.col("id"), F.lit(""), F.when(F.col("id") % 2 == 0, 0.1).otherwise(1.0)).alias("key"))
+    bins = slim.groupBy(F.floor(F.log("key") * 64)).count().agg(F.max("count")).first()[0]
+    assert bins <= 20_000 / 64
+    cut = mixing.cuts(spark, slim, share=0.9).first()
+    assert slim.where((F.col("key") <= cut["cut"]["key"])).count() == 18_000
+
+
 def test_mixing_targets_stop_at_three_epochs(spark):
     sizes = spark.createDataFrame([("a", 10), ("b", 1000), ("c", 1000), (None, 10)], "source string, source_size long")
     got = {r["source"]: r["target"] for r in mixing.targets(sizes).collect()}
@@ -95,11 +104,17 @@ def test_decontamination(spark, docs, none):
     bench = spark.createDataFrame(items, "item_id long, text string").withColumn("gram", F.lit(1))
     got = decontam.judged(spark, spark.createDataFrame(rows, "doc_id long, text string"), bench)
     assert sorted((-1 if r["doc_id"] is None else r["doc_id"], r["n_words"], r["n_hit"], ",".join(r["items"]), r["contaminated"]) for r in got.collect()) == brute_hits(rows, items)
-    forced = decontam.judged(spark, spark.createDataFrame(rows, "doc_id long, text string"), bench, most_broadcast=0)
-    assert forced.where("contaminated").count() == got.where("contaminated").count()
+    forced = decontam.judged(spark, spark.createDataFrame(rows, "doc_id long, text string"), bench, most_bytes=0)
+    assert sorted(map(str, forced.collect())) == sorted(map(str, got.collect()))
     assert decontam.judged(spark, none, bench).count() == 0
     assert decontam.clean_rows(spark, docs, none.selectExpr("doc_id as item_id", "text")).count() == len(ROWS)
     assert decontam.clean_rows(spark, docs, bench).columns == docs.columns
+    odd = docs.withColumns({"bad": F.lit(1), "bad_id": F.lit(2), "text_hash": F.lit(3), "row": F.lit(4), "lost": F.lit(5)})
+    kept = decontam.clean_rows(spark, odd, bench)
+    assert kept.columns == odd.columns
+    bad = {r["doc_id"] for r in decontam.judged(spark, docs, bench).where("contaminated").collect()}
+    assert sorted(str(r["doc_id"]) for r in kept.collect()) == sorted(str(r[0]) for r in ROWS if r[0] not in bad)
+    assert simhash.representatives(spark, odd).columns == odd.columns
 
 
 @pytest.fixture(scope="module")
@@ -129,6 +144,20 @@ def test_resynchronisation_where_nothing_aligns(library):
         assert used > 2
 
 
+def test_resynchronisation_with_trimmed_offsets(library, tmp_path):
+    """A vocabulary whose post-processor leaves blanks out of offsets: splices must not mistake a word for one with a blank."""
+    import json
+
+    form = json.loads(library.to_str())
+    form["post_processor"] = {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": True}
+    (tmp_path / "trimmed.json").write_text(json.dumps(form))
+    p = tokens.Pieces(str(tmp_path / "trimmed.json"))
+    text = "漢 " + "a word and another  one " * 300
+    want = library.encode(text, add_special_tokens=False).ids
+    for chunk in range(60, 90):
+        assert np.frombuffer(p.spliced(text, chunk, 7)[0], p.dtype).tolist() == want
+
+
 def test_pretokens_agree_on_every_sure_character(library):
     for c in map(chr, range(0x3000)):
         s = f"a{c}b{c} {c}1{c}\n{c}{c}!{c}  {c}"
@@ -268,6 +297,53 @@ def test_licenses_without_the_usual_word(spark):
     assert [r["labels"] for r in got.collect()] == list(texts.values())
 
 
+def licenses_slowly(text):
+    """labels and base places of a text, rule by rule, with a regex engine of its own."""
+    import regex
+
+    w = words(text)
+    flat = f" {' '.join(w)} " if w else "  "
+    found = []
+    for r in licenses.rules():
+        for m in regex.finditer(r["regex"], flat):
+            begin = flat[: m.start()].count(" ") - 1
+            found.append((begin, -(begin + m[0].count(" ") + 1), -r["priority"] * 1000 + r["place"], r["label"], r["priority"] == 99))
+    stay, upto = [], -1
+    for begin, back, rank, label, _ in sorted(found):
+        if -back <= upto:
+            continue
+        if stay and begin < upto:
+            if stay[-1][0] <= rank:
+                continue
+            stay.pop()
+        stay.append((rank, label))
+        upto = -back
+    base = [(b, x) for b, _, _, x, is_base in found if is_base]
+    labels = {x for _, x in stay} | {x for _, x in base}
+    return len(w), len(base), min((b for b, _ in base), default=None), max((b for b, _ in base), default=None), ",".join(sorted({x for _, x in base})), ",".join(sorted(labels))
+
+
+LICENSED = {
+    "GNU GPL version 3": "gpl-3", "the GPL version 2": "gpl-2", "LGPL version 2.1 or so": "lgpl-2.1", "Mozilla Public License v 2.0": "mpl-2",
+    "under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of it": "gpl-3",
+    "SPDX-License-Identifier: Apache-2.0 OR MIT": "apache-2,mit", "SPDX-License-Identifier: MIT AND GPL-2.0-only": "gpl-2,mit", "a new BSD-style license": "bsd-3-clause", "no license at all": "",
+}
+
+
+def test_licenses_by_name_and_version(spark):
+    got = licenses.digest(spark.createDataFrame(list(enumerate(LICENSED)), "doc_id long, text string")).orderBy("doc_id")
+    assert [r["labels"] for r in got.collect()] == list(LICENSED.values())
+
+
+def test_licenses_against_brute_force(spark, sf):
+    rng = np.random.default_rng(23)
+    names = [*LICENSED, "under the MIT license", "Apache License, Version 2", "cc by-nc", "CC BY-NC-SA 4.0", "licensed under the terms of the Apache license", "released into the public domain", "All rights reserved"]
+    mixed = [" ".join(rng.choice([*names, "of", "the", "license", "version 2", "or", "MIT", "BSD"], rng.integers(0, 9))) for _ in range(150)]
+    texts = mixed + [r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").select("text").collect()] + [None, "", "cc by nc " * 3000]
+    got = licenses.digest(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).orderBy("doc_id").drop("score", "doc_id").collect()
+    assert [tuple(r) for r in got] == [licenses_slowly(t) for t in texts]
+
+
 def test_records(spark, docs, none, library):
     manifest = records.write_records(spark, docs, tokenizer_path(), 0, chunk=500, overlap=20)
     got = records.read_records(manifest).orderBy("start").collect()
@@ -456,6 +532,62 @@ def test_language(spark, sf, docs, none):
     assert langid.identified(spark, none).count() == 0
 
 
+def test_urls_very_long_and_ties(spark):
+    long_path = "/en/" + "a/b-c" * 20_000
+    rows = [(i, f"http://h{i % 7}.com{long_path}") for i in range(4)] + [(9, f"http://x.biz{long_path}"), (9, f"http://x.biz{long_path}"), (10, "http://n.net/de/" + "q" * 50_000), (11, "http://ÄÖ.org/es/é")]
+    got = urls.judged(spark, spark.createDataFrame(rows, "page_id long, url string").withColumns({"gram": F.lit(1), "score": F.lit(2), "ruled": F.lit(3)})).collect()
+    assert sorted(r["page_id"] for r in got) == sorted(r[0] for r in rows)
+    assert {r["verdict"] for r in got if r["page_id"] < 4} == {"block"}
+    assert len({(r["verdict"], r["score"]) for r in got if r["page_id"] == 9}) == 1
+    assert next(r for r in got if r["page_id"] == 11)["host"] == "ÄÖ.org"
+
+
+def features_slowly(text):
+    """A text's n-grams by hash, one after the other in plain integers."""
+    import regex
+
+    t = f" {regex.sub(r'[^\p{L}\p{M}]+', ' ', text.lower()).strip()} "
+    out = []
+    for n in langid.ORDERS:
+        for i in range(len(t) - n + 1):
+            h = 0
+            for c, m in zip(t[i : i + n], langid.MULTIPLY.tolist(), strict=False):
+                h = (h * 31 + ord(c) * m) % (1 << 32)
+            h = h * 0x9E3779B1 % (1 << 32)
+            out.append((h ^ (h >> 15)) >> 17)
+    return out
+
+
+def test_language_against_brute_force(spark, sf):
+    """Features, document frequencies, sums of weights and probabilities, each written out again."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").where("n_chars < 1500").cache()
+    rows = docs.select("doc_id", "text", "lang").collect()
+    options = {"per_language": 15, "epochs": 2}
+    learnt = [r for r in rows if zlib.crc32(str(r["doc_id"]).encode()) % 4 != 2 and r["text"] is not None and r["lang"] is not None]
+    df, n = langid.document_frequencies(docs.where(F.col("doc_id").isin([r["doc_id"] for r in learnt])))
+    want = np.zeros(langid.FEATURES, int)
+    for r in learnt:
+        want[sorted(set(features_slowly(r["text"])))] += 1
+    assert n == len(learnt)
+    assert (df == want).all()
+    fitted = langid.trained(docs, **options)
+    table = (fitted.weights * np.log((1 + n) / (1 + want))[:, None] * 8 / fitted.temperature).astype(np.float32).astype(float)
+    for r in langid.identified(spark, docs, **options).collect():
+        f = features_slowly(next(x["text"] for x in rows if x["doc_id"] == r["doc_id"]))
+        logits = table[f].sum(0) / len(f)
+        p = np.exp(logits - logits.max()) / np.exp(logits - logits.max()).sum()
+        assert r["lang_pred"] == fitted.langs[int(p.argmax())]
+        assert r["score"] == pytest.approx(p.max(), abs=1e-6)
+
+
+def test_language_sample_is_bounded(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    rows = langid.sample(docs, 1000, 2, 3000)
+    assert len({r[0] for r in rows}) == 2
+    for lang in {r[0] for r in rows}:
+        assert 0 < sum(len(r[1]) for r in rows if r[0] == lang) <= 3000
+
+
 def test_sha_of_no_items_is_that_of_an_empty_text(spark, sf):
     from ampstate.llm.queries import QUERIES
 
