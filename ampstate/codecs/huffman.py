@@ -11,6 +11,8 @@ import struct
 import numpy as np
 
 LONGEST, CHUNK = 16, 512
+#: Values whose bits are laid out at a time.
+PART = 1 << 15
 
 
 def lengths_of(counts: np.ndarray) -> np.ndarray:
@@ -48,29 +50,33 @@ def canonical(lengths: np.ndarray) -> np.ndarray:
 
 
 def pack_bits(values: np.ndarray, lengths: np.ndarray) -> bytes:
-    """The low bits of each value, as many as its length, highest first."""
-    lengths = lengths.astype(np.int64)
-    total = int(lengths.sum())
-    if not total:
-        return b""
-    owner = np.repeat(np.arange(len(values)), lengths)
-    ends = np.cumsum(lengths)
-    shift = (ends[owner] - 1 - np.arange(total)).astype(np.uint64)
-    return np.packbits(((values.astype(np.uint64)[owner] >> shift) & np.uint64(1)).astype(np.uint8)).tobytes()
+    """The low bits of each value, as many as its length, highest first; a part of the values at a time."""
+    out, rest = [], np.array([], np.uint8)
+    for i in range(0, len(values), PART):
+        own, size = values[i : i + PART].astype(np.uint64), lengths[i : i + PART].astype(np.int64)
+        total = int(size.sum())
+        owner = np.repeat(np.arange(len(own), dtype=np.int32), size)
+        shift = (np.cumsum(size)[owner] - 1 - np.arange(total)).astype(np.uint64)
+        bits = np.concatenate([rest, ((own[owner] >> shift) & np.uint64(1)).astype(np.uint8)])
+        full = len(bits) // 8 * 8
+        out.append(np.packbits(bits[:full]).tobytes())
+        rest = bits[full:]
+    return b"".join([*out, np.packbits(rest).tobytes()])
 
 
 def unpack_bits(data: bytes, lengths: np.ndarray) -> np.ndarray:
     """The values that pack_bits wrote."""
-    lengths = lengths.astype(np.int64)
-    total = int(lengths.sum())
-    out = np.zeros(len(lengths), np.uint64)
-    if not total:
-        return out
-    bits = np.unpackbits(np.frombuffer(data, np.uint8), count=total).astype(np.uint64)
-    owner = np.repeat(np.arange(len(lengths)), lengths)
-    shift = (np.cumsum(lengths)[owner] - 1 - np.arange(total)).astype(np.uint64)
-    full = np.flatnonzero(lengths)
-    out[full] = np.add.reduceat(bits << shift, (np.cumsum(lengths) - lengths)[full])
+    out, raw, at = np.zeros(len(lengths), np.uint64), np.frombuffer(data, np.uint8), 0
+    for i in range(0, len(lengths), PART):
+        size = lengths[i : i + PART].astype(np.int64)
+        total = int(size.sum())
+        if total:
+            bits = np.unpackbits(raw[at // 8 : (at + total + 7) // 8])[at % 8 : at % 8 + total].astype(np.uint64)
+            owner = np.repeat(np.arange(len(size), dtype=np.int32), size)
+            ends = np.cumsum(size)
+            full = np.flatnonzero(size)
+            out[i + full] = np.add.reduceat(bits << (ends[owner] - 1 - np.arange(total)).astype(np.uint64), (ends - size)[full])
+        at += total
     return out
 
 

@@ -88,10 +88,13 @@ def run(spark, circuit: Circuit, state: DataFrame | None = None, cut_every: int
     return now
 
 
-def sql_of(gate: Gate, source: str) -> str:
-    """The gate as one SELECT over (idx, re, im), in a dialect that Spark and DuckDB share but for the name of xor."""
-    (a, b, c, d), t = (tuple(map(complex, gate.matrix))), 1 << gate.target
-    m = bits.mask(gate.controls)
+def sql_of(gate: Gate, source: str, bit: str | None = None, mask: str | None = None) -> str:
+    """The gate as one SELECT over (idx, re, im), in a dialect that Spark and DuckDB share but for the name of xor.
+
+    bit and mask are SQL for the target's bit and the controls' bits where these depend on a table.
+    """
+    (a, b, c, d), t = (tuple(map(complex, gate.matrix))), bit or 1 << gate.target
+    m = mask or bits.mask(gate.controls)
     entry = lambda z, r, i: (f"({z.real!r} * {r} - {z.imag!r} * {i})", f"({z.real!r} * {i} + {z.imag!r} * {r})")
     own = [entry(x, "s.re", "s.im") for x in (a, d)]
     far = [entry(x, "coalesce(p.re, 0)", "coalesce(p.im, 0)") for x in (b, c)]

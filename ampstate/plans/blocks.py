@@ -1,6 +1,8 @@
 """The block engine: a state as compressed blocks, a stage of gates as one exchange and one task a rank.
 
-Blocks without any non-zero amplitude are absent. A rank's task holds its blocks compressed and decodes two at a time.
+Blocks without any non-zero amplitude are absent. A rank's task holds its blocks compressed and decodes two at a time; a run of
+gates that each stay inside blocks is one pass over them. Blocks that the controls of all a stage's gates exclude take no part
+in its exchange.
 """
 
 from __future__ import annotations
@@ -12,7 +14,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ampstate.codecs import Bound, get
@@ -23,7 +25,7 @@ from ampstate.plans.adaptive import BudgetExceeded, Policy
 from ampstate.plans.cache import LruBlockCache
 from ampstate.plans.segments import Layout, control_mask, rank_of
 from ampstate.schema import BLOCK_ROW, STATE_ROW
-from ampstate.sources.shared import written
+from ampstate.sources.shared import dropped, written_at
 
 ARROW_BLOCK = pa.schema([("block_id", pa.int64()), ("n_amp", pa.int32()), ("codec", pa.string()), ("level", pa.int8()), ("delta", pa.float64()), ("payload", pa.binary()), ("raw_bytes", pa.int64()), ("cb_bytes", pa.int64()), ("digest", pa.binary()), ("norm2", pa.float64()), ("n_nonzero", pa.int32())])
 #: What a rank's task reports beside its blocks, on rows of their own whose block_id is null.
@@ -114,6 +116,7 @@ class Rank:
     budget: int | None
     level: int
     cache_lines: int
+    batch: bool = True
     blocks: dict[int, tuple[str, bytes]] = field(default_factory=dict)
 
     def __post_init__(self):
@@ -154,51 +157,55 @@ class Rank:
             self.blocks[block_id] = made[:2]
             self.meta[block_id] = made[2:]
 
-    def gate(self, gate: Gate) -> None:
-        layout = self.layout
-        inside = sum(1 << c for c in gate.controls if c < layout.log2_b)
-        need = control_mask(gate, layout)
-        if gate.target < layout.log2_b:
-            for block_id in list(self.blocks):
-                if block_id & need == need:
-                    self.work(gate, inside, block_id, None)
-                else:
-                    self.skipped += 1
-            return
-        bit = 1 << (gate.target - layout.log2_b)
-        if gate.kind == "diagonal":
-            for block_id in list(self.blocks):
-                if block_id & need == need:
-                    self.phase(gate, inside, block_id, bool(block_id & bit))
-                else:
-                    self.skipped += 1
-            return
+    def stage(self, gates: tuple[Gate, ...]) -> None:
+        """All gates in order; neighbours that stay inside blocks go together, unless batch is off."""
+        i = 0
+        while i < len(gates):
+            j = i
+            while j < len(gates) and self.stays(gates[j]) and (self.batch or j == i):
+                j += 1
+            if j > i:
+                for block_id in list(self.blocks):
+                    self.inside(gates[i:j], block_id)
+            else:
+                self.pairs(gates[i])
+                j = i + 1
+            i = j
+
+    def stays(self, gate: Gate) -> bool:
+        return gate.target < self.layout.log2_b or gate.kind == "diagonal"
+
+    def pairs(self, gate: Gate) -> None:
+        """A gate that mixes two blocks."""
+        need, inside = control_mask(gate, self.layout), sum(1 << c for c in gate.controls if c < self.layout.log2_b)
+        bit = 1 << (gate.target - self.layout.log2_b)
         for low in sorted({b & ~bit for b in self.blocks}):
             if low & need == need:
-                self.work(gate, inside, low, low | bit)
+                self.work([(gate, inside, None)], low, low | bit)
             else:
                 self.skipped += (low in self.blocks) + (low | bit in self.blocks)
 
-    def phase(self, gate: Gate, inside: int, block_id: int, one: bool) -> None:
-        factor = complex(gate.matrix[3] if one else gate.matrix[0])
-        if factor == 1:
-            self.skipped += 1
-            return
-        amp = self.load(block_id)
-        at = slice(None)
-        if inside:
-            at = np.arange(len(amp))
-            at = at[(at & inside) == inside]
-        t = time.perf_counter()
-        amp[at] *= factor
-        self.times["compute"] += time.perf_counter() - t
-        self.touched += 1
-        self.store(block_id, self.pack(amp))
-
-    def work(self, gate: Gate, inside: int, first: int, second: int | None) -> None:
+    def inside(self, gates: tuple[Gate, ...], block_id: int) -> None:
+        """Those of the gates that touch a block, on it alone."""
+        some = []
+        for gate in gates:
+            need, inside = control_mask(gate, self.layout), sum(1 << c for c in gate.controls if c < self.layout.log2_b)
+            if block_id & need != need:
+                continue
+            factor = None
+            if gate.target >= self.layout.log2_b:
+                factor = complex(gate.matrix[3 if block_id >> (gate.target - self.layout.log2_b) & 1 else 0])
+            if factor != 1:
+                some.append((gate, inside, factor))
+        self.skipped += len(gates) - len(some)
+        if some:
+            self.work(some, block_id, None)
+
+    def work(self, ops: list[tuple[Gate, int, complex | None]], first: int, second: int | None) -> None:
+        """Gates, each with its controls inside blocks and, if only a phase is left of it, that, on one block or a pair."""
         before = tuple(self.blocks.get(b, ("", b"")) for b in (first, second) if b is not None)
-        self.touched += sum(bool(p) for _, p in before)
-        key = (gate.name, gate.params, gate.given, gate.target if second is None else -1, inside, self.level, before)
+        self.touched += len(ops) * sum(bool(p) for _, p in before)
+        key = (*((g.name, g.params, g.given, g.target if second is None and f is None else -1, inside, f) for g, inside, f in ops), self.level, before)
         if self.cache is not None and (hit := self.cache.get(key)) is not None:
             for block_id, made in zip((first, second), hit, strict=False):
                 self.store(block_id, made)
@@ -206,10 +213,16 @@ class Rank:
         x = self.load(first)
         y = None if second is None else self.load(second)
         t = time.perf_counter()
-        if y is None:
-            update_one(x, gate, inside)
-        else:
-            update_two(x, y, gate, inside)
+        for gate, inside, factor in ops:
+            if y is not None:
+                update_two(x, y, gate, inside)
+            elif factor is None:
+                update_one(x, gate, inside)
+            elif inside:
+                at = np.arange(len(x))
+                x[(at & inside) == inside] *= factor
+            else:
+                x *= factor
         self.times["compute"] += time.perf_counter() - t
         made = tuple(self.pack(v) for v in (x, y) if v is not None)
         if self.cache is not None:
@@ -221,47 +234,72 @@ class Rank:
         return sum(len(p) for _, p in self.blocks.values())
 
 
-def stage_of(stage: planner.Stage, codec: str, policy: Policy, level: int, cache_lines: int):
-    """The function of a rank's group of block rows; its last row is the report."""
+#: Blocks in a batch that leaves a task.
+SENT = 16
+
+
+def stage_of(stage: planner.Stage, codec: str, policy: Policy, level: int, cache_lines: int, batch: bool):
+    """The function of a rank's batches of block rows; the last row that it gives is the report."""
     layout = stage.layout
     budget = policy.rank_budget(1 << layout.log2_r, 2 * 16 * layout.block) if policy.scope == "rank" else None
-
-    def run(group: pa.Table) -> pa.Table:
-        rank = group.column("rank")[0].as_py()
-        given = {b: (c, p) for b, c, p in zip(*(group.column(k).to_pylist() for k in ("block_id", "codec", "payload")), strict=True)}
-        meta = {b: (x, n) for b, x, n in zip(*(group.column(k).to_pylist() for k in ("block_id", "norm2", "n_nonzero")), strict=True)}
-        start = max([level, *(v for v in group.column("level").to_pylist())]) if policy.scope == "rank" else level
-        start = min(start, len(policy.levels) - 1)
-        over = False
+    schema = pa.schema([*ARROW_BLOCK, *(pa.field(k, t) for k, t in REPORT)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        given: dict[int, tuple[str, bytes]] = {}
+        rows: dict[int, tuple] = {}  # what else a block's row has, without its payload
+        rank, reached = 0, level
+        for some in batches:
+            rank = some.column("rank")[0].as_py()
+            for r in some.select(BLOCK_COLUMNS).to_pylist():
+                given[r["block_id"]] = (r["codec"], r["payload"])
+                rows[r["block_id"]] = (r["level"], r["delta"], r["digest"], r["norm2"], r["n_nonzero"])
+                reached = max(reached, r["level"]) if policy.scope == "rank" else level
+        start = min(reached, len(policy.levels) - 1)
         while True:
-            work = Rank(layout, codec, policy, budget, start, cache_lines, dict(given))
-            work.meta = dict(meta)
-            reached = start
-            for g in stage.gates:
-                work.gate(g)
+            work = Rank(layout, codec, policy, budget, start, cache_lines, batch, dict(given))
+            work.stage(stage.gates)
             over = budget is not None and work.size() > budget
             if not over or policy.timing == "next_step" or start + 1 >= len(policy.levels):
                 break
             start += 1  # the stage starts over from its input, so errors of what is given up don't add up
-        if over and policy.timing == "next_step":
-            reached = min(start + 1, len(policy.levels) - 1)
-        spent = over and start + 1 >= len(policy.levels)
-        if spent and policy.on_exhausted == "raise":
+        if over and start + 1 >= len(policy.levels) and policy.on_exhausted == "raise":
             raise BudgetExceeded(f"rank {rank}: {work.size()} bytes are over {budget} at the loosest level")
-        delta = policy.levels[start]
-        rows = []
+        reached = min(start + 1, len(policy.levels) - 1) if over and policy.timing == "next_step" else start
+        none = [None] * len(REPORT)
+        out: list[list] = []
         for b, (c, p) in sorted(work.blocks.items()):
-            norm2, full = work.meta[b]
-            rows.append((b, layout.block, c, max(start, reached), delta, p, 16 * layout.block, len(p), hashlib.sha256(p).digest(), norm2, full))
-        columns = [pa.array([r[i] for r in rows] + [None], f.type) for i, f in enumerate(ARROW_BLOCK)]
+            if p is given.get(b, ("", None))[1]:
+                _, delta, digest, norm2, full = rows[b]
+            else:
+                delta, digest, (norm2, full) = policy.levels[start], hashlib.sha256(p).digest(), work.meta[b]
+            out.append([b, layout.block, c, reached, delta, p, 16 * layout.block, len(p), digest, norm2, full, *none])
+            if len(out) == SENT:
+                yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+                out = []
         counts = work.cache
         report = (rank, start if work.lossy else 0, work.times["comp"], work.times["decomp"], work.times["compute"], counts.lookups if counts else 0, counts.hits if counts else 0, work.touched, work.skipped, work.lossy, bool(over))
-        columns += [pa.array([None] * len(rows) + [v], t) for v, (_, t) in zip(report, REPORT, strict=True)]
-        return pa.table(columns, schema=pa.schema([*ARROW_BLOCK, *(pa.field(k, t) for k, t in REPORT)]))
+        out.append([None] * len(ARROW_BLOCK) + list(report))
+        yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
 
     return run
 
 
+def takes_part(stage: planner.Stage) -> Column | None:
+    """Whether a block may be touched by some gate of a stage, or share its pair; None if all may."""
+    masks = set()
+    for g in stage.gates:
+        m = control_mask(g, stage.layout)
+        if g.kind == "diagonal" and g.target >= stage.layout.log2_b and complex(g.matrix[0]) == 1:
+            m |= 1 << (g.target - stage.layout.log2_b)
+        masks.add(m)
+    if 0 in masks or not masks:
+        return None
+    out = F.lit(False)
+    for m in sorted(masks):
+        out = out | (F.col("block_id").bitwiseAND(F.lit(m).cast("long")) == m)
+    return out
+
+
 @dataclass
 class Run:
     """A finished run: its blocks, their layout, and a row of metrics a stage and rank."""
@@ -283,23 +321,32 @@ class Run:
         return [by[k] for k in sorted(by)]
 
 
-def run(spark: SparkSession, circuit: Circuit, layout: Layout, codec: str = "bitplane", policy: Policy | None = None, cache_lines: int = 64, mode: str = "stages", state: DataFrame | None = None, first_step: int = 0, level: int | None = None, stop_after: int | None = None) -> Run:
-    """Runs a circuit on compressed blocks. The reports of ranks, small rows, are all that the driver sees."""
+def run(spark: SparkSession, circuit: Circuit, layout: Layout, codec: str = "bitplane", policy: Policy | None = None, cache_lines: int = 64, mode: str = "stages", state: DataFrame | None = None, first_step: int = 0, level: int | None = None, stop_after: int | None = None, batch: bool = True) -> Run:
+    """Runs a circuit on compressed blocks. The reports of ranks, small rows, are all that the driver sees.
+
+    mode 'per_gate' and batch False code every block anew after each gate, as 'stages' does after each run of gates inside
+    blocks. A stage's table goes once the next one stands.
+    """
     policy = policy or Policy.fixed(0.0)
     now = basis(spark, layout, circuit.initial, "raw" if codec == "raw" else "lossless") if state is None else state
     level = policy.start if level is None else level
     metrics: list[dict] = []
     stages = [s for s in planner.plan(circuit, layout, mode) if s.first >= first_step]
-    done = first_step
+    done, held = first_step, None
     for s in stages[:stop_after]:
+        part = takes_part(s)
         while True:
             began = time.perf_counter()
-            grouped = now.withColumn("rank", rank_of(F.col("block_id"), s.layout)).groupBy("rank").applyInArrow(stage_of(s, codec, policy, level, cache_lines), STAGE_ROW)
-            out = written(spark, grouped, "stage")
+            some = now if part is None else now.where(part)
+            grouped = some.withColumn("rank", rank_of(F.col("block_id"), s.layout)).groupBy("rank").applyInArrow(stage_of(s, codec, policy, level, cache_lines, batch), STAGE_ROW)
+            if part is not None:
+                grouped = grouped.unionByName(now.where(~part), allowMissingColumns=True)
+            out, path = written_at(spark, grouped, "stage")
             sizes = out.where("block_id is not null").groupBy(rank_of(F.col("block_id"), s.layout).alias("rank")).agg(F.sum("raw_bytes").alias("raw_bytes"), F.sum("cb_bytes").alias("cb_bytes"))
-            report = [r.asDict() for r in out.where("block_id is null").select([k for k, _ in REPORT]).join(sizes, "rank", "left").collect()]
+            report = [r.asDict() for r in sizes.join(out.where("block_id is null").select([k for k, _ in REPORT]), "rank", "full").collect()]
+            report = [{k: v if v is not None else 0 for k, v in r.items()} for r in report]  # ranks without work have sizes alone
             wall = time.perf_counter() - began
-            total = sum(r["cb_bytes"] or 0 for r in report)
+            total = sum(r["cb_bytes"] for r in report)
             if policy.scope == "global" and policy.budget_bytes is not None and total > policy.budget_bytes - (2 * 16 * layout.block << layout.log2_r):
                 if level + 1 >= len(policy.levels):
                     if policy.on_exhausted == "raise":
@@ -307,10 +354,12 @@ def run(spark: SparkSession, circuit: Circuit, layout: Layout, codec: str = "bit
                 else:
                     level += 1
                     if policy.timing == "same_step":
+                        dropped(spark, path)
                         continue
             break
         now = out.where("block_id is not null").select(*BLOCK_COLUMNS)
-        done = s.first + len(s.gates)
+        dropped(spark, held)
+        held, done = path, s.first + len(s.gates)
         for r in report:
             metrics.append(r | {"step": s.first, "gates": len(s.gates), "wall": wall})
     return Run(now, layout, metrics, done, level)

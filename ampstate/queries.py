@@ -1,6 +1,7 @@
 """The registered queries of the engine and their SQL.
 
-Amplitudes and probabilities come out as whole billionths, so that engines that add in another order agree.
+Amplitudes and probabilities come out as whole billionths, so that engines that add in another order agree. A table is read
+whole: a register is as wide as its rows need, and absent rows are zero.
 """
 
 from __future__ import annotations
@@ -26,7 +27,6 @@ Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 SQL: dict[str, str] = {}
 
-EVENT_QUBITS = 9  # the smallest sf has 1,000 events
 NANO = 1_000_000_000
 
 
@@ -52,15 +52,26 @@ def query(name: str, sql: str | None = None) -> Callable[[Query], Query]:
     return add
 
 
-def event_state(spark: SparkSession, sf_dir: str, n: int = EVENT_QUBITS, with_k: bool = False) -> DataFrame:
-    events = table(spark, sf_dir, "events")
+def event_state(spark: SparkSession, sf_dir: str, with_k: bool = False) -> DataFrame:
     im = F.get_json_object("props", "$.k").cast("double") if with_k else None
-    return states.from_table(events, F.col("value"), im, n=n, dense="event_id")
+    return states.from_table(table(spark, sf_dir, "events"), F.col("value"), im, dense="event_id", pad="zero")
 
 
-def event_sql(n: int = EVENT_QUBITS, with_k: bool = False) -> str:
+def event_sql(with_k: bool = False) -> str:
     im = "CAST(json_extract(props, '$.k') AS DOUBLE)" if with_k else "0.0"
-    return f"(SELECT event_id AS idx, value / norm AS re, i / norm AS im FROM (SELECT event_id, value, {im} AS i, sqrt(sum(value * value + {im} * {im}) OVER ()) AS norm FROM events WHERE event_id < {1 << n}) AS e)"
+    return f"(SELECT event_id AS idx, value / norm AS re, i / norm AS im FROM (SELECT event_id, value, {im} AS i, sqrt(sum(value * value + {im} * {im}) OVER ()) AS norm FROM events) AS e)"
+
+
+def event_qubits(spark: SparkSession, sf_dir: str) -> int:
+    return (max(table(spark, sf_dir, "events").count(), 2) - 1).bit_length()
+
+
+QUBITS_SQL = "(SELECT length(bin(count(*) - 1)) AS n FROM events)"
+
+
+def event_layout(n: int) -> Layout:
+    """Thirty-two blocks over four ranks."""
+    return Layout(n, n - 5, 2)
 
 
 def flat_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -116,9 +127,9 @@ def fidelity_curve(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fidelity.curve(spark, LEVELS, 1000).select("delta", "gates", F.round(F.col("bound") * 1e6).cast("long").alias("bound_m"))
 
 
-@query("fidelity_bounds_events", "SELECT CAST(round(product(1 - d) * 1000000) AS BIGINT) AS product_m, CAST(round(greatest(0.0, 1 - sum(d)) * 1000000) AS BIGINT) AS linear_m FROM (SELECT value / 10000000 AS d FROM events WHERE event_id < 500) AS s")
+@query("fidelity_bounds_events", "SELECT CAST(round(product(1 - d) * 1000000) AS BIGINT) AS product_m, CAST(round(greatest(0.0, 1 - sum(d)) * 1000000) AS BIGINT) AS linear_m FROM (SELECT value / 10000000 AS d FROM events) AS s")
 def fidelity_bounds_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    steps = table(spark, sf_dir, "events").where("event_id < 500").select((F.col("value") / 10000000).alias("delta"))
+    steps = table(spark, sf_dir, "events").select((F.col("value") / 10000000).alias("delta"))
     return steps.agg(F.round(F.product(1 - F.col("delta")) * 1e6).cast("long").alias("product_m"), F.round(F.greatest(F.lit(0.0), 1 - F.sum("delta")) * 1e6).cast("long").alias("linear_m"))
 
 
@@ -141,7 +152,7 @@ for _name, _gate in EVENT_GATES.items():
 
 @query("gate_kron_events", SQL["gate_h_events"])
 def gate_kron_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return state_out(rows.apply_kron(event_state(spark, sf_dir, with_k=True), Gate("H", 3), EVENT_QUBITS))
+    return state_out(rows.apply_kron(event_state(spark, sf_dir, with_k=True), Gate("H", 3), event_qubits(spark, sf_dir)))
 
 
 @query("gate_join_events", SQL["gate_h_events"])
@@ -150,41 +161,51 @@ def gate_join_events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 LINE_ORDER = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"]
-LINE_SQL = f"(SELECT idx, p / norm AS re, d / norm AS im FROM (SELECT idx, p, d, sqrt(sum(p * p + d * d) OVER ()) AS norm FROM (SELECT row_number() OVER (ORDER BY {', '.join(LINE_ORDER)}) - 1 AS idx, l_extendedprice AS p, l_discount AS d FROM lineitem) AS a WHERE idx < 4096) AS b)"
+LINE_SQL = f"(SELECT idx, p / norm AS re, d / norm AS im FROM (SELECT idx, p, d, sqrt(sum(p * p + d * d) OVER ()) AS norm FROM (SELECT row_number() OVER (ORDER BY {', '.join(LINE_ORDER)}) - 1 AS idx, l_extendedprice AS p, l_discount AS d FROM lineitem) AS a) AS b)"
 
 
 @query("gate_u3_lineitem", f"WITH s0 AS (SELECT * FROM {LINE_SQL} AS x), s1 AS ({rows.sql_of(Gate('U3', 5, (), (0.3, 0.5, 0.9)), 's0')}) {sql_out('s1')}")
 def gate_u3_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
-    state = states.from_table(table(spark, sf_dir, "lineitem"), F.col("l_extendedprice"), F.col("l_discount"), order=LINE_ORDER, n=12)
+    state = states.from_table(table(spark, sf_dir, "lineitem"), F.col("l_extendedprice"), F.col("l_discount"), order=LINE_ORDER, pad="zero")
     return state_out(rows.apply(state, Gate("U3", 5, (), (0.3, 0.5, 0.9))))
 
 
-def register_block_gate(name: str, gate: Gate) -> None:
+#: Gates for n qubits by the segment that the target lies in, and SQL for their target's and controls' bits.
+BLOCK_GATES = {
+    "block_gate_offset": (lambda n: Gate("H", 2), "4", "0"),
+    "block_gate_block": (lambda n: Gate("H", n - 4), "(SELECT CAST(1 AS BIGINT) << (n - 4) FROM Q)", "0"),
+    "block_gate_rank": (lambda n: Gate("H", n - 1), "(SELECT CAST(1 AS BIGINT) << (n - 1) FROM Q)", "0"),
+    "block_gate_controls": (lambda n: Gate("SX", n - 4, (1, n - 3, n - 1)), "(SELECT CAST(1 AS BIGINT) << (n - 4) FROM Q)", "(SELECT 2 + (CAST(5 AS BIGINT) << (n - 3)) FROM Q)"),
+}
+
+
+def register_block_gate(name: str, gate: Callable[[int], Gate], bit: str, mask: str) -> None:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        layout = Layout(EVENT_QUBITS, 4, 2)
-        start = blocks.from_rows(event_state(spark, sf_dir, with_k=True), layout)
-        return state_out(blocks.run(spark, Circuit(EVENT_QUBITS, (gate,)), layout, state=start, mode="per_gate").rows())
+        n = event_qubits(spark, sf_dir)
+        start = blocks.from_rows(event_state(spark, sf_dir, with_k=True), event_layout(n))
+        return state_out(blocks.run(spark, Circuit(n, (gate(n),)), event_layout(n), state=start, mode="per_gate").rows())
 
     QUERIES[name] = run
-    SQL[name] = f"WITH s0 AS (SELECT * FROM {event_sql(with_k=True)} AS x), s1 AS ({rows.sql_of(gate, 's0')}) {sql_out('s1')}"
+    bit, mask = (x.replace("FROM Q", f"FROM {QUBITS_SQL} AS q") for x in (bit, mask))
+    SQL[name] = f"WITH s0 AS (SELECT * FROM {event_sql(with_k=True)} AS x), s1 AS ({rows.sql_of(gate(16), 's0', bit, mask)}) {sql_out('s1')}"
 
 
-for _name, _gate in {"block_gate_offset": Gate("H", 2), "block_gate_block": Gate("H", 5), "block_gate_rank": Gate("H", 8), "block_gate_controls": Gate("SX", 5, (1, 6, 8))}.items():
-    register_block_gate(_name, _gate)
+for _name, _spec in BLOCK_GATES.items():
+    register_block_gate(_name, *_spec)
 
 
-@query("control_pruned_blocks", f"SELECT (i & 20) = 20 AS touched, count(*) AS n FROM range({1 << 5}) AS t(i) GROUP BY 1")
+@query("control_pruned_blocks", f"SELECT (b & 20) = 20 AS touched, count(*) AS n FROM (SELECT DISTINCT event_id >> (n - 5) AS b FROM events, {QUBITS_SQL} AS q WHERE value <> 0) AS t GROUP BY 1")
 def control_pruned_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
-    layout = Layout(EVENT_QUBITS, 4, 2)
-    packed = blocks.from_rows(event_state(spark, sf_dir), layout)
-    return packed.groupBy(control_predicate(Gate("X", 0, (1, 6, 8)), layout).alias("touched")).agg(F.count("*").alias("n"))
+    n = event_qubits(spark, sf_dir)
+    packed = blocks.from_rows(event_state(spark, sf_dir), event_layout(n))
+    return packed.groupBy(control_predicate(Gate("X", 0, (1, n - 3, n - 1)), event_layout(n)).alias("touched")).agg(F.count("*").alias("n"))
 
 
-@query("footprint_eq8", f"SELECT CAST(r AS INTEGER) AS rank, CAST(n * f + 512 AS BIGINT) AS bytes FROM (SELECT r, 8 AS n, {16 * 16 + 30} AS f FROM range(4) AS t(r)) AS x")
+@query("footprint_eq8", f"SELECT CAST(b >> 3 AS INTEGER) AS rank, CAST(count(*) * (16 * size + 30) + 32 * size AS BIGINT) AS bytes FROM (SELECT DISTINCT event_id >> (n - 5) AS b, 1 << (n - 5) AS size FROM events, {QUBITS_SQL} AS q WHERE value <> 0) AS t GROUP BY b >> 3, size")
 def footprint_eq8(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Uncompressed blocks, so that bytes are certain: a frame is its 256 bytes, a header of 22 and a length of 8."""
-    layout = Layout(EVENT_QUBITS, 4, 2)
-    return footprint.rank_bytes(blocks.from_rows(event_state(spark, sf_dir), layout, "raw"), layout)
+    """Uncompressed blocks, so that bytes are certain: a frame is its amplitudes, a header of 22 bytes and a length of 8."""
+    n = event_qubits(spark, sf_dir)
+    return footprint.rank_bytes(blocks.from_rows(event_state(spark, sf_dir), event_layout(n), "raw"), event_layout(n))
 
 
 # Circuits ------------------------------------------------------------------------------------------------------------
@@ -201,15 +222,27 @@ def qft_basis(spark: SparkSession, sf_dir: str) -> DataFrame:
     return state_out(blocks.run(spark, c, Layout(8, 4, 2)).rows())
 
 
-@query("qft_events", f"WITH s0 AS (SELECT * FROM {event_sql(8)} AS x), s AS (SELECT j AS idx, sum(re * cos(2 * pi() * ((j * idx) % 256) / 256)) / 16 AS re, sum(re * sin(2 * pi() * ((j * idx) % 256) / 256)) / 16 AS im FROM range(256) AS t(j), s0 GROUP BY j) {sql_out('s')}")
+#: A sum over all pairs of indices; whole millionths, as it adds up many terms.
+DFT_SQL = f"WITH q AS (SELECT CAST(1 AS BIGINT) << n AS size FROM {QUBITS_SQL} AS x), s0 AS (SELECT * FROM {event_sql()} AS x) SELECT j AS idx, CAST(round(sum(re * cos(2 * pi() * ((j * idx) % size) / size)) / sqrt(size) * 1000000) AS BIGINT) AS re_m, CAST(round(sum(re * sin(2 * pi() * ((j * idx) % size) / size)) / sqrt(size) * 1000000) AS BIGINT) AS im_m FROM q, range((SELECT size FROM q)) AS t(j), s0 GROUP BY j, size"
+
+
+@query("qft_events", f"SELECT * FROM ({DFT_SQL}) AS o WHERE re_m <> 0 OR im_m <> 0")
 def qft_events(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return state_out(rows.run(spark, builders.qft(8), event_state(spark, sf_dir, 8)))
+    n = event_qubits(spark, sf_dir)
+    start = blocks.from_rows(event_state(spark, sf_dir), event_layout(n))
+    out = blocks.run(spark, builders.qft(n), event_layout(n), state=start).rows()
+    return out.select("idx", F.round(F.col("re") * 1e6).cast("long").alias("re_m"), F.round(F.col("im") * 1e6).cast("long").alias("im_m")).where("re_m <> 0 or im_m <> 0")
+
+
+def first_part(spark: SparkSession, sf_dir: str):
+    """Of all parts the one whose name has the least hash."""
+    return table(spark, sf_dir, "part").orderBy(h(F.col("p_name")), "p_partkey").first()
 
 
 @query("search_success", "SELECT k, CAST(round(pow(sin((2 * k + 1) * asin(sqrt(1 / 64.0))), 2) * 1000000) AS BIGINT) AS prob_m FROM range(1, 4) AS t(k)")
 def search_success(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The pattern oracle on 6 qubits and 4 ancillas, for the index that a part names, after 1 to 3 rounds."""
-    pick = table(spark, sf_dir, "part").where("p_partkey < 64").orderBy(h(F.col("p_name")), "p_partkey").first()["p_partkey"]
+    pick = first_part(spark, sf_dir)["p_partkey"] % 64
     out = None
     for k in (1, 2, 3):
         c = builders.search(6, pick, k)
@@ -219,26 +252,26 @@ def search_success(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-@query("search_part", "WITH a AS (SELECT count(*) AS n, count(*) FILTER (WHERE p_size = 7) AS m FROM part WHERE p_partkey < 128), t AS (SELECT asin(sqrt(m / CAST(n AS DOUBLE))) AS t FROM a) SELECT k, CAST(round(pow(sin((2 * k + 1) * t), 2) * 1000000) AS BIGINT) AS prob_m FROM range(1, 4) AS r(k), t")
+@query("search_part", "WITH a AS (SELECT count(*) AS n, count(*) FILTER (WHERE p_size = 7) AS m FROM part), t AS (SELECT asin(sqrt(m / CAST(n AS DOUBLE))) AS t FROM a) SELECT k, CAST(round(pow(sin((2 * k + 1) * t), 2) * 1000000) AS BIGINT) AS prob_m FROM range(1, 4) AS r(k), t")
 def search_part(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Search by a table's predicate: a sign on marked rows, then reflection about the mean, after 1 to 3 rounds."""
-    part = table(spark, sf_dir, "part").where("p_partkey < 128")
-    now = part.select("p_partkey", (F.col("p_size") == 7).alias("marked"), F.lit(1.0).alias("a"))
-    count = part.agg(F.count("*").alias("count"))
-    out = None
+    """Search among all parts by a predicate, after 1 to 3 rounds of a sign and a reflection about the mean. These act alike on
+    all marked and on all other parts, so a group of each suffices."""
+    now = table(spark, sf_dir, "part").groupBy(F.coalesce(F.col("p_size") == 7, F.lit(False)).alias("marked")).agg(F.count("*").alias("count")).withColumn("a", F.lit(1.0))
+    total = now.agg(F.sum("count").alias("total"))
+    now, out = now.join(F.broadcast(total), F.lit(True)), None
     for k in (1, 2, 3):
         signed = F.when(F.col("marked"), -F.col("a")).otherwise(F.col("a"))
-        mean = now.agg(F.avg(signed).alias("mean"))
-        now = now.join(F.broadcast(mean), F.lit(True)).select("p_partkey", "marked", (2 * F.col("mean") - signed).alias("a"))
-        p = now.agg(F.sum(F.when(F.col("marked"), F.col("a") * F.col("a")).otherwise(0.0)).alias("p")).join(count, F.lit(True))
-        row = p.select(F.lit(k).cast("long").alias("k"), F.round(F.col("p") / F.col("count") * 1e6).cast("long").alias("prob_m"))
+        mean = now.agg((F.sum(signed * F.col("count")) / F.sum("count")).alias("mean"))
+        now = now.join(F.broadcast(mean), F.lit(True)).select("marked", "count", "total", (2 * F.col("mean") - signed).alias("a"))
+        p = now.agg((F.sum(F.when(F.col("marked"), F.col("a") * F.col("a") * F.col("count")).otherwise(0.0)) / F.first("total")).alias("p"))
+        row = p.select(F.lit(k).cast("long").alias("k"), F.round(F.col("p") * 1e6).cast("long").alias("prob_m"))
         out = row if out is None else out.union(row)
     return out
 
 
-@query("search_sqrt_argmax", f"SELECT CAST(p_size % 8 AS BIGINT) AS x FROM part WHERE p_partkey < 64 ORDER BY {h_sql('p_name')}, p_partkey LIMIT 1")
+@query("search_sqrt_argmax", f"SELECT CAST(p_size % 8 AS BIGINT) AS x FROM part ORDER BY {h_sql('p_name')}, p_partkey LIMIT 1")
 def search_sqrt_argmax(spark: SparkSession, sf_dir: str) -> DataFrame:
-    x = table(spark, sf_dir, "part").where("p_partkey < 64").orderBy(h(F.col("p_name")), "p_partkey").first()["p_size"] % 8
+    x = first_part(spark, sf_dir)["p_size"] % 8
     c = builders.search_sqrt(3, x * x, 2)
     got = blocks.run(spark, c, Layout(c.n, 6, 1)).rows()
     likely = got.groupBy(F.col("idx").bitwiseAND(7).alias("x")).agg(F.sum(F.expr("re * re + im * im")).alias("p"))
@@ -424,10 +457,11 @@ def expect_z(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measure.expect_z(event_state(spark, sf_dir, with_k=True), [1, 3, 257]).select("mask", nano(F.col("value")).alias("value_n"))
 
 
-@query("sample_outcomes", f"WITH s AS (SELECT idx, {P_SQL} AS p FROM {event_sql()} AS x), c AS (SELECT idx, p, sum(p) OVER (ORDER BY idx) AS e FROM s), u AS (SELECT event_id AS shot, {h_sql('CAST(event_id AS VARCHAR)')} / 4294967296.0 AS u FROM events WHERE event_id < 200) SELECT shot, min(idx) AS idx FROM u JOIN c ON e > u.u AND e - p <= u.u GROUP BY shot")
+@query("sample_outcomes", f"WITH s AS (SELECT idx, {P_SQL} AS p FROM {event_sql()} AS x), c AS (SELECT idx, p, sum(p) OVER (ORDER BY idx) AS e FROM s), u AS (SELECT event_id AS shot, {h_sql('CAST(event_id AS VARCHAR)')} / 4294967296.0 AS u FROM events) SELECT shot, min(idx) AS idx FROM u JOIN c ON e > u.u AND e - p <= u.u GROUP BY shot")
 def sample_outcomes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    shots = table(spark, sf_dir, "events").where("event_id < 200").select(F.col("event_id").alias("shot"), (h(F.col("event_id")) / 4294967296.0).alias("u"))
-    return measure.sample(event_state(spark, sf_dir), shots, 5)
+    """Every event is a shot too."""
+    shots = table(spark, sf_dir, "events").select(F.col("event_id").alias("shot"), (h(F.col("event_id")) / 4294967296.0).alias("u"))
+    return measure.sample(event_state(spark, sf_dir), shots)
 
 
 @query("changed_amplitudes_except", f"WITH s0 AS (SELECT * FROM {event_sql()} AS x), s1 AS ({rows.sql_of(Gate('H', 2, (6,)), 's0')}), a AS ({sql_out('s1')}), b AS ({sql_out('s0')}) SELECT count(*) AS changed FROM (SELECT * FROM a EXCEPT SELECT * FROM b) AS d")
@@ -436,28 +470,29 @@ def changed_amplitudes_except(spark: SparkSession, sf_dir: str) -> DataFrame:
     return state_out(rows.apply(before, Gate("H", 2, (6,)))).subtract(state_out(before)).agg(F.count("*").alias("changed"))
 
 
-@query("zero_blocks_anti", "SELECT count(*) AS zero_blocks FROM range(16) AS t(b) WHERE NOT EXISTS (SELECT 1 FROM events WHERE event_id < 512 AND event_type = 'view' AND user_id % 16 = b)")
+@query("zero_blocks_anti", "SELECT count(*) AS zero_blocks FROM range(16) AS t(b) WHERE NOT EXISTS (SELECT 1 FROM events WHERE event_type = 'view' AND user_id % 16 = b)")
 def zero_blocks_anti(spark: SparkSession, sf_dir: str) -> DataFrame:
-    present = table(spark, sf_dir, "events").where("event_id < 512 and event_type = 'view'").select((F.col("user_id") % 16).alias("id"))
+    present = table(spark, sf_dir, "events").where("event_type = 'view'").select((F.col("user_id") % 16).alias("id"))
     return spark.range(16).join(present, "id", "left_anti").agg(F.count("*").alias("zero_blocks"))
 
 
-@query("outcome_ntile", f"SELECT idx, CAST(ntile(8) OVER (ORDER BY {P_SQL}, idx) AS INTEGER) AS tile FROM {event_sql()} AS s")
+@query("outcome_ntile", f"SELECT idx, CAST(ntile(8) OVER (ORDER BY {P_SQL}, idx) AS INTEGER) AS tile FROM {event_sql()} AS s WHERE re <> 0")
 def outcome_ntile(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Eighths of 512 outcomes by probability."""
-    return event_state(spark, sf_dir).select("idx", F.ntile(8).over(Window.orderBy(measure.weight(), "idx")).alias("tile"))
+    """Eighths of the outcomes that can occur, by probability: places are counted without gathering the rows."""
+    placed = states.numbered(event_state(spark, sf_dir).select("idx", measure.weight().alias("p")), ["p", "idx"], "at")
+    small, larger = F.floor(F.col("total") / 8), F.col("total") % 8
+    edge = larger * (small + 1)
+    tile = F.when(F.col("at") < edge, F.floor(F.col("at") / (small + 1))).otherwise(larger + F.floor((F.col("at") - edge) / small)) + 1
+    return placed.join(F.broadcast(placed.agg(F.count("*").alias("total"))), F.lit(True)).select("idx", tile.cast("int").alias("tile"))
 
 
-@query("dedup_blocks", "SELECT count(*) AS blocks, count(DISTINCT l) AS different FROM (SELECT o, string_agg(CAST(d AS VARCHAR), ',' ORDER BY k) AS l FROM (SELECT l_orderkey % 64 AS o, CAST(round(l_discount * 100) AS BIGINT) AS d, count(*) AS k FROM lineitem GROUP BY 1, 2) AS x GROUP BY o) AS b")
+@query("dedup_blocks", "SELECT count(*) AS blocks, count(DISTINCT l) AS different FROM (SELECT o, string_agg(CAST(d AS VARCHAR), ',' ORDER BY k, d) AS l FROM (SELECT l_orderkey % 64 AS o, CAST(round(l_discount * 100) AS BIGINT) AS d, count(*) AS k FROM lineitem GROUP BY 1, 2) AS x GROUP BY o) AS b")
 def dedup_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = table(spark, sf_dir, "lineitem").groupBy((F.col("l_orderkey") % 64).alias("o"), F.round(F.col("l_discount") * 100).cast("long").alias("d")).agg(F.count("*").alias("k"))
     made = d.groupBy("o").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("k", "d"))), lambda x: x["d"].cast("string")), ",").alias("l"))
     return made.agg(F.count("*").alias("blocks"), F.count_distinct("l").alias("different"))
 
 
-del SQL["dedup_blocks"]  # ties of k have no order of their own
-
-
 @query("event_gate_counts", "SELECT CASE event_type WHEN 'view' THEN 'H' WHEN 'click' THEN 'X' WHEN 'signup' THEN 'T' WHEN 'purchase' THEN 'SX' ELSE 'X' END AS name, user_id % 8 AS target, count(*) AS n FROM events WHERE event_type <> 'click' OR user_id % 8 <> CAST(json_extract(props, '$.k') AS BIGINT) % 8 GROUP BY 1, 2")
 def event_gate_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return builders.event_gates(table(spark, sf_dir, "events"), 8).groupBy("name", F.col("target").cast("long").alias("target")).agg(F.count("*").alias("n"))
@@ -480,10 +515,9 @@ def text_block_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "documents").groupBy("lang").agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).cast("long").alias("bytes"))
 
 
-@query("asof_level", "SELECT event_id, CAST((SELECT max(l) FROM (VALUES (0, 0), (100, 1), (250, 2), (400, 3)) AS t(s, l) WHERE s <= event_id) AS INTEGER) AS level FROM events WHERE event_id < 512")
+@query("asof_level", "SELECT event_id, CAST((SELECT max(l) FROM (VALUES (0, 0), (100, 1), (250, 2), (400, 3)) AS t(s, l) WHERE s <= event_id) AS INTEGER) AS level FROM events")
 def asof_level(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The error level in force at each step, from a short list of changes: union and fill forward."""
-    changes = spark.createDataFrame([(0, 0), (100, 1), (250, 2), (400, 3)], "step long, level int").select("step", F.lit(0).alias("kind"), "level")
-    steps = table(spark, sf_dir, "events").where("event_id < 512").select(F.col("event_id").alias("step"), F.lit(1).alias("kind"), F.lit(None).cast("int").alias("level"))
-    filled = changes.union(steps).withColumn("level", F.last("level", True).over(Window.orderBy("step", "kind").rowsBetween(Window.unboundedPreceding, 0)))  # one run's steps
-    return filled.where("kind = 1").select(F.col("step").alias("event_id"), "level")
+    """The error level in force at each step, from a short list of changes."""
+    changes = spark.createDataFrame([(0, 0), (100, 1), (250, 2), (400, 3)], "step long, level int")
+    steps = table(spark, sf_dir, "events").select("event_id")
+    return steps.join(F.broadcast(changes), F.col("step") <= F.col("event_id")).groupBy("event_id").agg(F.max_by("level", "step").alias("level"))

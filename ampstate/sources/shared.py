@@ -39,6 +39,18 @@ def fresh_path(spark: SparkSession, name: str) -> str:
 
 def written(spark: SparkSession, df: DataFrame, name: str) -> DataFrame:
     """df as a Parquet table in the shared folder: cuts the lineage, and a lost executor loses none of it."""
+    return written_at(spark, df, name)[0]
+
+
+def written_at(spark: SparkSession, df: DataFrame, name: str) -> tuple[DataFrame, str]:
+    """The same, with its path, for dropped()."""
     path = fresh_path(spark, name)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return spark.read.schema(df.schema).parquet(path), path
+
+
+def dropped(spark: SparkSession, path: str | None) -> None:
+    """Removes a table that written_at() made and that nothing will read again."""
+    if path:
+        place = spark._jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)

@@ -10,7 +10,7 @@ import pytest
 import __spark_entry__
 
 QUERIES, SQL = __spark_entry__.queries(), __spark_entry__.oracle_sql()
-WITH_SQL = sorted(n for n in SQL if n.endswith("_whole"))
+WITH_SQL = [n for n in QUERIES if n in SQL and not n.startswith("op") and n != "pipeline"]
 
 
 def dense(sf, with_k=False):
@@ -32,18 +32,17 @@ def state(rows):
 @pytest.mark.parametrize("name", WITH_SQL)
 def test_whole_tables_by_sql(spark, sf, name):
     con = duckdb.connect()
-    for t in ("events", "lineitem", "part"):
+    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
     got = QUERIES[name](spark, sf)
     ours, theirs = sorted(map(tuple, got.collect())), sorted(con.execute(SQL[name]).fetchall())
     assert len(ours) == len(theirs)
     slack = [c.endswith(("_n", "_m")) for c in got.columns]  # the last digit of rounded values
-    off = [(a, b) for a, b in zip(ours, theirs, strict=True) if any(abs(x - y) > s for x, y, s in zip(a, b, slack, strict=True))]
-    assert not off
+    assert not [(a, b) for a, b in zip(ours, theirs, strict=True) if any(abs(x - y) > 1 if s else x != y for x, y, s in zip(a, b, slack, strict=True))]
 
 
 def test_the_last_rows_are_read(spark, sf):
-    assert {r["idx"] for r in QUERIES["gate_z_events_whole"](spark, sf).collect()} >= {512, 999}
+    assert {r["idx"] for r in QUERIES["gate_z_events"](spark, sf).collect()} >= {512, 999}
 
 
 @pytest.mark.parametrize("name,target,controls", [("offset", 2, ()), ("block", 6, ()), ("rank", 9, ()), ("controls", 6, (1, 7, 9))])
@@ -55,12 +54,15 @@ def test_block_gates_on_all_events(spark, sf, name, target, controls):
         if not i >> target & 1 and all(i >> c & 1 for c in controls):
             j = i | 1 << target
             b[i], b[j] = m @ a[[i, j]]
-    assert np.abs(state(QUERIES[f"block_gate_{name}_whole"](spark, sf).collect()) - b).max() < 2e-9
+    assert np.abs(state(QUERIES[f"block_gate_{name}"](spark, sf).collect()) - b).max() < 2e-9
 
 
 def test_fourier_transform_of_all_events(spark, sf):
     want = np.fft.ifft(dense(sf)) * 32
-    assert np.abs(state(QUERIES["qft_events_whole"](spark, sf).collect()) - want).max() < 2e-9
+    got = np.zeros(1024, complex)
+    for r in QUERIES["qft_events"](spark, sf).collect():
+        got[r["idx"]] = (r["re_m"] + 1j * r["im_m"]) / 1e6
+    assert np.abs(got - want).max() < 2e-6
 
 
 def test_codec_blocks_hold_the_whole_of_lineitem(spark, sf):
