@@ -2,27 +2,31 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, LongType
 
 from ampstate.codecs.base import keep_bits
 
 
-def bits_of(x: Column) -> Column:
-    """The IEEE 754 word of a double, as a long."""
-    raw = F.java_method(F.lit("java.lang.Double"), F.lit("doubleToRawLongBits"), x) if hasattr(F, "java_method") else F.call_function("java_method", F.lit("java.lang.Double"), F.lit("doubleToRawLongBits"), x)
-    return raw.cast("long")
+@F.pandas_udf(LongType())
+def bits_of(x: pd.Series) -> pd.Series:
+    """The IEEE 754 word of a double, as a long; an Arrow batch at a time, as SQL has no function for it."""
+    return pd.Series(x.to_numpy(np.float64).view(np.int64))
 
 
-def double_of(word: Column) -> Column:
-    return F.call_function("java_method", F.lit("java.lang.Double"), F.lit("longBitsToDouble"), word).cast("double")
+@F.pandas_udf(DoubleType())
+def cut_to(x: pd.Series, keep: pd.Series) -> pd.Series:
+    """x with its leading bits alone, as many as keep."""
+    mask = np.int64(-1) << (64 - keep.to_numpy(np.int64))
+    return pd.Series((x.to_numpy(np.float64).view(np.int64) & mask).view(np.float64))
 
 
 def truncated(x: Column, delta: float) -> Column:
     """x with only the leading bits that a relative bound asks for."""
-    keep = keep_bits(delta)
-    mask = -(1 << (64 - keep)) if keep < 64 else -1
-    return double_of(bits_of(x).bitwiseAND(F.lit(mask).cast("long")))
+    return cut_to(x, F.lit(keep_bits(delta))) if delta > 0 else x
 
 
 def pairs(values: DataFrame, delta: float, block: int) -> DataFrame:

@@ -6,10 +6,13 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
-def exact(ideal: DataFrame, sim: DataFrame, normalise: bool = False) -> DataFrame:
-    """One row: the magnitude of the overlap of two states, by a join on idx."""
+def exact(ideal: DataFrame, sim: DataFrame, normalise: bool = False, strategy: str | None = None) -> DataFrame:
+    """One row: the magnitude of the overlap of two states, by a join on idx.
+
+    strategy names a join for Spark, as SHUFFLE_HASH where one state is far sparser, or MERGE for two that are large.
+    """
     a, b = ideal.select("idx", F.col("re").alias("ar"), F.col("im").alias("ai")), sim.select("idx", "re", "im")
-    out = a.join(b, "idx").agg(F.coalesce(F.sum(F.col("ar") * F.col("re") + F.col("ai") * F.col("im")), F.lit(0.0)).alias("x"), F.coalesce(F.sum(F.col("ar") * F.col("im") - F.col("ai") * F.col("re")), F.lit(0.0)).alias("y"))
+    out = a.join(b.hint(strategy) if strategy else b, "idx").agg(F.coalesce(F.sum(F.col("ar") * F.col("re") + F.col("ai") * F.col("im")), F.lit(0.0)).alias("x"), F.coalesce(F.sum(F.col("ar") * F.col("im") - F.col("ai") * F.col("re")), F.lit(0.0)).alias("y"))
     out = out.select(F.sqrt(F.col("x") ** 2 + F.col("y") ** 2).alias("fidelity"))
     if normalise:
         norms = [d.agg(F.sqrt(F.sum(F.col(r) ** 2 + F.col(i) ** 2)).alias(f"n{k}")) for k, (d, r, i) in enumerate(((a, "ar", "ai"), (b, "re", "im")))]

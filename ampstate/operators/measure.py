@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ampstate.functions import bits, cx
+from ampstate.sources.shared import written
 
 
 def weight() -> Column:
@@ -41,23 +42,31 @@ def top_outcomes(state: DataFrame, k: int) -> DataFrame:
     return state.select("idx", weight().alias("prob")).orderBy(F.desc("prob"), "idx").limit(k)
 
 
-def sample(state: DataFrame, uniforms: DataFrame, block_bits: int = 10) -> DataFrame:
+def sample(state: DataFrame, uniforms: DataFrame, fan_bits: int = 8, top: int = 1 << 12) -> DataFrame:
     """shot, idx for uniforms (shot, u in [0, 1)): the outcome whose interval of the distribution function has u.
 
-    Blocks of indices are summed first; a shot finds its block among those sums, which are a 2^block_bits-th of the state,
-    and then joins the rows of that block alone.
+    The masses of index ranges are summed level by level, 2^fan_bits ranges to the next longer one. A shot finds its range on
+    the first level, of at most top ranges, which are broadcast, and goes down by joins on the range it is in; so no level is
+    ordered in one task, and shots meet 2^fan_bits rows each.
     """
-    rows = state.select("idx", weight().alias("p")).withColumn("block", F.shiftright("idx", block_bits))
-    sums = rows.groupBy("block").agg(F.sum("p").alias("mass"))
-    upto = Window.orderBy("block").rowsBetween(Window.unboundedPreceding, 0)
-    cdf = sums.withColumn("high", F.sum("mass").over(upto)).withColumn("low", F.col("high") - F.col("mass"))
-    total = sums.agg(F.sum("mass").alias("total"))
-    shots = uniforms.join(F.broadcast(total), F.lit(True)).withColumn("x", F.col("u") * F.col("total"))
-    placed = shots.join(F.broadcast(cdf), (F.col("low") <= F.col("x")) & (F.col("x") < F.col("high"))).select("shot", "x", "block", "low")
-    within = Window.partitionBy("block").orderBy("idx").rowsBetween(Window.unboundedPreceding, 0)
-    fine = rows.withColumn("end", F.sum("p").over(within)).select("block", "idx", "p", "end")
-    hit = placed.join(fine, "block").where((F.col("low") + F.col("end") > F.col("x")) & (F.col("low") + F.col("end") - F.col("p") <= F.col("x")))
-    return hit.groupBy("shot").agg(F.min("idx").alias("idx"))
+    spark = state.sparkSession
+    levels = [written(spark, state.select("idx", weight().alias("p")).where("p > 0"), "masses").select(F.col("idx").alias("at"), "p")]
+    while levels[-1].agg(F.count("*")).first()[0] > top:
+        levels.append(written(spark, levels[-1].groupBy(F.shiftright("at", fan_bits).alias("at")).agg(F.sum("p").alias("p")), "masses"))
+    first = Window.orderBy("at").rowsBetween(Window.unboundedPreceding, 0)  # top rows at most
+    high = levels[-1].withColumn("high", F.sum("p").over(first)).select(F.col("at").alias("range"), (F.col("high") - F.col("p")).alias("low"), "high")
+    total = levels[-1].agg(F.sum("p").alias("total"))
+    shots = uniforms.join(F.broadcast(total), F.lit(True)).select("shot", (F.col("u") * F.col("total")).alias("x"))
+    inside = (F.col("low") <= F.col("x")) & (F.col("x") < F.col("high"))
+    placed = shots.join(F.broadcast(high), inside).groupBy("shot", "x").agg(F.min(F.struct("range", "low")).alias("hit")).select("shot", "x", "hit.range", F.col("hit.low").alias("base"))
+    for rows in reversed(levels[:-1]):
+        within = Window.partitionBy("parent").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
+        fine = rows.withColumn("parent", F.shiftright("at", fan_bits)).withColumn("end", F.sum("p").over(within))
+        met = placed.join(fine, F.col("range") == F.col("parent"))
+        low = F.col("base") + F.col("end") - F.col("p")
+        #: What rounding leaves between a range's sum and its parts' falls to the last part.
+        placed = met.groupBy("shot", "x").agg(F.min(F.when((F.col("base") + F.col("end") > F.col("x")) & (low <= F.col("x")), F.struct("at", low.alias("low")))).alias("hit"), F.max(F.struct("at", low.alias("low"))).alias("last")).select("shot", "x", F.coalesce("hit", "last").alias("hit")).select("shot", "x", F.col("hit.at").alias("range"), F.col("hit.low").alias("base"))
+    return placed.select("shot", F.col("range").alias("idx"))
 
 
 def purity(state: DataFrame, q: int) -> DataFrame:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -41,3 +41,24 @@ def normalised(df: DataFrame, value: str, least: bool = True) -> DataFrame:
     """value over the least (or first) value, for tables of a few configurations."""
     base = df.agg((F.min if least else F.first)(value).alias("base"))
     return df.join(F.broadcast(base), F.lit(True)).withColumn("normalised", F.col(value) / F.col("base")).drop("base")
+
+
+def mean_fidelity(runs: DataFrame) -> DataFrame:
+    """One row: the mean fidelity of runs, and their least and largest gain in qubits."""
+    return runs.agg(F.avg("fidelity").alias("mean_fidelity"), F.min("gain").alias("least_gain"), F.max("gain").alias("largest_gain"), F.count("*").alias("runs"))
+
+
+def exchange_seconds(spark: SparkSession, group: str) -> float:
+    """What the tasks of a job group took to write and to fetch shuffled rows, by the longest stage each way."""
+    context = spark.sparkContext
+    store, wrote, fetched = context._jsc.sc().statusStore(), 0, 0
+    tracker = context.statusTracker()
+    for job in tracker.getJobIdsForGroup(group):
+        for stage in tracker.getJobInfo(job).stageIds:
+            try:
+                s = store.lastStageAttempt(stage)
+            except Exception:  # noqa: BLE001  no longer kept, or never run
+                continue
+            tasks = max(1, s.numCompleteTasks())
+            wrote, fetched = max(wrote, s.shuffleWriteTime() / 1e9 / tasks), max(fetched, s.shuffleFetchWaitTime() / 1e3 / tasks)
+    return wrote + fetched

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import hashlib
 import time
+import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -20,6 +21,7 @@ from pyspark.sql import functions as F
 from ampstate.codecs import Bound, get
 from ampstate.operators.circuit import Circuit
 from ampstate.operators.gates import Gate
+from ampstate.operators.metrics import exchange_seconds
 from ampstate.plans import planner
 from ampstate.plans.adaptive import BudgetExceeded, Policy
 from ampstate.plans.cache import LruBlockCache
@@ -336,16 +338,20 @@ def run(spark: SparkSession, circuit: Circuit, layout: Layout, codec: str = "bit
     for s in stages[:stop_after]:
         part = takes_part(s)
         while True:
-            began = time.perf_counter()
+            began, group = time.perf_counter(), f"stage-{uuid.uuid4().hex}"
+            context = spark.sparkContext
+            before = context.getLocalProperty("spark.jobGroup.id")
+            context.setLocalProperty("spark.jobGroup.id", group)
             some = now if part is None else now.where(part)
             grouped = some.withColumn("rank", rank_of(F.col("block_id"), s.layout)).groupBy("rank").applyInArrow(stage_of(s, codec, policy, level, cache_lines, batch), STAGE_ROW)
             if part is not None:
                 grouped = grouped.unionByName(now.where(~part), allowMissingColumns=True)
             out, path = written_at(spark, grouped, "stage")
+            context.setLocalProperty("spark.jobGroup.id", before)
             sizes = out.where("block_id is not null").groupBy(rank_of(F.col("block_id"), s.layout).alias("rank")).agg(F.sum("raw_bytes").alias("raw_bytes"), F.sum("cb_bytes").alias("cb_bytes"))
             report = [r.asDict() for r in sizes.join(out.where("block_id is null").select([k for k, _ in REPORT]), "rank", "full").collect()]
             report = [{k: v if v is not None else 0 for k, v in r.items()} for r in report]  # ranks without work have sizes alone
-            wall = time.perf_counter() - began
+            wall, exchange = time.perf_counter() - began, exchange_seconds(spark, group)
             total = sum(r["cb_bytes"] for r in report)
             if policy.scope == "global" and policy.budget_bytes is not None and total > policy.budget_bytes - (2 * 16 * layout.block << layout.log2_r):
                 if level + 1 >= len(policy.levels):
@@ -361,19 +367,18 @@ def run(spark: SparkSession, circuit: Circuit, layout: Layout, codec: str = "bit
         dropped(spark, held)
         held, done = path, s.first + len(s.gates)
         for r in report:
-            metrics.append(r | {"step": s.first, "gates": len(s.gates), "wall": wall})
+            metrics.append(r | {"step": s.first, "gates": len(s.gates), "wall": wall, "exchange": exchange})
     return Run(now, layout, metrics, done, level)
 
 
 def metrics_df(spark: SparkSession, result: Run, policy: Policy, run_id: str = "run") -> DataFrame:
-    """METRIC_ROW rows; communication is the wall time that no task's work explains."""
+    """METRIC_ROW rows; communication is what the stage's tasks took to write and fetch what they exchanged."""
     from ampstate.schema import METRIC_ROW
 
     rows = []
     for m in result.metrics:
         raw, cb = m["raw_bytes"] or 0, m["cb_bytes"] or 0
-        busy = m["t_comp"] + m["t_decomp"] + m["t_compute"]
-        rows.append((run_id, m["step"], m["rank"], m["top_level"], policy.levels[m["top_level"]] if m["lossy_events"] else 0.0, raw, cb, raw / cb if cb else None, m["t_comp"], m["t_decomp"], max(0.0, m["wall"] - busy), m["t_compute"], m["cache_lookups"], m["cache_hits"], m["blocks_touched"], m["blocks_skipped"]))
+        rows.append((run_id, m["step"], m["rank"], m["top_level"], policy.levels[m["top_level"]] if m["lossy_events"] else 0.0, raw, cb, raw / cb if cb else None, m["t_comp"], m["t_decomp"], m["exchange"], m["t_compute"], m["cache_lookups"], m["cache_hits"], m["blocks_touched"], m["blocks_skipped"]))
     return spark.createDataFrame(rows, METRIC_ROW)
 
 

@@ -298,19 +298,19 @@ def qaoa_cut_values(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.range(256).select(F.col("id").alias("idx"), cut.cast("long").alias("cut"))
 
 
-def qaoa_sql(n: int, gamma: float, beta: float) -> str:
-    """One layer by sums over all pairs of bit strings: the mixer's entry depends on their distance alone."""
-    c, s, size = math.cos(beta), math.sin(beta), 1 << n
-    return (
-        f"WITH cut AS (SELECT i, sum((((i >> u) & 1) + ((i >> v) & 1)) % 2) AS c FROM range({size}) AS t(i), {EDGES_SQL.format(n=n)} AS e GROUP BY i), "
-        f"amp AS (SELECT i, cos({gamma!r} * (2 * c - {2 * n}) / -2) / sqrt({size}) AS re, sin({gamma!r} * (2 * c - {2 * n}) / -2) / sqrt({size}) AS im, c FROM cut), "
-        f"mix AS (SELECT a.i, a.c, b.re AS r, b.im AS m, bit_count(xor(a.i, b.i)) AS d, pow({c!r}, {n} - bit_count(xor(a.i, b.i))) * pow({s!r}, bit_count(xor(a.i, b.i))) AS f FROM amp AS a, amp AS b), "
-        "fin AS (SELECT i, c, sum(f * CASE d % 4 WHEN 0 THEN r WHEN 1 THEN m WHEN 2 THEN -r ELSE -m END) AS re, sum(f * CASE d % 4 WHEN 0 THEN m WHEN 1 THEN -r WHEN 2 THEN -m ELSE r END) AS im FROM mix GROUP BY i, c) "
-        "SELECT CAST(round(sum((re * re + im * im) * c) * 1000000) AS BIGINT) AS cut_m FROM fin"
-    )
-
-
-@query("qaoa_p1_expect", qaoa_sql(7, 0.5, 0.4))
+def qaoa_sql(n: int, gammas: list[float], betas: list[float]) -> str:
+    """Layers by sums over all pairs of bit strings: the mixer's entry depends on their distance alone."""
+    size = 1 << n
+    steps = [f"cut AS (SELECT i, sum((((i >> u) & 1) + ((i >> v) & 1)) % 2) AS c FROM range({size}) AS t(i), {EDGES_SQL.format(n=n)} AS e GROUP BY i)", f"l0 AS (SELECT i, c, 1 / sqrt({size}) AS re, 0.0::DOUBLE AS im FROM cut)"]
+    for k, (g, b) in enumerate(zip(gammas, betas, strict=True)):
+        angle = f"({g!r} * (2 * c - {2 * n}) / -2)"
+        steps.append(f"a{k} AS (SELECT i, c, re * cos({angle}) - im * sin({angle}) AS re, re * sin({angle}) + im * cos({angle}) AS im FROM l{k})")
+        steps.append(f"m{k} AS (SELECT a.i, a.c, b.re AS r, b.im AS m, bit_count(xor(a.i, b.i)) AS d, pow({math.cos(b)!r}, {n} - bit_count(xor(a.i, b.i))) * pow({math.sin(b)!r}, bit_count(xor(a.i, b.i))) AS f FROM a{k} AS a, a{k} AS b)")
+        steps.append(f"l{k + 1} AS (SELECT i, c, sum(f * CASE d % 4 WHEN 0 THEN r WHEN 1 THEN m WHEN 2 THEN -r ELSE -m END) AS re, sum(f * CASE d % 4 WHEN 0 THEN m WHEN 1 THEN -r WHEN 2 THEN -m ELSE r END) AS im FROM m{k} GROUP BY i, c)")
+    return f"WITH {', '.join(steps)} SELECT CAST(round(sum((re * re + im * im) * c) * 1000000) AS BIGINT) AS cut_m FROM l{len(gammas)}"
+
+
+@query("qaoa_p1_expect", qaoa_sql(7, [0.5], [0.4]))
 def qaoa_p1_expect(spark: SparkSession, sf_dir: str) -> DataFrame:
     edges = nation_edges(spark, sf_dir, 7)
     state = blocks.run(spark, builders.qaoa(7, edges, [0.5], [0.4]), Layout(7, 4, 1)).rows()
@@ -330,14 +330,63 @@ def grid_circuit(spark: SparkSession, sf_dir: str, rows_: int, cols: int, depth:
     return builders.random_grid(rows_, cols, depth, lambda cycle, q: picks[cycle * rows_ * cols + q])
 
 
-@query("random_circuit_gates")
+def grid_gates_sql(rows_: int, cols: int, depth: int = 11) -> str:
+    """CTEs g(step, name, target, control) of the random circuit: the choice on a qubit depends on its last one, so cycles recur."""
+    n = rows_ * cols
+    pairs = f"SELECT k, q, q + 1 AS p FROM range({depth}) AS a(k), range({n}) AS b(q) WHERE k % 2 = 0 AND q % {cols} + 1 < {cols} AND (q % {cols} + 2 * (q // {cols})) % 4 = (k % 8) // 2 UNION ALL SELECT k, q, q + {cols} FROM range({depth}) AS a(k), range({n}) AS b(q) WHERE k % 2 = 1 AND q + {cols} < {n} AND (q // {cols} + 2 * (q % {cols})) % 4 = (k % 8) // 2"
+    choice = "CASE WHEN last = '' THEN 'T' ELSE list_filter(['T', 'SX', 'SY'], lambda x: x <> last)[1 + h % 2] END"
+    return (
+        f"pairs AS ({pairs}), busy AS (SELECT k, q FROM pairs UNION SELECT k, p FROM pairs), "
+        f"pick AS (SELECT event_id // {n} AS k, event_id % {n} AS q, {h_sql('event_type || CAST(event_id AS VARCHAR)')} AS h FROM events WHERE event_id < {depth * n}), "
+        f"single AS (SELECT CAST(-1 AS BIGINT) AS k, q, '' AS name, '' AS last FROM range({n}) AS t(q) UNION ALL "
+        f"SELECT k, q, CASE WHEN free THEN {choice} ELSE '' END, CASE WHEN free THEN {choice} ELSE last END FROM (SELECT s.k + 1 AS k, s.q, s.last, p.h, EXISTS (SELECT 1 FROM busy AS x WHERE x.k = s.k AND x.q = s.q) AND NOT EXISTS (SELECT 1 FROM busy AS x WHERE x.k = s.k + 1 AND x.q = s.q) AS free FROM single AS s JOIN pick AS p ON p.k = s.k + 1 AND p.q = s.q WHERE s.k + 1 < {depth}) AS z), "
+        f"every AS (SELECT CAST(-1 AS BIGINT) AS k, 0 AS kind, q, 'H' AS name, q AS target, CAST(NULL AS BIGINT) AS control FROM range({n}) AS t(q) UNION ALL SELECT k, 0, q, name, q, NULL FROM single WHERE name <> '' UNION ALL SELECT k, 1, q, 'Z', p, q FROM pairs), "
+        "g AS (SELECT row_number() OVER (ORDER BY k, kind, q) - 1 AS step, name, target, control FROM every)"
+    )
+
+
+GRIDS = ((3, 3), (3, 4), (4, 4))
+
+
+def gates_of_grid_sql(r: int, c: int) -> str:
+    return f"SELECT * FROM (WITH RECURSIVE {grid_gates_sql(r, c)} SELECT '{r}x{c}' AS grid, CAST(step AS INTEGER) AS step, name, CAST(target AS INTEGER) AS target, coalesce(CAST(control AS VARCHAR), '') AS controls FROM g) AS g{r}{c}"
+
+
+@query("random_circuit_gates", " UNION ALL ".join(gates_of_grid_sql(r, c) for r, c in GRIDS))
 def random_circuit_gates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return grid_circuit(spark, sf_dir, 3, 3).to_df(spark).select("step", "name", "target", F.array_join(F.col("controls").cast("array<string>"), ",").alias("controls"))
+    out = None
+    for r, c in GRIDS:
+        own = grid_circuit(spark, sf_dir, r, c).to_df(spark).select(F.lit(f"{r}x{c}").alias("grid"), "step", "name", "target", F.array_join(F.col("controls").cast("array<string>"), ",").alias("controls"))
+        out = own if out is None else out.union(own)
+    return out
 
 
-@query("random_circuit_probs")
-def random_circuit_probs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return measure.top_outcomes(blocks.run(spark, grid_circuit(spark, sf_dir, 3, 3), Layout(9, 5, 2)).rows(), 512).select("idx", nano(F.col("prob")).alias("prob_n"))
+def grid_probs_sql(r: int, c: int) -> str:
+    """The state after each gate from the one before: every amplitude gives to its own index and to its partner's. In parts of
+    2^-30, as many probabilities are powers of two."""
+    table_of = {"H": Gate("H", 0).matrix, "T": Gate("T", 0).matrix, "SX": Gate("SX", 0).matrix, "SY": Gate("SY", 0).matrix, "Z": Gate("Z", 0).matrix}
+    entries = ", ".join(f"('{k}', {bit}, {to}, {complex(m[2 * to + bit]).real!r}::DOUBLE, {complex(m[2 * to + bit]).imag!r}::DOUBLE)" for k, m in table_of.items() for bit in (0, 1) for to in (0, 1))
+    on = "(g.control IS NULL OR (s.idx >> g.control) & 1 = 1)"
+    term = f"SELECT s.step + 1 AS step, CASE WHEN u.b = u.t THEN s.idx ELSE xor(s.idx, CAST(1 AS BIGINT) << g.target) END AS idx, CASE WHEN {on} THEN s.re * u.r - s.im * u.i ELSE s.re END AS re, CASE WHEN {on} THEN s.re * u.i + s.im * u.r ELSE s.im END AS im FROM s JOIN g ON g.step = s.step JOIN u ON u.name = g.name AND u.b = (s.idx >> g.target) & 1 WHERE u.b = u.t OR ({on} AND (u.r <> 0 OR u.i <> 0))"
+    return (
+        f"WITH RECURSIVE {grid_gates_sql(r, c)}, u(name, b, t, r, i) AS (VALUES {entries}), s AS (SELECT CAST(0 AS BIGINT) AS step, CAST(0 AS BIGINT) AS idx, 1.0::DOUBLE AS re, 0.0::DOUBLE AS im UNION ALL "
+        f"SELECT step, idx, sum(re), sum(im) FROM ({term}) AS z GROUP BY step, idx) SELECT idx, CAST(round({P_SQL} * {1 << 30}) AS BIGINT) AS prob_30 FROM s WHERE step = (SELECT count(*) FROM g) AND CAST(round({P_SQL} * {1 << 30}) AS BIGINT) > 0"
+    )
+
+
+def register_grid(name: str, r: int, c: int) -> None:
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        got = blocks.run(spark, grid_circuit(spark, sf_dir, r, c), Layout(r * c, r * c - 4, 2)).rows()
+        return got.select("idx", F.round(measure.weight() * (1 << 30)).cast("long").alias("prob_30")).where("prob_30 > 0")
+
+    QUERIES[name] = run
+    SQL[name] = grid_probs_sql(r, c)
+
+
+P_SQL = "(re * re + im * im)"
+register_grid("random_circuit_probs", 3, 3)
+register_grid("random_circuit_probs_3x4", 3, 4)
+register_grid("random_circuit_probs_4x4", 4, 4)
 
 
 # Truncation and its errors -------------------------------------------------------------------------------------------
@@ -429,9 +478,6 @@ def fidelity_trunc(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # Measurement ---------------------------------------------------------------------------------------------------------
 
-P_SQL = "(re * re + im * im)"
-
-
 @query("measure_prob", f"SELECT CAST(round(sum({P_SQL}) FILTER (WHERE (idx & 8) = 0) * {NANO}) AS BIGINT) AS p0_n, CAST(round(sum({P_SQL}) FILTER (WHERE (idx & 8) = 8) * {NANO}) AS BIGINT) AS p1_n FROM {event_sql(with_k=True)} AS s")
 def measure_prob(spark: SparkSession, sf_dir: str) -> DataFrame:
     return measure.prob(event_state(spark, sf_dir, with_k=True), 3).select(nano(F.col("p0")).alias("p0_n"), nano(F.col("p1")).alias("p1_n"))

@@ -2,8 +2,9 @@
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
-from ampstate.operators import fidelity, measure, rows, states
+from ampstate.operators import alternatives, fidelity, measure, rows, states
 from ampstate.operators.circuit import Circuit
 from ampstate.operators.gates import Gate, ccx, cp, cx
 from ampstate.plans import blocks, builders, checkpoint, planner
@@ -130,11 +131,40 @@ def test_measurement(spark):
     assert measure.is_classical(states.basis(spark, 3, 5), 5)
     shots = spark.createDataFrame([(i, (i + 0.5) / 10) for i in range(10)], "shot long, u double")
     assert [r["idx"] for r in measure.sample(state, shots, 1).orderBy("shot").collect()] == [0] * 5 + [3] * 5
+    deep = measure.sample(states.uniform(spark, 6), spark.range(64).select(F.col("id").alias("shot"), ((F.col("id") + 0.5) / 64).alias("u")), 2, 4)
+    assert [(r["shot"], r["idx"]) for r in deep.orderBy("shot").collect()] == [(i, i) for i in range(64)]
     z = {r["mask"]: r["value"] for r in measure.expect_z(state, [1, 3]).collect()}
     assert z[1] == pytest.approx(0)
     assert z[3] == pytest.approx(1)
 
 
+@pytest.mark.parametrize("how", [alternatives.path_amplitudes, alternatives.contracted_amplitudes])
+def test_amplitudes_without_a_state(spark, how):
+    for c in (MIXED, builders.qft(3, 5), builders.random_grid(2, 2, 5)):
+        want = ref.run(c)
+        outputs = list(range(0, 1 << c.n, 3))
+        got = {r["idx"]: complex(r["re"], r["im"]) for r in how(spark, c, outputs).collect()}
+        assert np.allclose([got.get(o, 0) for o in outputs], want[outputs])
+
+
+def test_untouched_blocks_keep_their_bytes(spark):
+    state = blocks.from_rows(rows.run(spark, Circuit(5, tuple(Gate("H", q) for q in range(5)))), Layout(5, 2, 1))
+    c = Circuit(5, (Gate("H", 0, (4,)), Gate("T", 1, (4, 3))))
+    assert blocks.takes_part(planner.plan(c, Layout(5, 2, 1))[0]) is not None
+    after = blocks.run(spark, c, Layout(5, 2, 1), state=state)
+    was, now = ({r["block_id"]: bytes(r["digest"]) for r in x.collect()} for x in (state, after.blocks))
+    assert [b for b in was if was[b] != now[b]] == [4, 5, 6, 7]
+    assert np.allclose(ref.dense(after.rows(), 5), ref.run(Circuit(5, (*(Gate("H", q) for q in range(5)), *c.gates))))
+
+
+def test_batches_of_gates_code_less(spark):
+    c, layout = builders.random_grid(2, 3, 8), Layout(6, 4, 1)
+    together, apart = (blocks.run(spark, c, layout, policy=Policy.fixed(1e-3), batch=b) for b in (True, False))
+    assert sum(m["lossy_events"] for m in together.metrics) < sum(m["lossy_events"] for m in apart.metrics)
+    ideal = rows.run(spark, c)
+    assert fidelity.exact(ideal, together.rows()).first()[0] > 0.98
+
+
 def test_bad_input():
     for make in (lambda: Gate("H", 1, (1,)), lambda: Gate("NOPE", 0), lambda: Gate("MATRIX", 0, (), (), (1, 1, 0, 1)), lambda: Circuit(63), lambda: Circuit(2, (Gate("H", 2),)), lambda: Layout(4, 3, 2)):
         with pytest.raises(ValueError):
