@@ -8,35 +8,39 @@ fingerprints share is dealt over several tasks, each with two blocks of them. Co
 contraction on one document of each fingerprint, so exact copies never meet each other anywhere.
 
 near_groups() finds texts whose five-word shingles have a Jaccard similarity of at least 0.8. Some ten bits of 64 differ
-then, so its fingerprints are longer: LANES words of 64 bits, of two-word shingles, which an edit changes least, cut into
-segments of WIDTH bits. Any one segment that differs in at most one bit brings two texts together under a variant; there is no
-guarantee for a pair, but ten segments miss one in some hundred at 0.8 and fewer above. Pairs that meet are compared by
-fingerprint and length; of what is left a text keeps its nearest few in each variant, and these are verified on the shingles.
+then, so its fingerprints are longer: LANES words of 64 bits, of two-word shingles, which an edit changes least, with two
+segments of WIDTH bits in each. Any one segment that differs in at most one bit brings two texts together under a variant; there
+is no guarantee for a pair, but ten segments miss one in some hundred at 0.8 and fewer above. An index row is 16 bytes whatever
+the text: the variant, some bits to compare by, and the text's number. Pairs of up to MANY texts under a variant are all taken;
+of more, by whole fingerprints, each text's nearest. What is left after fingerprints and lengths were compared is verified on
+the shingles.
 """
 
 from __future__ import annotations
 
-import functools
 from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ampstate.llm.common import BLANKS, written
+from ampstate.llm.common import written
 from ampstate.llm.hashing import STEP, code_points, grouped as batches_of, mixed, word_hashes
 
 BITS, HALF, LINK = 64, 32, 3
 
-#: Of near_groups(): lanes of 64 bits, two segments in each; the rest of the first lane holds the length.
+#: Of near_groups(): lanes of 64 bits, two segments in each. Of the 16 bits left in each, the first lane's hold the length, the
+#: next two lanes' go with every index row.
 LANES, WIDTH = 5, 24
+LANE_NAMES = [f"f{i}" for i in range(LANES)]
 SIZE, SIMILARITY = 5, 0.8
 NEAR = int(0.15 * (64 * LANES - 16))
 #: Steps of the length code for a doubling, and what a ratio of SIMILARITY takes.
 SCALE = 2000
-MANY = 32
+#: Most differing bits of the 31 that go with index rows, and most texts whose pairs are all taken.
+CLOSE, MANY = 9, 16
 APART = int(np.ceil(SCALE * -np.log2(SIMILARITY)))
 #: Whatever separates words, by code point.
 BLANK = np.zeros(128, bool)
@@ -77,25 +81,45 @@ def fingerprints(docs: DataFrame, size: int = 3) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(take, "doc_id long, fp long")
 
 
-def variants(nodes: DataFrame, lanes: list[str], width: int, each: int) -> DataFrame:
-    """key, node and lanes of each of a node's variants: key is the segment's number and struck bit over the rest of it."""
-    slot = F.explode(F.sequence(F.lit(0), F.lit(len(lanes) * each * width - 1))).alias("slot")
-    place = F.floor(F.col("slot") / width).cast("int")  # the segment
-    lane = F.element_at(F.array(*lanes), F.floor(place / each).cast("int") + 1)
-    segment = F.call_function("shiftrightunsigned", lane, (place % each) * width).bitwiseAND(F.lit((1 << width) - 1).cast("long"))
-    struck = segment.bitwiseAND(F.lit((1 << width) - 1).cast("long").bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("slot") % width)))
-    return nodes.select("node", *lanes, slot).select((F.col("slot").cast("long") * (1 << width) + struck).alias("key"), "node", *lanes)
+def variants(nodes: DataFrame) -> DataFrame:
+    """key, node and fp of each of a fingerprint's variants: key is its half's number and struck bit over the rest of the half."""
+    bit = F.explode(F.sequence(F.lit(0), F.lit(BITS - 1))).alias("bit")
+    half = F.when(F.col("bit") < HALF, F.col("fp").bitwiseAND(0xFFFFFFFF)).otherwise(F.shiftrightunsigned("fp", HALF))
+    struck = half.bitwiseAND(F.expr("4294967295L - shiftleft(1L, bit % 32)"))
+    return nodes.select("node", "fp", bit).select((F.col("bit").cast("long") * (1 << 32) + struck).alias("key"), "node", "fp")
+
+
+def index_rows(nodes: DataFrame) -> DataFrame:
+    """entry and node, of the variants of all segments: entry has from its highest bit on the number of segment and struck bit
+    (8 bits), the segment without it (24), the struck bit itself, and 31 bits to compare by."""
+    slot = F.explode(F.sequence(F.lit(0), F.lit(2 * LANES * WIDTH - 1))).alias("slot")
+    rest = F.shiftleft(F.shiftrightunsigned("f1", 48), 15).bitwiseOR(F.shiftrightunsigned("f2", 49))
+    lane = F.element_at(F.array(*LANE_NAMES), F.expr(f"cast(floor(slot / {2 * WIDTH}) as int) + 1"))
+    segment = F.call_function("shiftrightunsigned", lane, F.expr(f"cast(floor(slot / {WIDTH}) as int) % 2 * {WIDTH}")).bitwiseAND(F.lit((1 << WIDTH) - 1).cast("long"))
+    rows = nodes.select("node", *LANE_NAMES, slot).select("node", "slot", segment.alias("segment"), rest.alias("rest"))
+    place = F.expr(f"shiftleft(1L, slot % {WIDTH})")
+    own = F.when(F.col("segment").bitwiseAND(place) != 0, F.lit(1 << 31).cast("long")).otherwise(F.lit(0).cast("long"))
+    struck = F.col("segment").bitwiseAND(F.bitwise_not(place))
+    return rows.select(F.shiftleft(F.col("slot").cast("long"), 56).bitwiseOR(F.shiftleft(struck, 32)).bitwiseOR(own).bitwiseOR(F.col("rest")).alias("entry"), "node")
+
+
+def heavy_keys(spark: SparkSession, keys: DataFrame, heavy: int, sample: int) -> DataFrame:
+    """key and blocks of the keys that more than heavy rows have, by an estimate from one in sample of the nodes."""
+    known = keys.groupBy("key").count().where(F.col("count") * sample > heavy)
+    return written(spark, known.select("key", F.ceil(F.col("count") * sample / heavy).cast("int").alias("blocks")), "heavy")
 
 
-def dealt(spark: SparkSession, nodes: DataFrame, keyed: Callable[[DataFrame], DataFrame], heavy: int, sample: int) -> DataFrame:
-    """(key, pair, node, lanes) rows, those of a (key, pair) side by side in one task.
+def sampled(nodes: DataFrame, sample: int) -> DataFrame:
+    return nodes.where(F.pmod(F.xxhash64("node"), F.lit(sample)) == 0)
 
-    A key is heavy if so many nodes share it, by an estimate from one in sample of them; its nodes stand in blocks, and a
-    pair is two of the blocks. That only decides how rows are dealt, never what is compared.
+
+def dealt(rows: DataFrame, known: DataFrame) -> DataFrame:
+    """(key, pair, node, lanes) rows from (key, node, lanes), those of a (key, pair) side by side in one task.
+
+    The nodes of a heavy key stand in blocks, and a pair is two of the blocks. That only decides how rows are dealt, never what
+    is compared.
     """
-    known = keyed(nodes.where(F.pmod(F.xxhash64("node"), F.lit(sample)) == 0)).groupBy("key").count().where(F.col("count") * sample > heavy)
-    known = written(spark, known.select("key", F.ceil(F.col("count") * sample / heavy).cast("int").alias("blocks")), "heavy")
-    rows, n = keyed(nodes), known.count()
+    n = known.count()
     if not n:
         return rows.select("key", F.lit(0).alias("pair"), *rows.columns[1:]).repartition("key").sortWithinPartitions("key")
     both = rows.join(F.broadcast(known) if n <= 50_000 else known, "key", "left")  # 12 bytes a row
@@ -132,6 +156,7 @@ def each_run(batches: Iterator[pa.RecordBatch], work: Callable[[np.ndarray, np.n
     rest: list[np.ndarray] | None = None
 
     def edges(columns: list[np.ndarray], cuts: np.ndarray) -> pa.RecordBatch:
+        """Of the runs that start at cuts."""
         full = np.diff(cuts, append=len(columns[0])) > 1
         kept = np.repeat(full, np.diff(cuts, append=len(columns[0])))
         keys, _, nodes, *lanes = (c[kept] for c in columns)
@@ -169,7 +194,7 @@ def linked(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.nd
 
 def links(spark: SparkSession, nodes: DataFrame, heavy: int = 4096, sample: int = 32) -> DataFrame:
     """(u, v) edges between nodes of distinct fingerprints (node, fp) within LINK bits: enough to connect all that are linked."""
-    rows = dealt(spark, nodes, lambda x: variants(x, ["fp"], HALF, 2), heavy, sample)
+    rows = dealt(variants(nodes), heavy_keys(spark, variants(sampled(nodes, sample)), heavy, sample))
     return rows.mapInArrow(lambda batches: each_run(batches, linked), "u long, v long").distinct()
 
 
@@ -245,9 +270,6 @@ def signature(words: np.ndarray) -> list[int]:
     return np.concatenate([[own.sum(dtype=np.uint64)], lanes]).astype(np.uint64).view(np.int64).tolist()
 
 
-LANE_NAMES = [f"f{i}" for i in range(LANES)]
-
-
 def signatures(docs: DataFrame) -> DataFrame:
     """doc_id, whole and the lanes of every row of docs(doc_id, text), in one pass."""
 
@@ -267,35 +289,94 @@ def apart(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     return np.where(longer, 64 * LANES, d)
 
 
-def nearest(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.ndarray, reach: int) -> tuple[np.ndarray, np.ndarray]:
-    """Of each run, pairs within NEAR bits: for each text its reach nearest, in a run of over MANY its nearest.
+def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """From sorted (entry, node) rows: u, v of what is close under a variant, and u, key of each text under a crowded one.
 
     Texts with equal segments share all variants of them, so these meet under the first one only.
     """
-    sizes, slots = np.diff(starts, append=len(nodes)), (keys >> WIDTH).astype(np.int64)
-    lane, bit = slots // (2 * WIDTH), slots % (2 * WIDTH)
-    own = (np.take_along_axis(lanes, lane[:, None], 1)[:, 0] >> bit.astype(np.uint64)) & np.uint64(1)
-    first = slots % WIDTH == 0
-    two = starts[sizes == 2]
-    two = two[first[two] | (own[two] != own[two + 1])]
-    two = two[apart(lanes[two], lanes[two + 1]) <= NEAR]
-    u, v = [nodes[two]], [nodes[two + 1]]
-    for i, n in zip(starts[sizes > 2], sizes[sizes > 2], strict=True):
-        if not first[i] and (own[i : i + n] == own[i]).all():
+    rest: tuple[np.ndarray, np.ndarray] | None = None
+    names, few = ["u", "v", "key"], np.arange(MANY)
+    wide, ones = np.uint64(32), np.uint64((1 << 31) - 1)
+
+    def take(entry: np.ndarray, node: np.ndarray) -> pa.RecordBatch:
+        key = entry >> wide
+        begin = np.append(0, np.flatnonzero(np.diff(key)) + 1)
+        size = np.diff(begin, append=len(key))
+        own, bits = (entry >> np.uint64(31)) & np.uint64(1), entry & ones
+        u, v = [], []
+        for gap in few[1 : int(size.max(initial=0))]:  # pairs that stand so many rows apart
+            at = np.flatnonzero(np.repeat((size > gap) & (size <= MANY), size))
+            at = at[at + gap < len(key)]
+            at = at[key[at] == key[at + gap]]
+            at = at[((key[at] >> np.uint64(WIDTH)) % np.uint64(WIDTH) == 0) | (own[at] != own[at + gap])]
+            at = at[np.bitwise_count(bits[at] ^ bits[at + gap]) <= CLOSE]
+            u.append(node[at])
+            v.append(node[at + gap])
+        two = np.stack([np.concatenate([*u, node[:0]]), np.concatenate([*v, node[:0]])], 1)
+        two = np.unique(np.sort(two, axis=1), axis=0)
+        many = np.repeat(size > MANY, size)
+        no_key, no_node = np.full(len(two), None), np.full(int(many.sum()), None)
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate([two[:, 0], node[many]])), pa.array([*two[:, 1].tolist(), *no_node], pa.int64()), pa.array([*no_key, *key[many].tolist()], pa.int64())], names=names)
+
+    for batch in batches:
+        entry, node = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64), batch.column(1).to_numpy(zero_copy_only=False)
+        if rest is not None:
+            entry, node = np.concatenate([rest[0], entry]), np.concatenate([rest[1], node])
+        if not len(entry):
+            continue
+        last = int(np.argmax(entry >> wide == entry[-1] >> wide))  # the last key may go on
+        rest = entry[last:], node[last:]
+        if last:
+            yield take(entry[:last], node[:last])
+    if rest is not None:
+        yield take(*rest)
+
+
+def nearest(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of each run, a pair for each text: that with its nearest within NEAR bits."""
+    slots = (keys >> WIDTH).astype(np.int64)
+    own = (np.take_along_axis(lanes, (slots // (2 * WIDTH))[:, None], 1)[:, 0] >> (slots % (2 * WIDTH)).astype(np.uint64)) & np.uint64(1)
+    u, v = [nodes[:0]], [nodes[:0]]
+    for i, n in zip(starts, np.diff(starts, append=len(nodes)), strict=True):
+        first = slots[i] % WIDTH == 0
+        if not first and (own[i : i + n] == own[i]).all():
             continue
-        some, few = lanes[i : i + n], reach if n <= MANY else 1
+        some = lanes[i : i + n]
         for a in range(0, n, 64):
             d = apart(some[a : a + 64, None, :], some[None, :, :])
             d[np.arange(len(d)), a + np.arange(len(d))] = 64 * LANES
-            if not first[i]:
+            if not first:
                 d[own[i + a : i + a + len(d), None] == own[None, i : i + n]] = 64 * LANES
-            best = np.argpartition(d, few - 1, 1)[:, :few] if n > few else np.broadcast_to(np.arange(n), (len(d), n))
-            row, column = np.nonzero(np.take_along_axis(d, best, 1) <= NEAR)
+            best = d.argmin(1)
+            row = np.flatnonzero(d[np.arange(len(d)), best] <= NEAR)
             u.append(nodes[i + a + row])
-            v.append(nodes[i + best[row, column]])
+            v.append(nodes[i + best[row]])
     return np.concatenate(u), np.concatenate(v)
 
 
+def pairs_of(spark: SparkSession, nodes: DataFrame, heavy: int, sample: int) -> DataFrame:
+    """(u, v) of nodes (node, lanes) that may be similar, by fingerprints and lengths."""
+    key = F.shiftrightunsigned("entry", 32).alias("key")
+    known = heavy_keys(spark, index_rows(sampled(nodes, sample)).select(key), heavy, sample)
+    rows, n = index_rows(nodes), known.count()
+    hot = rows.select(key, "node").join(F.broadcast(known), "key") if n else None
+    if n:
+        rows = rows.withColumn("key", key).join(F.broadcast(known), "key", "left_anti")
+    met = rows.select("entry", "node").repartition(F.shiftrightunsigned("entry", 32)).sortWithinPartitions("entry").mapInArrow(close, "u long, v long, key long")
+    met = written(spark, met, "met")
+    crowded = met.where("v is null").select("key", F.col("u").alias("node"))
+    if n:
+        crowded = crowded.union(hot.select("key", "node"))
+    near = dealt(crowded.join(nodes, "node").select("key", "node", *LANE_NAMES), known).mapInArrow(lambda batches: each_run(batches, nearest), "u long, v long")
+    both = written(spark, met.where("v is not null").select("u", "v").union(near).where("u <> v").distinct(), "pairs")
+    left, right = (nodes.select(F.col("node").alias(x), F.struct(*LANE_NAMES).alias(f"{x}_lanes")) for x in ("u", "v"))
+    low = F.lit((1 << 48) - 1).cast("long")
+    differ = lambda i: F.col(f"u_lanes.f{i}").bitwiseXOR(F.col(f"v_lanes.f{i}"))
+    bits = sum((F.bit_count(differ(i)) for i in range(1, LANES)), F.bit_count(differ(0).bitwiseAND(low)))
+    longer = F.abs(F.shiftrightunsigned("u_lanes.f0", 48) - F.shiftrightunsigned("v_lanes.f0", 48))
+    return written(spark, both.join(left, "u").join(right, "v").where((bits <= NEAR) & (longer <= APART)).select("u", "v"), "near")
+
+
 def verified(docs: DataFrame, pairs: DataFrame, spark: SparkSession) -> DataFrame:
     """The (u, v) pairs of doc_ids whose texts' sets of shingles, as 32-bit hashes, are similar enough."""
 
@@ -314,7 +395,7 @@ def verified(docs: DataFrame, pairs: DataFrame, spark: SparkSession) -> DataFram
     return pairs.join(left, "u").join(right, "v").where(both >= SIMILARITY * (F.size("a") + F.size("b") - both)).select("u", "v")
 
 
-def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample: int = 32, reach: int = 2) -> DataFrame:
+def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample: int = 32) -> DataFrame:
     """doc_id and component_id, the smallest doc_id of its group, of every row of docs(doc_id, text) with a doc_id.
 
     Texts with the same set of five-word shingles are one group, and so are those that links of a Jaccard similarity of at
@@ -323,9 +404,7 @@ def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample:
     """
     made = written(spark, signatures(docs.where("doc_id is not null")), "signatures")
     nodes = written(spark, made.groupBy("whole", *LANE_NAMES).agg(F.min("doc_id").alias("node")), "nodes")
-    rows = dealt(spark, nodes, lambda x: variants(x, LANE_NAMES, WIDTH, 2), heavy, sample)
-    pairs = written(spark, rows.mapInArrow(lambda batches: each_run(batches, functools.partial(nearest, reach=reach)), "u long, v long").where("u <> v").distinct(), "pairs")
-    tree = components(spark, verified(docs, pairs, spark))
+    tree = components(spark, verified(docs, pairs_of(spark, nodes, heavy, sample), spark))
     named = nodes.join(tree, "node", "left").select("whole", *LANE_NAMES, F.coalesce("root", "node").alias("component_id"))
     named = written(spark, named, "named")
     return made.join(named, ["whole", *LANE_NAMES]).select("doc_id", "component_id")
