@@ -6,7 +6,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, BinaryType, DoubleType
+from pyspark.sql.types import ArrayType, BinaryType, DoubleType, IntegerType
 
 from ampstate.codecs import Bound, get
 from ampstate.codecs.base import decode_any, keep_bits
@@ -29,6 +29,19 @@ def amp_decode(frames: pd.Series) -> pd.Series:
     return frames.map(lambda b: None if b is None else decode_any(bytes(b)).tolist())
 
 
+@F.pandas_udf(BinaryType())
+def amp_encode(values: pd.Series, codec: pd.Series, delta: pd.Series) -> pd.Series:
+    made = [None if v is None else get(c).encode(np.asarray(v, np.float64), Bound.rel(float(d))) for v, c, d in zip(values, codec, delta, strict=True)]
+    return pd.Series(made, dtype=object)
+
+
+@F.pandas_udf(IntegerType())
+def xor_code(value: pd.Series, before: pd.Series) -> pd.Series:
+    """Leading bytes, 3 at most, that a double shares with another one."""
+    diff = value.to_numpy(np.float64).view(np.uint64) ^ before.to_numpy(np.float64).view(np.uint64)
+    return pd.Series(sum((diff < np.uint64(1) << np.uint64(64 - 8 * k)).astype(np.int32) for k in (1, 2, 3)))
+
+
 @F.pandas_udf(DoubleType())
 def amp_truncate(values: pd.Series, delta: pd.Series) -> pd.Series:
     from ampstate.codecs.bitplane import cut
@@ -64,6 +77,15 @@ class RandomGates:
         yield from rows_of(builders.random_grid(rows, cols, depth))
 
 
+@F.udtf(returnType=GATES)
+class QaoaGates:
+    """One layer on the circle where each qubit is joined with the next two."""
+
+    def eval(self, n: int, gamma: float, beta: float):
+        edges = sorted({(min(i, (i + d) % n), max(i, (i + d) % n), 1.0) for i in range(n) for d in (1, 2)})
+        yield from rows_of(builders.qaoa(n, edges, [gamma], [beta]))
+
+
 @F.udtf(returnType="pos int, value double")
 class BlockValues:
     def eval(self, payload: bytes):
@@ -73,8 +95,10 @@ class BlockValues:
 def all(spark: SparkSession) -> None:  # noqa: A001
     from ampstate.sources.gatelist import GateList
 
+    spark.udf.register("amp_encode", amp_encode)
     spark.udf.register("amp_decode", amp_decode)
+    spark.udf.register("xor_code", xor_code)
     spark.udf.register("amp_truncate", amp_truncate)
-    for name, f in (("qft_gates", QftGates), ("search_gates", SearchGates), ("random_gates", RandomGates), ("block_values", BlockValues)):
+    for name, f in (("qft_gates", QftGates), ("search_gates", SearchGates), ("random_gates", RandomGates), ("qaoa_gates", QaoaGates), ("block_values", BlockValues)):
         spark.udtf.register(name, f)
     spark.dataSource.register(GateList)

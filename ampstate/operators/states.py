@@ -20,6 +20,12 @@ def uniform(spark: SparkSession, n: int) -> DataFrame:
     return spark.range(1 << n).select(F.col("id").alias("idx"), F.lit(2.0 ** (-n / 2)).alias("re"), F.lit(0.0).alias("im"))
 
 
+def view(state: DataFrame, name: str = "state") -> DataFrame:
+    """The state under a name that SQL can read."""
+    state.createOrReplaceTempView(name)
+    return state
+
+
 def numbered(df: DataFrame, order: list[str], name: str = "idx") -> DataFrame:
     """df with 0, 1, 2 ... in the order of some columns, without gathering it: range partitions are sorted and written,
     counted, and each gets the rows before it as an offset."""

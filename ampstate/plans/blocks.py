@@ -25,7 +25,7 @@ from ampstate.operators.metrics import exchange_seconds
 from ampstate.plans import planner
 from ampstate.plans.adaptive import BudgetExceeded, Policy
 from ampstate.plans.cache import LruBlockCache
-from ampstate.plans.segments import Layout, control_mask, rank_of
+from ampstate.plans.segments import Layout, control_mask, control_predicate, rank_of
 from ampstate.schema import BLOCK_ROW, STATE_ROW
 from ampstate.sources.shared import dropped, written_at
 
@@ -78,6 +78,43 @@ def basis(spark: SparkSession, layout: Layout, index: int = 0, codec: str = "los
     return spark.createDataFrame([tuple(bytearray(v) if isinstance(v, bytes) else v for v in row)], BLOCK_ROW)
 
 
+def write_ranks(blocks: DataFrame, layout: Layout, path: str) -> None:
+    """Blocks in a folder for each rank, not compressed again."""
+    kept = blocks.withColumn("rank", rank_of(F.col("block_id"), layout))
+    kept.write.mode("overwrite").option("compression", "uncompressed").partitionBy("rank").parquet(path)
+
+
+def read_ranks(spark: SparkSession, path: str, which: Column | None = None) -> DataFrame:
+    """Blocks of the ranks that a predicate on rank names; other folders are not listed."""
+    found = spark.read.schema(f"{BLOCK_ROW}, rank int").parquet(path)
+    return found if which is None else found.where(which)
+
+
+def exchange_apply(blocks: DataFrame, gate: Gate, layout: Layout, codec: str = "bitplane", bound: Bound | None = None) -> DataFrame:
+    """A gate that mixes two blocks, as a cogroup of the blocks with the target's bit off and those with it on, by the lower
+    one's number. Blocks that controls exclude pass by."""
+    if gate.target < layout.log2_b:
+        raise ValueError("only for targets above the offset")
+    bound = bound or Bound.lossless()
+    bit, inside = 1 << (gate.target - layout.log2_b), sum(1 << c for c in gate.controls if c < layout.log2_b)
+    touched, rest = blocks.where(control_predicate(gate, layout)), blocks.where(~control_predicate(gate, layout))
+    low = F.col("block_id").bitwiseAND(F.lit(~bit).cast("long"))
+    off = F.col("block_id").bitwiseAND(F.lit(bit).cast("long")) == 0
+    first, second = (touched.where(on).select(low.alias(f"low{k}"), F.col("codec").alias(f"codec{k}"), F.col("payload").alias(f"payload{k}")) for k, on in enumerate((off, ~off)))
+
+    def pair(key: tuple, first: pa.Table, second: pa.Table) -> pa.Table:
+        amps = []
+        for t in (first, second):
+            amps.append(get(t.column(1)[0].as_py()).decode(t.column(2)[0].as_py()).view(np.complex128).copy() if t.num_rows else np.zeros(layout.block, np.complex128))
+        update_two(*amps, gate, inside)
+        number = key[0].as_py()
+        rows = [block_row(b, x, codec, 0, bound.value, get(codec).encode(x.view(np.float64), bound)) for b, x in zip((number, number | bit), amps, strict=True) if x.any()]
+        return pa.table([list(c) for c in zip(*rows, strict=True)] if rows else [[] for _ in ARROW_BLOCK], schema=ARROW_BLOCK)
+
+    done = first.groupBy("low0").cogroup(second.groupBy("low1")).applyInArrow(pair, BLOCK_ROW)
+    return done.unionByName(rest.select(*BLOCK_COLUMNS))
+
+
 def slice_blocks(blocks: DataFrame, low: int, high: int) -> DataFrame:
     return blocks.where(F.col("block_id").between(low, high))
 
@@ -389,8 +426,6 @@ def dedup_apply(blocks: DataFrame, gate: Gate, layout: Layout, codec: str = "bit
         raise ValueError("only for targets inside blocks")
     bound = bound or Bound.lossless()
     inside = sum(1 << c for c in gate.controls if c < layout.log2_b)
-    from ampstate.plans.segments import control_predicate
-
     touched, rest = blocks.where(control_predicate(gate, layout)), blocks.where(~control_predicate(gate, layout))
 
     def compute(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

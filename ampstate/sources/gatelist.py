@@ -9,8 +9,9 @@ Empty lines and those that start with # are left out.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 
-from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceWriter, InputPartition, WriterCommitMessage
 
 
 def parse(line: str, step: int) -> tuple | None:
@@ -34,6 +35,9 @@ class GateList(DataSource):
     def reader(self, schema) -> DataSourceReader:
         return GateListReader(self.options["path"].split(","))
 
+    def writer(self, schema, overwrite: bool) -> DataSourceWriter:
+        return GateListWriter(self.options["path"])
+
 
 class GateListReader(DataSourceReader):
     """A partition a file: the order of gates is the order of lines."""
@@ -55,3 +59,52 @@ class GateListReader(DataSourceReader):
                 if row:
                     step += 1
                     yield row
+
+
+@dataclass
+class Written(WriterCommitMessage):
+    path: str
+    gates: int
+
+
+class GateListWriter(DataSourceWriter):
+    """A file a partition, gates in order of step; a file gets its name when its task is committed."""
+
+    def __init__(self, folder: str):
+        self.folder = folder
+
+    def write(self, rows: Iterator) -> Written:
+        import uuid
+
+        from pyarrow import fs
+
+        lines = []
+        for r in sorted(rows, key=lambda r: r["step"]):
+            words = [r["name"], str(r["target"])]
+            if r["controls"]:
+                words.append("c=" + ",".join(map(str, r["controls"])))
+            if r["params"]:
+                words.append("p=" + ",".join(repr(float(p)) for p in r["params"]))
+            lines.append(" ".join(words))
+        place, path = fs.FileSystem.from_uri(self.folder)
+        place.create_dir(path, recursive=True)
+        name = f"{path}/.{uuid.uuid4().hex}.gates.tmp"
+        with place.open_output_stream(name) as f:
+            f.write("".join(f"{x}\n" for x in lines).encode())
+        return Written(name, len(lines))
+
+    def commit(self, messages: list[Written | None]) -> None:
+        from pyarrow import fs
+
+        place, path = fs.FileSystem.from_uri(self.folder)
+        for i, m in enumerate(messages):
+            if m is not None:
+                place.move(m.path, f"{path}/part-{i:05d}.gates")
+
+    def abort(self, messages: list[Written | None]) -> None:
+        from pyarrow import fs
+
+        place, _ = fs.FileSystem.from_uri(self.folder)
+        for m in messages:
+            if m is not None:
+                place.delete_file(m.path)

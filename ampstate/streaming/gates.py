@@ -7,7 +7,13 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ampstate.operators.circuit import Circuit
+from ampstate.operators.gates import Gate
+from ampstate.plans import blocks
+from ampstate.plans.adaptive import Policy
 from ampstate.plans.builders import event_gates
+from ampstate.plans.segments import Layout
+from ampstate.schema import BLOCK_ROW
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -58,6 +64,53 @@ def match_requests(gates: DataFrame, requests: DataFrame, within: str = "10 minu
     return gates.join(requests, on)
 
 
+def rolling_bytes(df: DataFrame, size: str = "1 hour", slide: str = "15 minutes") -> DataFrame:
+    """Bytes and ratio of written blocks (ts, raw_bytes, cb_bytes) over a sliding window: the footprint while a run goes on."""
+    return df.groupBy(F.window("ts", size, slide)).agg(F.sum("cb_bytes").alias("bytes"), (F.sum("raw_bytes") / F.sum("cb_bytes")).alias("ratio"))
+
+
+def late_rows(df: DataFrame, until: str) -> DataFrame:
+    """Rows of a batch that a watermark at until leaves out, to be counted or kept aside."""
+    return df.where(F.col("ts") < F.lit(until).cast("timestamp"))
+
+
 def each_batch(df: DataFrame, apply: Callable[[DataFrame, int], None], checkpoint: str):
     """Runs apply on every micro-batch in order; what is there is taken and the stream ends."""
     return df.writeStream.foreachBatch(apply).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+
+
+def committed(spark: SparkSession, folder: str) -> tuple[int, DataFrame | None]:
+    """The last batch whose state stands in a folder, and that state's blocks; -1 and None before the first."""
+    place = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    fs = place.getFileSystem(spark._jsc.hadoopConfiguration())
+    names = [x.getPath().getName() for x in fs.listStatus(place)] if fs.exists(place) else []
+    done = [int(n.split("-")[1]) for n in names if n.startswith("done-")]
+    if not done:
+        return -1, None
+    return max(done), spark.read.schema(BLOCK_ROW).parquet(f"{folder}/state-{max(done)}")
+
+
+def commit_batch(batch: DataFrame, batch_id: int, n: int, layout: Layout, folder: str, policy: Policy | None = None, most: int = 100_000) -> bool:
+    """Applies a batch's gates, in order of (ts, event_id), to the state in a folder; False if this batch was committed before.
+
+    The new state stands beside the old one and counts once its mark is written, so a batch that is run again after a failure
+    is applied exactly once. A batch has at most most gates, as they come to the driver.
+    """
+    spark = batch.sparkSession
+    last, state = committed(spark, folder)
+    if last >= batch_id:
+        return False
+    rows = batch.orderBy("ts", "event_id").select("name", "target", "controls").limit(most + 1).collect()
+    if len(rows) > most:
+        raise ValueError(f"more than {most} gates in a batch")
+    circuit = Circuit(n, tuple(Gate(r["name"], r["target"], tuple(r["controls"])) for r in rows))
+    state = blocks.basis(spark, layout) if state is None else state
+    after = blocks.run(spark, circuit, layout, policy=policy, state=state).blocks if rows else state
+    after.write.mode("overwrite").option("compression", "uncompressed").parquet(f"{folder}/state-{batch_id}")
+    spark.createDataFrame([(batch_id, len(rows))], "batch long, gates long").coalesce(1).write.mode("overwrite").parquet(f"{folder}/done-{batch_id}")
+    return True
+
+
+def run_blocks(gates: DataFrame, n: int, layout: Layout, folder: str, checkpoint: str, policy: Policy | None = None):
+    """A shared state kept by a stream of gates: each micro-batch is committed under its number."""
+    return each_batch(gates, lambda batch, batch_id: commit_batch(batch, batch_id, n, layout, folder, policy) and None, checkpoint)
