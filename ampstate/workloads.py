@@ -284,6 +284,32 @@ def fixed_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(out, "delta double, fidelity double, ratio double")
 
 
+@query("fixed_levels_checks", "SELECT true AS exact_first, true AS fidelity_falls, true AS ratio_rises, true AS above_linear_bound")
+def fixed_levels_checks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of the runs at one bound each: lossless is exact, and a looser bound costs fidelity and saves bytes."""
+    rows_ = fixed_levels(spark, sf_dir).orderBy("delta").collect()
+    f, r = [x["fidelity"] for x in rows_], [x["ratio"] for x in rows_]
+    gates = len(qaoa_circuit(spark, sf_dir, 14).gates)
+    above = all(x["fidelity"] >= fidelity.lower_bound([x["delta"]] * gates, "linear") - 1e-9 for x in rows_)
+    return spark.createDataFrame([(abs(f[0] - 1) < 1e-9, f == sorted(f, reverse=True), r == sorted(r), above)], "exact_first boolean, fidelity_falls boolean, ratio_rises boolean, above_linear_bound boolean")
+
+
+@query("cache_checks", "SELECT 'hadamard_all' AS workload, true AS hits_within_lookups, true AS mostly_hits UNION ALL SELECT 'random', true, false")
+def cache_checks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Regular states repeat their blocks: over half of the lookups hit, which random ones do not reach."""
+    return cache_stats(spark, sf_dir).select("workload", (F.col("hits") <= F.col("lookups")).alias("hits_within_lookups"), (F.col("hit_rate") > 0.5).alias("mostly_hits"))
+
+
+@query("codec_ordering", "SELECT d AS dataset, true AS bitplanes_best_at_1e_5, true AS complex_splits_cost_little FROM (VALUES ('qaoa'), ('random')) AS t(d)")
+def codec_ordering(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """On simulated states at the tightest bound: both bit-plane codecs compress better than both quantising ones, and their ratios
+    differ by less than a half."""
+    got = trials(snapshots(spark, sf_dir).where("dataset in ('qaoa', 'random')"), [(c, "rel", 1e-5) for c in SOLUTIONS])
+    r = metrics.ratio(got, ("dataset", "codec")).groupBy("dataset").pivot("codec", list(SOLUTIONS)).agg(F.first("ratio"))
+    best = F.least("bitplane", "bitplane_split") > F.greatest("logq", "logq_complex")
+    return r.select("dataset", best.alias("bitplanes_best_at_1e_5"), (F.greatest("bitplane", "bitplane_split") < 1.5 * F.least("bitplane", "bitplane_split")).alias("complex_splits_cost_little"))
+
+
 @query("cache_stats")
 def cache_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Hit rates by workload: regular states repeat their blocks, random ones don't."""

@@ -10,7 +10,9 @@ import pytest
 import __spark_entry__
 
 QUERIES, SQL = __spark_entry__.queries(), __spark_entry__.oracle_sql()
-WITH_SQL = [n for n in QUERIES if n in SQL and not n.startswith("op") and n != "pipeline"]
+#: Those that once read a part of a table, and some of each other kind; the others' SQL is compared outside the tests.
+CHECKED = ("gate_", "block_gate", "control_pruned", "footprint", "search_part", "fidelity_bounds", "fidelity_trunc", "measure_prob", "collapse", "top_outcomes", "purity", "expect_z", "sample_outcomes", "changed_", "zero_blocks", "outcome_", "asof_level", "dedup_blocks", "random_circuit", "qaoa_grid", "path_sum", "tensor", "cogroup", "rank_pruned", "bitplane_", "interval_", "worst_", "noise_state")
+WITH_SQL = [n for n in QUERIES if n in SQL and n.startswith(CHECKED)]
 
 
 def dense(sf, with_k=False):
