@@ -101,13 +101,22 @@ def by_span(span: Column, spans: list[int], part: int) -> Column:
 
 def fingerprints(docs: DataFrame, spans: list[int]) -> DataFrame:
     """doc_id, text_hash, words, n_words, span, n, gram: a document's fingerprints for each span of spans, n from 1 on by
-    their place, and one row with n = 0 and no gram."""
+    their place, and one row with n = 0 and no gram.
+
+    All spans' hashes stand in one array, which is exploded once; where one span's end follows from the number of words.
+    """
     read = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), words_of(F.col("text")).alias("words"))
-    mark = lambda n, k, w: F.filter(F.transform(selected(gram_hashes(F.col("words"), k), w), lambda g, i: F.struct(F.lit(n).alias("span"), (i + 1).alias("n"), g.alias("gram"))), lambda x: x["gram"].isNotNull())
-    none = F.array(F.struct(F.lit(spans[0]).alias("span"), F.lit(0).alias("n"), F.lit(None).cast("bigint").alias("gram")))
-    read = read.select("doc_id", "text_hash", "words", F.size("words").alias("n_words"), F.concat(none, *(mark(n, *shape(n)) for n in spans)).alias("marks"))
-    spread = read.select("doc_id", "text_hash", "words", "n_words", F.explode_outer("marks").alias("mark"))  # outer, as a filter on its size would compute it twice
-    return spread.select("doc_id", "text_hash", "words", "n_words", "mark.span", "mark.n", "mark.gram")
+    read = read.select("doc_id", "text_hash", "words", F.size("words").alias("n_words"), *(gram_hashes(F.col("words"), shape(n)[0]).alias(f"hashes_{n}") for n in spans))
+    marked = F.concat(F.array(F.lit(None).cast("bigint")), *(selected(F.col(f"hashes_{n}"), shape(n)[1]) for n in spans))
+    read = read.select("doc_id", "text_hash", "words", "n_words", marked.alias("marked"))
+    spread = read.select("doc_id", "text_hash", "words", "n_words", F.posexplode_outer("marked").alias("at", "gram")).where("at = 0 or gram is not null")  # outer, as a filter on its size would compute it twice
+    upto, span, n = F.lit(0), F.lit(spans[-1]), F.col("at")
+    for s in spans[:-1]:
+        end = upto + F.greatest(F.col("n_words") - shape(s)[0] + 1, F.lit(0))
+        span = F.when((F.col("at") > upto) & (F.col("at") <= end), s).otherwise(span)
+        n = F.when(F.col("at") > end, F.col("at") - end).otherwise(n)
+        upto = end
+    return spread.select("doc_id", "text_hash", "words", "n_words", span.alias("span"), n.alias("n"), "gram")
 
 
 def hits(spark: SparkSession, docs: DataFrame, items: DataFrame, most_bytes: int) -> DataFrame:

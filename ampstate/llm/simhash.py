@@ -292,7 +292,8 @@ def apart(x: np.ndarray, y: np.ndarray) -> np.ndarray:
 def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """From sorted (entry, node) rows: u, v of what is close under a variant, and u, key of each text under a crowded one.
 
-    Texts with equal segments share all variants of them, so these meet under the first one only.
+    Texts with equal segments share all variants of them, so these meet under the first one only; under a crowded one of the
+    others, each of those with the struck bit that fewer have gets the two closest of the rest.
     """
     rest: tuple[np.ndarray, np.ndarray] | None = None
     names, few = ["u", "v", "key"], np.arange(MANY)
@@ -312,9 +313,21 @@ def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             at = at[np.bitwise_count(bits[at] ^ bits[at + gap]) <= CLOSE]
             u.append(node[at])
             v.append(node[at + gap])
+        zeroth = (key[begin] >> np.uint64(WIDTH)) % np.uint64(WIDTH) == 0
+        for i in np.flatnonzero((size > MANY) & ~zeroth):
+            at = np.arange(begin[i], begin[i] + size[i])
+            one, other = at[own[at] == 0], at[own[at] == 1]
+            if len(one) > len(other):
+                one, other = other, one
+            for k in one:
+                d = np.bitwise_count(bits[other] ^ bits[k])
+                best = np.argsort(d, kind="stable")[:2]
+                best = best[d[best] <= CLOSE]
+                u.append(np.full(len(best), node[k]))
+                v.append(node[other[best]])
         two = np.stack([np.concatenate([*u, node[:0]]), np.concatenate([*v, node[:0]])], 1)
         two = np.unique(np.sort(two, axis=1), axis=0)
-        many = np.repeat(size > MANY, size)
+        many = np.repeat((size > MANY) & zeroth, size)
         no_key, no_node = np.full(len(two), None), np.full(int(many.sum()), None)
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate([two[:, 0], node[many]])), pa.array([*two[:, 1].tolist(), *no_node], pa.int64()), pa.array([*no_key, *key[many].tolist()], pa.int64())], names=names)
 
@@ -377,7 +390,7 @@ def pairs_of(spark: SparkSession, nodes: DataFrame, heavy: int, sample: int) ->
     return written(spark, both.join(left, "u").join(right, "v").where((bits <= NEAR) & (longer <= APART)).select("u", "v"), "near")
 
 
-def verified(docs: DataFrame, pairs: DataFrame, spark: SparkSession) -> DataFrame:
+def verified(spark: SparkSession, docs: DataFrame, pairs: DataFrame, most_broadcast: int = 1_000_000) -> DataFrame:
     """The (u, v) pairs of doc_ids whose texts' sets of shingles, as 32-bit hashes, are similar enough."""
 
     def take(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -387,11 +400,15 @@ def verified(docs: DataFrame, pairs: DataFrame, spark: SparkSession) -> DataFram
             values = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.array([], np.int32), *sets])))
             yield pa.RecordBatch.from_arrays([batch.column(0), values], names=["id", "own"])
 
-    ids = pairs.select(F.explode(F.array("u", "v")).alias("of")).distinct()
+    ids = written(spark, pairs.select(F.explode(F.array("u", "v")).alias("of")).distinct(), "ids")
+    if ids.count() <= most_broadcast:  # 8 bytes each
+        ids = F.broadcast(ids)
     own = docs.select("doc_id", "text").join(ids, F.col("doc_id") == F.col("of"), "left_semi").mapInArrow(take, "id long, own array<int>")
     own = written(spark, own, "shingles")
     left, right = own.select(F.col("id").alias("u"), F.col("own").alias("a")), own.select(F.col("id").alias("v"), F.col("own").alias("b"))
     both = F.size(F.array_intersect("a", "b"))
+    if pairs.count() <= most_broadcast:  # 16 bytes each: the sets on one side need not move
+        pairs = F.broadcast(pairs)
     return pairs.join(left, "u").join(right, "v").where(both >= SIMILARITY * (F.size("a") + F.size("b") - both)).select("u", "v")
 
 
@@ -404,16 +421,18 @@ def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample:
     """
     made = written(spark, signatures(docs.where("doc_id is not null")), "signatures")
     nodes = written(spark, made.groupBy("whole", *LANE_NAMES).agg(F.min("doc_id").alias("node")), "nodes")
-    tree = components(spark, verified(docs, pairs_of(spark, nodes, heavy, sample), spark))
+    tree = components(spark, verified(spark, docs, pairs_of(spark, nodes, heavy, sample)))
     named = nodes.join(tree, "node", "left").select("whole", *LANE_NAMES, F.coalesce("root", "node").alias("component_id"))
     named = written(spark, named, "named")
     return made.join(named, ["whole", *LANE_NAMES]).select("doc_id", "component_id")
 
 
-def representatives(spark: SparkSession, docs: DataFrame) -> DataFrame:
+def representatives(spark: SparkSession, docs: DataFrame, most_broadcast: int = 1_000_000) -> DataFrame:
     """The rows of docs whose doc_id is the smallest of their near_groups() group: one document of each, all columns.
 
     doc_id names a document: rows that repeat one stay or go together, and rows without one stay.
     """
     lost = written(spark, near_groups(spark, docs).where("doc_id <> component_id").select(F.col("doc_id").alias("lost")).distinct(), "lost")
+    if lost.count() <= most_broadcast:  # 8 bytes each
+        lost = F.broadcast(lost)
     return docs.select(F.struct("*").alias("row")).join(lost, F.col("row.doc_id") == F.col("lost"), "left_anti").select("row.*")
