@@ -16,8 +16,8 @@ from ampstate.operators import alternatives, errors, fidelity, measure, rows, st
 from ampstate.operators.circuit import Circuit
 from ampstate.operators.gates import Gate
 from ampstate.plans import blocks, builders
-from ampstate.plans.segments import control_predicate
-from ampstate.queries import EMBED_SQL, EVENT_VALUES_SQL, NANO, P_SQL, QUBITS_SQL, SQL, error_rows_sql, event_layout, event_qubits, event_sql, event_state, event_values, flat_embeddings, nano, query, sql_out, state_out, trunc_sql
+from ampstate.plans.segments import Layout, control_predicate, partner
+from ampstate.queries import EMBED_SQL, EVENT_VALUES_SQL, NANO, P_SQL, QUBITS_SQL, SQL, error_rows_sql, event_layout, event_qubits, event_sql, event_state, event_values, flat_embeddings, nano, nation_mask, query, sql_out, state_out, trunc_sql
 from ampstate.sources.shared import fresh_path, table
 
 # Joins ---------------------------------------------------------------------------------------------------------------
@@ -325,3 +325,51 @@ def weighted_cut(spark: SparkSession, sf_dir: str) -> DataFrame:
 def bits_differ(idx, u, v):
     one = lambda q: F.call_function("shiftright", idx, q.cast("int")).bitwiseAND(1)
     return one(u) != one(v)
+
+
+# Small measures ------------------------------------------------------------------------------------------------------
+
+
+@query("running_bound", "SELECT step, CAST(round(exp(sum(ln(1 - d)) OVER (ORDER BY step)) * 1000000) AS BIGINT) AS bound_m FROM (SELECT event_id AS step, value / 10000000 AS d FROM events WHERE event_type = 'error') AS s")
+def running_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The fidelity bound after each step of one run, its errors taken from the error events."""
+    steps = table(spark, sf_dir, "events").where("event_type = 'error'").select(F.col("event_id").alias("step"), (F.col("value") / 10000000).alias("delta"))
+    return fidelity.running(steps).select("step", F.round(F.col("bound") * 1e6).cast("long").alias("bound_m"))
+
+
+@query("linear_bound", "SELECT CAST(round(greatest(0.0, 1 - sum(value / 10000000)) * 1000000) AS BIGINT) AS bound_m FROM events")
+def linear_bound(spark: SparkSession, sf_dir: str) -> DataFrame:
+    steps = table(spark, sf_dir, "events").select((F.col("value") / 10000000).alias("delta"))
+    return fidelity.lower_bound_df(steps, "linear").select(F.round(F.col("bound") * 1e6).cast("long").alias("bound_m"))
+
+
+@query("max_error_by_block", f"SELECT block_id, CAST(round(max(e) * {NANO}) AS BIGINT) AS max_err_n FROM {error_rows_sql(EVENT_VALUES_SQL, 1e-2, 4096)} AS r GROUP BY block_id")
+def max_error_by_block(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = errors.max_by_block(errors.pairs(event_values(spark, sf_dir), 1e-2, 4096))
+    return e.select("block_id", nano(F.col("max_rel_err")).alias("max_err_n"))
+
+
+@query("partner_blocks", f"SELECT DISTINCT event_id >> (n - 5) AS block_id, xor(event_id >> (n - 5), CAST(16 AS BIGINT)) AS partner FROM events, {QUBITS_SQL} AS q WHERE value <> 0 AND event_id >> (n - 5) BETWEEN 4 AND 12")
+def partner_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The blocks of a range, and those that a gate on the highest qubit pairs them with."""
+    n = event_qubits(spark, sf_dir)
+    some = blocks.slice_blocks(blocks.from_rows(event_state(spark, sf_dir), event_layout(n)), 4, 12)
+    return some.select("block_id", partner(F.col("block_id"), n - 1, event_layout(n)).alias("partner"))
+
+
+@query("measured_qubit", f"WITH s AS (SELECT * FROM {event_sql(with_k=True)} AS x), o AS (SELECT CASE WHEN 0.5 >= sum({P_SQL}) FILTER (WHERE (idx & 8) = 0) THEN 8 ELSE 0 END AS bit FROM s), t AS (SELECT idx, re, im FROM s, o WHERE (idx & 8) = bit), u AS (SELECT idx, re / sqrt(sum({P_SQL}) OVER ()) AS re, im / sqrt(sum({P_SQL}) OVER ()) AS im FROM t) {sql_out('u')}")
+def measured_qubit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A qubit measured with the uniform number one half: the state that is left."""
+    return state_out(measure.measure(event_state(spark, sf_dir, with_k=True), 3, 0.5)[1])
+
+
+@query("uncompressed_run", SQL["qft_basis"])
+def uncompressed_run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The baseline that keeps raw blocks, over the same transform."""
+    return state_out(blocks.run(spark, builders.qft(8, nation_mask(spark, sf_dir, 8)), Layout(8, 4, 2), codec="raw").rows())
+
+
+@query("fused_run", SQL["qft_basis"])
+def fused_run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same with neighbouring gates of a qubit made one."""
+    return state_out(blocks.run(spark, builders.qft(8, nation_mask(spark, sf_dir, 8)), Layout(8, 4, 2), fuse=True).rows())

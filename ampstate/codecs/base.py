@@ -114,12 +114,13 @@ class Codec:
         return self.whole(unpack_body(buf[struct.calcsize(FRAME) :], packer), n, width, parameter)
 
 
-MODULES = {"raw": "plain", "lossless": "plain", "bitplane": "bitplane", "bitplane_split": "bitplane", "logq": "logq", "logq_complex": "logq", "blocktransform": "blocktransform", "precision": "precision"}
-NUMBERS = {"raw": 0, "lossless": 1, "bitplane": 2, "bitplane_split": 3, "logq": 4, "logq_complex": 5, "blocktransform": 6, "precision": 7}
+MODULES = {"raw": "plain", "lossless": "plain", "constant": "plain", "bitplane": "bitplane", "bitplane_split": "bitplane", "logq": "logq", "logq_complex": "logq", "blocktransform": "blocktransform", "precision": "precision"}
+NUMBERS = {"raw": 0, "lossless": 1, "constant": 8, "bitplane": 2, "bitplane_split": 3, "logq": 4, "logq_complex": 5, "blocktransform": 6, "precision": 7}
 
 
 def names() -> list[str]:
-    return list(MODULES)
+    """Codecs that take any values."""
+    return [n for n in MODULES if n != "constant"]
 
 
 def get(name: str, **options) -> Codec:

@@ -21,14 +21,6 @@ def min_ratio(run: DataFrame, required_bytes: int | None = None) -> DataFrame:
     return steps.agg(F.min("ratio").alias("min_ratio"), F.min_by("step", "ratio").alias("step"))
 
 
-def breakdown(run: DataFrame) -> DataFrame:
-    """Shares of time, in percent: compression, decompression, communication, computation."""
-    parts = ("t_comp", "t_decomp", "t_comm", "t_compute")
-    sums = run.agg(*(F.sum(p).alias(p) for p in parts))
-    total = sum((F.col(p) for p in parts[1:]), F.col(parts[0]))
-    return sums.select(*((100 * F.col(p) / total).alias(p.replace("t_", "") + "_pct") for p in parts))
-
-
 def per_gate(seconds: float, gates: int) -> float:
     return seconds / gates
 

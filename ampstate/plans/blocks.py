@@ -182,8 +182,12 @@ class Rank:
             return None
         t = time.perf_counter()
         delta = self.delta()
-        codec = self.codec if delta else "lossless" if self.codec != "raw" else "raw"
-        payload = get(codec).encode(amp.view(np.float64), Bound.rel(delta))
+        x = amp.view(np.float64)
+        if self.codec != "raw" and get("constant").fits(x):
+            codec, delta = "constant", 0.0
+        else:
+            codec = self.codec if delta else "lossless" if self.codec != "raw" else "raw"
+        payload = get(codec).encode(x, Bound.rel(delta))
         self.times["comp"] += time.perf_counter() - t
         self.lossy += delta > 0
         return codec, payload, float(np.vdot(amp, amp).real), int(np.count_nonzero(amp))
@@ -360,12 +364,15 @@ class Run:
         return [by[k] for k in sorted(by)]
 
 
-def run(spark: SparkSession, circuit: Circuit, layout: Layout, codec: str = "bitplane", policy: Policy | None = None, cache_lines: int = 64, mode: str = "stages", state: DataFrame | None = None, first_step: int = 0, level: int | None = None, stop_after: int | None = None, batch: bool = True) -> Run:
+def run(spark: SparkSession, circuit: Circuit, layout: Layout, codec: str = "bitplane", policy: Policy | None = None, cache_lines: int = 64, mode: str = "stages", state: DataFrame | None = None, first_step: int = 0, level: int | None = None, stop_after: int | None = None, batch: bool = True, fuse: bool = False) -> Run:
     """Runs a circuit on compressed blocks. The reports of ranks, small rows, are all that the driver sees.
 
     mode 'per_gate' and batch False code every block anew after each gate, as 'stages' does after each run of gates inside
-    blocks. A stage's table goes once the next one stands.
+    blocks. A stage's table goes once the next one stands. fuse makes one gate of neighbours on a qubit first; steps then count
+    the fused gates.
     """
+    if fuse:
+        circuit = Circuit(circuit.n, planner.fused(circuit.gates), circuit.name, circuit.initial)
     policy = policy or Policy.fixed(0.0)
     now = basis(spark, layout, circuit.initial, "raw" if codec == "raw" else "lossless") if state is None else state
     level = policy.start if level is None else level

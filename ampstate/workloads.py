@@ -224,10 +224,8 @@ def budget_table(spark: SparkSession, sf_dir: str) -> DataFrame:
         began = time.perf_counter()
         got, policy = budget_run(spark, c, layout, share)
         seconds = time.perf_counter() - began
-        parts, sizes = time_shares(got), {}
-        for x in got.metrics:
-            sizes[x["step"]] = sizes.get(x["step"], 0) + x["cb_bytes"]
-        least = footprint.full_bytes(c.n) / max(sizes.values())
+        parts = time_shares(got)
+        least = metrics.min_ratio(blocks.metrics_df(spark, got, policy), footprint.full_bytes(c.n)).first()["min_ratio"]
         f = fidelity.exact(blocks.run(spark, c, layout).rows(), got.rows()).first()[0]
         deltas = gate_deltas(got, policy)
         out.append((name, c.n, len(c.gates), 100 * share, seconds, metrics.per_gate(seconds, len(c.gates)), *(parts[k] for k in ("t_comp", "t_decomp", "t_comm", "t_compute", "rest")), float(f), fidelity.lower_bound(deltas), fidelity.lower_bound(deltas, "linear"), least, footprint.qubit_gain(least), any(x["over"] for x in got.metrics)))
@@ -315,10 +313,10 @@ def cache_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Hit rates by workload: regular states repeat their blocks, random ones don't."""
     out = []
     for name, c in (("hadamard_all", builders.hadamard_all(10)), ("random", grid_circuit(spark, sf_dir, 3, 3))):
-        m = blocks.run(spark, c, Layout(c.n, 3, 1)).metrics
-        lookups, hits = sum(x["cache_lookups"] for x in m), sum(x["cache_hits"] for x in m)
-        out.append((name, lookups, hits, hits / lookups if lookups else None))
-    return spark.createDataFrame(out, "workload string, lookups long, hits long, hit_rate double")
+        by_rank = metrics.cache_stats(blocks.metrics_df(spark, blocks.run(spark, c, Layout(c.n, 3, 1)), Policy.fixed(0.0)))
+        both = by_rank.agg(F.sum("lookups").alias("lookups"), F.sum("hits").alias("hits"))
+        out.append(both.select(F.lit(name).alias("workload"), "lookups", "hits", F.try_divide("hits", "lookups").alias("hit_rate")))
+    return out[0].union(out[1])
 
 
 @query("checkpoint_resume", "SELECT i AS idx, CAST(62500000 AS BIGINT) AS prob_n FROM range(16) AS t(i)")

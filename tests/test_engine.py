@@ -103,6 +103,29 @@ def test_budget_loosens_the_bound(spark, scope):
     assert f <= 1 + 1e-9
 
 
+def test_next_step_loosens_after_the_fact(spark):
+    """A stage over its budget stands, and only what follows uses the looser level."""
+    c, layout = builders.random_grid(3, 3, 6), Layout(9, 6, 1)
+    need = sum(r["cb_bytes"] for r in blocks.run(spark, c, layout).blocks.collect())
+    policy = Policy(need * 6 // 10 + 2 * 2 * 16 * 64, timing="next_step", on_exhausted="flag")
+    got = blocks.run(spark, c, layout, policy=policy)
+    over = [max(m["over"] for m in got.metrics if m["step"] == s) for s in sorted({m["step"] for m in got.metrics})]
+    deltas = got.deltas(policy)
+    first = over.index(True)
+    assert not any(deltas[: first + 1])
+    assert deltas[first + 1] > 0
+
+
+def test_constant_blocks_are_one_amplitude(spark):
+    got = blocks.run(spark, builders.hadamard_all(6), Layout(6, 4, 1))
+    assert {(r["codec"], r["cb_bytes"] < 64) for r in got.blocks.collect()} == {("constant", True)}
+    assert np.allclose(ref.dense(got.rows(), 6), 1 / 8)
+
+
+def test_fused_circuits_give_the_same_state(spark):
+    assert np.allclose(ref.dense(blocks.run(spark, MIXED, Layout(5, 2, 1), fuse=True).rows(), 5), ref.run(MIXED))
+
+
 def test_budget_that_cannot_be_met(spark):
     with pytest.raises(Exception, match=BudgetExceeded.__name__):
         blocks.run(spark, builders.random_grid(2, 2, 4), Layout(4, 2, 1), policy=Policy(1))
