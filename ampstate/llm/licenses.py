@@ -103,6 +103,133 @@ FAMILIES = (
     ("cc", " creative commons ", "creative commons licen[cs]e", "cc by 2 0"),
 )
 
+#: Further licenses by their bare names: label and regex over words; every match has the word license in it.
+NAMES = tuple(
+    (x.split(" | ")[0], x.split(" | ")[1])
+    for x in """
+ecl-2 | educational community licen[cs]e(?: version)?(?: v?2(?: 0)?)?
+nposl-3 | non ?profit open software licen[cs]e
+qpl-1 | q public licen[cs]e(?: version)?(?: v?1(?: 0)?)?
+rpl-1.5 | reciprocal public licen[cs]e(?: version)?(?: v?1 [15])?
+rpsl-1 | realnetworks public source licen[cs]e
+sissl-1.1 | sun industry standards source licen[cs]e
+spl-1 | sun public licen[cs]e
+sleepycat | sleepycat(?: software| public)? licen[cs]e
+simpl-2 | simple public licen[cs]e
+vsl-1 | vovida software licen[cs]e
+watcom-1 | (?:sybase )?open watcom public licen[cs]e
+xnet | x net licen[cs]e
+zpl-2.1 | zope public licen[cs]e(?: version)?(?: v?[12] [01])?
+ipl-1 | ibm public licen[cs]e
+lpl-1.02 | lucent public licen[cs]e(?: version)?(?: v?1 02)?
+lppl-1.3 | latex project public licen[cs]e(?: version)?(?: v?1 [0-3]c?)?
+intel | intel open source licen[cs]e
+motosoto | motosoto(?: open source)? licen[cs]e
+multics | multics licen[cs]e
+naumen | naumen public licen[cs]e
+nokia | nokia open source licen[cs]e
+oclc-2 | oclc research public licen[cs]e
+ogtsl | open group test suite licen[cs]e
+frameworx-1 | frameworx(?: open)? licen[cs]e
+efl-2 | eiffel forum licen[cs]e(?: version)?(?: v?[12])?
+entessa | entessa public licen[cs]e
+fair | fair licen[cs]e
+cua-opl-1 | cua office public licen[cs]e
+cnri-python | cnri(?: open source)?(?: python)? licen[cs]e
+catosl-1.1 | computer associates trusted open source licen[cs]e
+aal | attribution assurance licen[cs]e
+apsl-2 | apple public source licen[cs]e(?: version)?(?: v?[12](?: [012])?)?
+apl-1 | adaptive public licen[cs]e
+beerware | beer ?ware licen[cs]e
+curl | curl licen[cs]e
+ijg | independent jpeg group(?: s)? licen[cs]e
+imagemagick | imagemagick licen[cs]e
+libtiff | libtiff licen[cs]e
+info-zip | info zip licen[cs]e
+json | json licen[cs]e
+ftl | freetype(?: project)? licen[cs]e
+oldap-2.8 | openldap public licen[cs]e(?: version)?(?: v?2 [0-8])?
+jasper-2 | jasper(?: software)? licen[cs]e
+gnuplot | gnuplot licen[cs]e
+tcl | tcl(?: tk)? licen[cs]e
+vim | vim licen[cs]e
+hpnd | pil software licen[cs]e
+ntp | ntp licen[cs]e
+unicode-3 | unicode licen[cs]e(?: agreement)?(?: v3)?
+mit-0 | mit no attribution licen[cs]e
+mit-cmu | cmu licen[cs]e
+bsd-2-clause-patent | bsd(?: 2 clause)? (?:plus |and )?patent licen[cs]e
+bsd-3-clause-clear | clear bsd licen[cs]e
+sendmail | sendmail licen[cs]e
+sgi-b-2 | sgi free software licen[cs]e(?: b)?(?: version)?(?: v?[12] [01])?
+bitstream-vera | bitstream vera(?: font)? licen[cs]e
+ufl-1 | ubuntu font licen[cs]e(?: version)?(?: v?1 0)?
+gust-font | gust font(?: source)? licen[cs]e
+arphic | arphic public licen[cs]e
+ogl-1.0a | open game licen[cs]e(?: version)?(?: v?1 0a?)?
+lal-1.3 | free art licen[cs]e
+dsl | design science licen[cs]e
+opl-1 | open publication licen[cs]e
+osl-linux-doc | linux documentation project licen[cs]e
+cdla-permissive-2 | community data licen[cs]e agreement permissive(?: version)?(?: v?[12] 0)?
+cdla-sharing-1 | community data licen[cs]e agreement sharing
+odc-dbcl | database contents licen[cs]e
+nlod-2 | norwegian licen[cs]e for open government data
+etalab-2 | (?:licen[cs]e ouverte )?open licen[cs]e (?:etalab|2 0)
+dl-de-by-2 | data licen[cs]e germany attribution
+cern-ohl-s-2 | cern open hardware licen[cs]e(?: version 2)? strongly reciprocal
+cern-ohl-w-2 | cern open hardware licen[cs]e(?: version 2)? weakly reciprocal
+cern-ohl-p-2 | cern open hardware licen[cs]e(?: version 2)? permissive
+cern-ohl | cern open hardware licen[cs]e
+solderpad | solderpad(?: hardware)? licen[cs]e
+tapr-ohl-1 | tapr open hardware licen[cs]e
+hippocratic-2.1 | hippocratic licen[cs]e(?: version)?(?: v?[123] [01])?
+anti-996 | anti 996 licen[cs]e
+parity-7 | parity public licen[cs]e
+prosperity-3 | prosperity public licen[cs]e
+polyform-noncommercial | polyform noncommercial licen[cs]e
+polyform-small-business | polyform small business licen[cs]e
+polyform-shield | polyform (?:shield|perimeter|strict|internal use) licen[cs]e
+confluent | confluent community licen[cs]e
+rsal-2 | redis source available licen[cs]e
+timescale | timescale licen[cs]e
+openrail | open ?rail(?: m)? licen[cs]e
+llama | llama(?: [23])?(?: [123])? community licen[cs]e
+cecill-b | cecill b(?: free software)? licen[cs]e
+cecill-c | cecill c(?: free software)? licen[cs]e
+mulan-publ-2 | mulan public licen[cs]e
+npl-1.1 | netscape public licen[cs]e(?: version)?(?: v?1 [01])?
+nokos-1 | nokos licen[cs]e
+interbase | interbase public licen[cs]e
+erlpl-1.1 | erlang public licen[cs]e
+ypl-1.1 | yahoo public licen[cs]e
+zimbra-1.3 | zimbra public licen[cs]e
+sugarcrm | sugarcrm public licen[cs]e
+plexus | plexus classworlds licen[cs]e
+rscpl | ricoh source code public licen[cs]e
+rsa-md | rsa message digest licen[cs]e
+smppl | secure messaging protocol public licen[cs]e
+smlnj | standard ml of new jersey licen[cs]e
+tcp-wrappers | tcp wrappers licen[cs]e
+tmate | tmate open source licen[cs]e
+w3c-doc | w3c document licen[cs]e
+xfree86-1.1 | xfree86 licen[cs]e(?: version)?(?: v?1 1)?
+xinetd | xinetd licen[cs]e
+zend-2 | zend(?: engine)? licen[cs]e(?: version)?(?: v?2 0)?
+apache-style | apache style licen[cs]e
+mit-style | mit style licen[cs]e
+gpl-classpath | gpl with (?:the )?classpath exception(?: licen[cs]e)
+shareware | shareware licen[cs]e
+freeware | freeware licen[cs]e
+proprietary | (?:proprietary|commercial) (?:software )?licen[cs]e
+public-domain | public domain (?:licen[cs]e|mark licen[cs]e)
+non-commercial | non ?commercial (?:use )?licen[cs]e
+evaluation | evaluation licen[cs]e
+academic | academic (?:use )?licen[cs]e
+site | site licen[cs]e
+""".strip().split("\n")
+)
+
 #: How a text names a license: form, priority, share of certainty.
 FORMS = (
     ("spdx licen[cs]e identifier {id}(?: or later| only)?", 95, 1.0),
@@ -141,11 +268,12 @@ NOTICES = (
 
 
 def rules() -> list[dict]:
-    """All rules in order. A rule is a label, keyword, regex, priority and certainty."""
+    """All rules in order. A rule is a label, keywords, regex, priority and certainty."""
     made = [(label, f" {phrase} ", phrase, 99, 1.0) for phrase, label in BASE]
     for form, priority, sure in FORMS:
         for label, keyword, name, spdx in FAMILIES:
             made.append((label, " spdx " if "{id}" in form else keyword, form.format(name=f"(?:{name})", id=spdx), priority, sure))
+    made += [(label, " licen", name, 50, 0.7) for label, name in NAMES]
     made += [(label, keyword, regex, 70, sure) for label, keyword, regex, sure in NOTICES]
     return [{"label": a, "keyword": b, "regex": f"(?<= ){c}(?= )", "priority": p, "sure": s, "place": i} for i, (a, b, c, p, s) in enumerate(made)]
 

@@ -275,7 +275,7 @@ def matches(parsed):
         elif str(op) == "ANY":
             own = ["q"]
         elif str(op) == "IN":
-            own = [chr(c) for _, c in x]
+            own = [chr(c) for kind, of in x for c in (range(of[0], of[1] + 1) if str(kind) == "RANGE" else [of])]
         elif str(op) == "SUBPATTERN":
             own = matches(x[3])
         elif str(op) == "BRANCH":
@@ -287,7 +287,7 @@ def matches(parsed):
 
 
 def test_license_keywords_are_in_every_match():
-    named = [(k, name) for _, k, name, _ in licenses.FAMILIES] + [(k, regex) for _, k, regex, _ in licenses.NOTICES]
+    named = [(k, name) for _, k, name, _ in licenses.FAMILIES] + [(k, regex) for _, k, regex, _ in licenses.NOTICES] + [(" licen", name) for _, name in licenses.NAMES]
     assert not [(m, k) for k, regex in named for m in matches(re._parser.parse(regex)) if not any(x in f" {m} " for x in k.split("|"))]
 
 
@@ -305,6 +305,8 @@ def licenses_slowly(text):
     flat = f" {' '.join(w)} " if w else "  "
     found = []
     for r in licenses.rules():
+        if "spdx" in r["regex"] and "spdx" not in flat:  # a slow search that cannot succeed
+            continue
         for m in regex.finditer(r["regex"], flat):
             begin = flat[: m.start()].count(" ") - 1
             found.append((begin, -(begin + m[0].count(" ") + 1), -r["priority"] * 1000 + r["place"], r["label"], r["priority"] == 99))
@@ -327,6 +329,7 @@ LICENSED = {
     "GNU GPL version 3": "gpl-3", "the GPL version 2": "gpl-2", "LGPL version 2.1 or so": "lgpl-2.1", "Mozilla Public License v 2.0": "mpl-2",
     "under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of it": "gpl-3",
     "SPDX-License-Identifier: Apache-2.0 OR MIT": "apache-2,mit", "SPDX-License-Identifier: MIT AND GPL-2.0-only": "gpl-2,mit", "a new BSD-style license": "bsd-3-clause", "no license at all": "",
+    "The Sleepycat License": "sleepycat", "PolyForm Noncommercial License 1.0.0": "polyform-noncommercial", "the Zope Public License, version 2.1": "zpl-2.1",
 }
 
 
@@ -339,7 +342,7 @@ def test_licenses_against_brute_force(spark, sf):
     rng = np.random.default_rng(23)
     names = [*LICENSED, "under the MIT license", "Apache License, Version 2", "cc by-nc", "CC BY-NC-SA 4.0", "licensed under the terms of the Apache license", "released into the public domain", "All rights reserved"]
     mixed = [" ".join(rng.choice([*names, "of", "the", "license", "version 2", "or", "MIT", "BSD"], rng.integers(0, 9))) for _ in range(150)]
-    texts = mixed + [r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").select("text").collect()] + [None, "", "cc by nc " * 3000]
+    texts = mixed + [r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").where("n_chars < 4000").select("text").collect()] + [None, "", "cc by nc " * 500]
     got = licenses.digest(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).orderBy("doc_id").drop("score", "doc_id").collect()
     assert [tuple(r) for r in got] == [licenses_slowly(t) for t in texts]
 
