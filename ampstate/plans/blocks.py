@@ -394,7 +394,8 @@ def run(spark: SparkSession, circuit: Circuit, layout: Layout, codec: str = "bit
             context.setLocalProperty("spark.jobGroup.id", before)
             sizes = out.where("block_id is not null").groupBy(rank_of(F.col("block_id"), s.layout).alias("rank")).agg(F.sum("raw_bytes").alias("raw_bytes"), F.sum("cb_bytes").alias("cb_bytes"))
             report = [r.asDict() for r in sizes.join(out.where("block_id is null").select([k for k, _ in REPORT]), "rank", "full").collect()]
-            report = [{k: v if v is not None else 0 for k, v in r.items()} for r in report]  # ranks without work have sizes alone
+            none = {"over": False, "t_comp": 0.0, "t_decomp": 0.0, "t_compute": 0.0}  # ranks without work have sizes alone
+            report = [{k: none.get(k, 0) if v is None else v for k, v in r.items()} for r in report]
             wall, exchange = time.perf_counter() - began, exchange_seconds(spark, group)
             total = sum(r["cb_bytes"] for r in report)
             if policy.scope == "global" and policy.budget_bytes is not None and total > policy.budget_bytes - (2 * 16 * layout.block << layout.log2_r):

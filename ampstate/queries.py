@@ -246,7 +246,7 @@ def search_success(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = None
     for k in (1, 2, 3):
         c = builders.search(6, pick, k)
-        p = blocks.run(spark, c, Layout(c.n, 6, 2)).rows().where(F.col("idx") == pick).agg(F.sum(F.expr("re * re + im * im")).alias("p"))
+        p = blocks.run(spark, c, Layout(c.n, c.n - 2, 1)).rows().where(F.col("idx") == pick).agg(F.sum(F.expr("re * re + im * im")).alias("p"))
         row = p.select(F.lit(k).cast("long").alias("k"), F.round(F.col("p") * 1e6).cast("long").alias("prob_m"))
         out = row if out is None else out.union(row)
     return out
@@ -273,7 +273,7 @@ def search_part(spark: SparkSession, sf_dir: str) -> DataFrame:
 def search_sqrt_argmax(spark: SparkSession, sf_dir: str) -> DataFrame:
     x = first_part(spark, sf_dir)["p_size"] % 8
     c = builders.search_sqrt(3, x * x, 2)
-    got = blocks.run(spark, c, Layout(c.n, 6, 1)).rows()
+    got = blocks.run(spark, c, Layout(c.n, c.n - 2, 1)).rows()
     likely = got.groupBy(F.col("idx").bitwiseAND(7).alias("x")).agg(F.sum(F.expr("re * re + im * im")).alias("p"))
     return likely.orderBy(F.desc("p")).limit(1).select("x")
 

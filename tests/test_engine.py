@@ -177,6 +177,7 @@ def test_untouched_blocks_keep_their_bytes(spark):
     after = blocks.run(spark, c, Layout(5, 2, 1), state=state)
     was, now = ({r["block_id"]: bytes(r["digest"]) for r in x.collect()} for x in (state, after.blocks))
     assert [b for b in was if was[b] != now[b]] == [4, 5, 6, 7]
+    assert blocks.metrics_df(spark, after, Policy.fixed(0.0)).count() == 2  # the idle rank's sizes too
     assert np.allclose(ref.dense(after.rows(), 5), ref.run(Circuit(5, (*(Gate("H", q) for q in range(5)), *c.gates))))
 
 
