@@ -613,3 +613,17 @@ def test_pipeline_is_its_stages(spark, sf):
     assert sorted(out.doc_id) == sorted(left)
     assert (np.diff(out.start) == out.n_tokens[:-1]).all()
     assert (np.diff(out.doc_id) >= 0).all()
+
+
+def test_pipeline_stages_on_odd_rows(spark, sf, docs, none):
+    """Nulls in every column, empty and long texts, repeated rows, names that the stages use themselves; and no rows at all."""
+    corpus_pipeline = pytest.importorskip("corpus_pipeline")
+    odd = docs.union(docs.limit(1).select(*(F.lit(None).cast(t).alias(c) for c, t in docs.dtypes))).withColumns({c: F.lit(1) for c in ("row", "bad", "lost", "of", "entry", "node", "component_id", "size", "fill", "epochs", "text_hash", "start")})
+    for _, stage in corpus_pipeline.STAGES[:4]:
+        assert stage(spark, none, sf).count() == 0
+        kept = stage(spark, odd, sf)
+        assert kept.columns == odd.columns
+        assert {r["doc_id"] for r in kept.collect()} <= {None, *(r[0] for r in ROWS)}
+    last = corpus_pipeline.STAGES[4][1]
+    assert last(spark, none, sf).count() == 0
+    assert last(spark, odd, sf).count() == len(ROWS) + 1
