@@ -37,8 +37,14 @@ def fresh_path(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def written(spark: SparkSession, df: DataFrame, name: str) -> DataFrame:
-    """df as a Parquet table in the shared folder: cuts the lineage, and a lost executor loses none of it."""
+def written(spark: SparkSession, df: DataFrame, name: str, rows: int | None = None, each: int = 100_000) -> DataFrame:
+    """df as a Parquet table in the shared folder: cuts the lineage, and a lost executor loses none of it.
+
+    rows, an upper bound that the caller knows, keeps a small table from being dealt over as many files as a shuffle has
+    partitions: a file for every each rows.
+    """
+    if rows is not None:
+        df = df.coalesce(max(1, -(-rows // each)))
     return written_at(spark, df, name)[0]
 
 
