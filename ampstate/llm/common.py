@@ -7,9 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
-from ampstate.sources.shared import fresh_path, table, written
+from ampstate.sources.shared import dropped, fresh_path, table, written, written_at
 
-__all__ = ["BLANKS", "NOT_ALNUM", "ascii_lower", "fresh_path", "held", "let", "split_words", "table", "written"]
+__all__ = ["BLANKS", "NOT_ALNUM", "ascii_lower", "dropped", "fresh_path", "held", "let", "split_words", "table", "written", "written_at"]
 
 #: The one model that a Python worker holds, and what it is.
 HELD: dict[tuple, object] = {}

@@ -130,7 +130,7 @@ def hits(spark: SparkSession, docs: DataFrame, items: DataFrame, most_bytes: int
     grams = item_grams(items, spans[0], spans[0] < SPAN)
     for n in spans[1:]:
         grams = grams.union(item_grams(items, n, n < SPAN))
-    grams = written(spark, grams, "grams")
+    grams = written(spark, grams, "grams", items.agg(F.sum(F.size("words"))).first()[0] or 0)
     size = grams.agg(F.sum(60 + F.length(F.concat_ws("", "before", "own", "after")) + 24 * (F.size("before") + F.size("own") + F.size("after")))).first()[0] or 0
     grams = grams.select("span", "gram", "item_id", F.struct("before", "own", "after").alias("item"))
     marks = fingerprints(docs, spans)
@@ -173,7 +173,7 @@ def judged(spark: SparkSession, docs: DataFrame, bench: DataFrame, most_bytes: i
     a row; an empty table on either side gives clean rows or none; other columns are not read. The benchmark's grams are
     broadcast up to most_bytes and joined by a shuffle beyond.
     """
-    items = written(spark, bench.select("item_id", words_of(F.col("text")).alias("words")).where(F.size("words") > 0), "items")
+    items = written(spark, bench.select("item_id", words_of(F.col("text")).alias("words")).where(F.size("words") > 0), "items", bench.count())
     found = hits(spark, docs, items, most_bytes)
     per = found.groupBy("doc_id", "text_hash", "n_words").agg(
         F.count_if(F.col("begin").isNull()).alias("rows"),
@@ -191,7 +191,7 @@ def clean_rows(spark: SparkSession, docs: DataFrame, bench: DataFrame, most_byte
     Null and empty texts stay, rows that repeat one stay or go together, and an empty table on either side takes no row away.
     """
     bad = judged(spark, docs, bench, most_bytes).where("contaminated").select("doc_id", "text_hash").distinct()
-    bad = written(spark, bad.select(F.struct("doc_id", "text_hash").alias("bad")), "contaminated")
+    bad = written(spark, bad.select(F.struct("doc_id", "text_hash").alias("bad")), "contaminated", docs.count())
     rows = docs.select(F.struct("*").alias("row"))
     same = F.col("row.doc_id").eqNullSafe(F.col("bad.doc_id")) & (F.xxhash64("row.text") == F.col("bad.text_hash"))
     return rows.join(bad, same, "left_anti").select("row.*")

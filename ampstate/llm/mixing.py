@@ -73,12 +73,12 @@ def cuts(spark: SparkSession, slim: DataFrame, weights: tuple[float, ...] = WEIG
     sizes = sums.groupBy("source").agg(F.sum("words").alias("source_size"))
     aim = targets(sizes, weights, share, most)
     epochs = F.when(F.col("source_size") > 0, F.least(F.floor(F.col("target") / F.col("source_size")), F.lit(most))).otherwise(0).cast("long")
-    aim = written(spark, aim.withColumn("epochs", epochs).withColumn("rest", F.col("target") - F.col("epochs") * F.col("source_size")), "targets")
+    aim = written(spark, aim.withColumn("epochs", epochs).withColumn("rest", F.col("target") - F.col("epochs") * F.col("source_size")), "targets", slim.select("source").distinct().count())
     ordered = Window.partitionBy("source").orderBy("bin").rowsBetween(Window.unboundedPreceding, -1)
     same = lambda a, b: a["source"].eqNullSafe(b["source"])
     prefix = sums.withColumn("before", F.coalesce(F.sum("words").over(ordered), F.lit(0)))
     last = prefix.join(aim, same(prefix, aim)).where("rest > 0 and before < rest and before + words >= rest")
-    last = written(spark, last.select(prefix.source, "bin", "before", "rest"), "last_bins")
+    last = written(spark, last.select(prefix.source, "bin", "before", "rest"), "last_bins", aim.count())
     inside = binned.join(F.broadcast(last) if last.count() <= 50_000 else last, same(binned, last) & (binned.bin == last.bin)).select(binned.source, "key", "doc_id", "size", "before", "rest")
     upto = Window.partitionBy("source").orderBy("key", "doc_id").rowsBetween(Window.unboundedPreceding, 0)
     fine = inside.withColumn("upto", F.col("before") + F.sum("size").over(upto))
@@ -87,11 +87,11 @@ def cuts(spark: SparkSession, slim: DataFrame, weights: tuple[float, ...] = WEIG
     start = aim.join(start, F.col("source").eqNullSafe(F.col("cut_source")), "left")
     #: Where not even the bin's first row fits, the cut is just below the bin: no row has its key and an id of null first.
     cut = F.when(F.col("rest") <= 0, F.struct(F.lit(-1.0).alias("key"), F.lit(None).cast("long").alias("id"))).otherwise(F.coalesce("cut", F.struct((F.col("edge") * (1 - 1e-15)).alias("key"), F.lit(None).cast("long").alias("id"))))
-    start = written(spark, start.select("source", "source_size", "target", "epochs", cut.alias("cut"), (F.col("rest") - F.coalesce("filled", "earlier", F.lit(0))).alias("open")), "cuts")
+    start = written(spark, start.select("source", "source_size", "target", "epochs", cut.alias("cut"), (F.col("rest") - F.coalesce("filled", "earlier", F.lit(0))).alias("open")), "cuts", aim.count())
     left = with_cuts(slim, start).where((F.col("open") > 0) & ~taken_once() & (F.abs(F.col("size") - F.col("open")) < F.col("open")))
     fill = left.groupBy(F.col("source").alias("cut_source")).agg(F.min(F.struct(F.abs(F.col("size") - F.col("open")).alias("off"), "key", F.col("doc_id").alias("id"))).alias("fill"))
     out = start.join(fill, F.col("source").eqNullSafe(F.col("cut_source")), "left")
-    return written(spark, out.select("source", "source_size", "target", "epochs", "cut", F.struct("fill.key", "fill.id").alias("fill")), "filled_cuts")
+    return written(spark, out.select("source", "source_size", "target", "epochs", "cut", F.struct("fill.key", "fill.id").alias("fill")), "filled_cuts", aim.count())
 
 
 def taken_once() -> Column:

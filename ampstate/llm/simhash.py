@@ -26,7 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ampstate.llm.common import written
+from ampstate.llm.common import dropped, written, written_at
 from ampstate.llm.hashing import STEP, code_points, grouped as batches_of, mixed, word_hashes
 
 BITS, HALF, LINK = 64, 32, 3
@@ -103,10 +103,11 @@ def index_rows(nodes: DataFrame) -> DataFrame:
     return rows.select(F.shiftleft(F.col("slot").cast("long"), 56).bitwiseOR(F.shiftleft(struck, 32)).bitwiseOR(own).bitwiseOR(F.col("rest")).alias("entry"), "node")
 
 
-def heavy_keys(spark: SparkSession, keys: DataFrame, heavy: int, sample: int) -> DataFrame:
-    """key and blocks of the keys that more than heavy rows have, by an estimate from one in sample of the nodes."""
+def heavy_keys(spark: SparkSession, keys: DataFrame, heavy: int, sample: int, rows: int) -> DataFrame:
+    """key and blocks of the keys that more than heavy rows have, by an estimate from one in sample of the nodes; keys stand for
+    rows index rows in all."""
     known = keys.groupBy("key").count().where(F.col("count") * sample > heavy)
-    return written(spark, known.select("key", F.ceil(F.col("count") * sample / heavy).cast("int").alias("blocks")), "heavy")
+    return written(spark, known.select("key", F.ceil(F.col("count") * sample / heavy).cast("int").alias("blocks")), "heavy", rows // sample, 1_000_000)
 
 
 def sampled(nodes: DataFrame, sample: int) -> DataFrame:
@@ -194,13 +195,13 @@ def linked(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.nd
 
 def links(spark: SparkSession, nodes: DataFrame, heavy: int = 4096, sample: int = 32) -> DataFrame:
     """(u, v) edges between nodes of distinct fingerprints (node, fp) within LINK bits: enough to connect all that are linked."""
-    rows = dealt(variants(nodes), heavy_keys(spark, variants(sampled(nodes, sample)), heavy, sample))
+    rows = dealt(variants(nodes), heavy_keys(spark, variants(sampled(nodes, sample)), heavy, sample, BITS * nodes.count()))
     return rows.mapInArrow(lambda batches: each_run(batches, linked), "u long, v long").distinct()
 
 
 def components(spark: SparkSession, edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(node, root) for every node of the edges (u, v): its component's smallest node. Written tables cut the lineage."""
-    now = written(spark, edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u <> v").distinct(), "edges")
+    now, path = written_at(spark, edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).where("u <> v").distinct(), "edges")
     before = None
     for _ in range(most_rounds):
         state = now.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
@@ -213,7 +214,9 @@ def components(spark: SparkSession, edges: DataFrame, most_rounds: int = 60) ->
         down = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(down, "u")
         small = small.select(F.col("v").alias("u"), F.col("m").alias("v")).union(small.select("u", F.col("m").alias("v")))
-        now = written(spark, small.where("u <> v").distinct(), "stars")
+        held = path
+        now, path = written_at(spark, small.where("u <> v").distinct().coalesce(1 + 2 * state[0] // 100_000), "stars")  # two edges for one at most
+        dropped(spark, held)
     else:
         raise RuntimeError(f"components: no end after {most_rounds} rounds")
     return now.select(F.col("u").alias("node"), F.col("v").alias("root")).union(now.select("v", "v")).distinct()
@@ -229,10 +232,11 @@ def grouped(spark: SparkSession, docs: DataFrame, size: int = 3, heavy: int = 40
     made = written(spark, fingerprints(docs, size), "fingerprints")
     nameless = F.lit((1 << 63) - 1) - F.pmod("fp", F.lit(1 << 62))  # stands for a fingerprint that no doc_id has
     first = made.groupBy("fp").agg(F.min("doc_id").alias("least")).select("fp", F.coalesce("least", nameless).alias("node"))
-    first = written(spark, first, "nodes")
+    n = made.count()
+    first = written(spark, first, "nodes", n)
     tree = components(spark, links(spark, first, heavy, sample))
     named = first.join(tree, "node", "left").select("fp", F.coalesce("root", "node").alias("id"))
-    named = written(spark, named.select(F.col("fp").alias("of"), F.when(F.col("id") < 1 << 62, F.col("id")).alias("component_id")), "named")
+    named = written(spark, named.select(F.col("fp").alias("of"), F.when(F.col("id") < 1 << 62, F.col("id")).alias("component_id")), "named", n)
     return made.join(named, F.col("fp") == F.col("of")).select("doc_id", "fp", "component_id")
 
 
@@ -370,24 +374,25 @@ def nearest(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.n
 def pairs_of(spark: SparkSession, nodes: DataFrame, heavy: int, sample: int) -> DataFrame:
     """(u, v) of nodes (node, lanes) that may be similar, by fingerprints and lengths."""
     key = F.shiftrightunsigned("entry", 32).alias("key")
-    known = heavy_keys(spark, index_rows(sampled(nodes, sample)).select(key), heavy, sample)
+    size = 2 * LANES * WIDTH * nodes.count()
+    known = heavy_keys(spark, index_rows(sampled(nodes, sample)).select(key), heavy, sample, size)
     rows, n = index_rows(nodes), known.count()
     hot = rows.select(key, "node").join(F.broadcast(known), "key") if n else None
     if n:
         rows = rows.withColumn("key", key).join(F.broadcast(known), "key", "left_anti")
     met = rows.select("entry", "node").repartition(F.shiftrightunsigned("entry", 32)).sortWithinPartitions("entry").mapInArrow(close, "u long, v long, key long")
-    met = written(spark, met, "met")
+    met = written(spark, met, "met", size, 1_000_000)
     crowded = met.where("v is null").select("key", F.col("u").alias("node"))
     if n:
         crowded = crowded.union(hot.select("key", "node"))
     near = dealt(crowded.join(nodes, "node").select("key", "node", *LANE_NAMES), known).mapInArrow(lambda batches: each_run(batches, nearest), "u long, v long")
-    both = written(spark, met.where("v is not null").select("u", "v").union(near).where("u <> v").distinct(), "pairs")
+    both = written(spark, met.where("v is not null").select("u", "v").union(near).where("u <> v").distinct(), "pairs", size, 5_000_000)
     left, right = (nodes.select(F.col("node").alias(x), F.struct(*LANE_NAMES).alias(f"{x}_lanes")) for x in ("u", "v"))
     low = F.lit((1 << 48) - 1).cast("long")
     differ = lambda i: F.col(f"u_lanes.f{i}").bitwiseXOR(F.col(f"v_lanes.f{i}"))
     bits = sum((F.bit_count(differ(i)) for i in range(1, LANES)), F.bit_count(differ(0).bitwiseAND(low)))
     longer = F.abs(F.shiftrightunsigned("u_lanes.f0", 48) - F.shiftrightunsigned("v_lanes.f0", 48))
-    return written(spark, both.join(left, "u").join(right, "v").where((bits <= NEAR) & (longer <= APART)).select("u", "v"), "near")
+    return written(spark, both.join(left, "u").join(right, "v").where((bits <= NEAR) & (longer <= APART)).select("u", "v"), "near", both.count())
 
 
 def verified(spark: SparkSession, docs: DataFrame, pairs: DataFrame, most_broadcast: int = 1_000_000) -> DataFrame:
@@ -400,7 +405,7 @@ def verified(spark: SparkSession, docs: DataFrame, pairs: DataFrame, most_broadc
             values = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.array([], np.int32), *sets])))
             yield pa.RecordBatch.from_arrays([batch.column(0), values], names=["id", "own"])
 
-    ids = written(spark, pairs.select(F.explode(F.array("u", "v")).alias("of")).distinct(), "ids")
+    ids = written(spark, pairs.select(F.explode(F.array("u", "v")).alias("of")).distinct(), "ids", 2 * pairs.count())
     if ids.count() <= most_broadcast:  # 8 bytes each
         ids = F.broadcast(ids)
     own = docs.select("doc_id", "text").join(ids, F.col("doc_id") == F.col("of"), "left_semi").mapInArrow(take, "id long, own array<int>")
@@ -420,10 +425,11 @@ def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample:
     give a row. An empty table gives none; other columns are not read.
     """
     made = written(spark, signatures(docs.where("doc_id is not null")), "signatures")
-    nodes = written(spark, made.groupBy("whole", *LANE_NAMES).agg(F.min("doc_id").alias("node")), "nodes")
+    n = made.count()
+    nodes = written(spark, made.groupBy("whole", *LANE_NAMES).agg(F.min("doc_id").alias("node")), "nodes", n, 20_000)
     tree = components(spark, verified(spark, docs, pairs_of(spark, nodes, heavy, sample)))
     named = nodes.join(tree, "node", "left").select("whole", *LANE_NAMES, F.coalesce("root", "node").alias("component_id"))
-    named = written(spark, named, "named")
+    named = written(spark, named, "named", n)
     return made.join(named, ["whole", *LANE_NAMES]).select("doc_id", "component_id")
 
 
@@ -432,7 +438,7 @@ def representatives(spark: SparkSession, docs: DataFrame, most_broadcast: int =
 
     doc_id names a document: rows that repeat one stay or go together, and rows without one stay.
     """
-    lost = written(spark, near_groups(spark, docs).where("doc_id <> component_id").select(F.col("doc_id").alias("lost")).distinct(), "lost")
+    lost = written(spark, near_groups(spark, docs).where("doc_id <> component_id").select(F.col("doc_id").alias("lost")).distinct(), "lost", docs.count())
     if lost.count() <= most_broadcast:  # 8 bytes each
         lost = F.broadcast(lost)
     return docs.select(F.struct("*").alias("row")).join(lost, F.col("row.doc_id") == F.col("lost"), "left_anti").select("row.*")
