@@ -11,9 +11,9 @@ near_groups() finds texts whose five-word shingles have a Jaccard similarity of
 then, so its fingerprints are longer: LANES words of 64 bits, of two-word shingles, which an edit changes least, with two
 segments of WIDTH bits in each. Any one segment that differs in at most one bit brings two texts together under a variant; there
 is no guarantee for a pair, but ten segments miss one in some hundred at 0.8 and fewer above. An index row is 16 bytes whatever
-the text: the variant, some bits to compare by, and the text's number. Pairs of up to MANY texts under a variant are all taken;
-of more, by whole fingerprints, each text's nearest. What is left after fingerprints and lengths were compared is verified on
-the shingles.
+the text: the variant, some bits to compare by, and the text's number. Where only one pair under a variant is close by these, it is
+taken; more texts meet there with their whole fingerprints, and a forest joins all that are close by these and by length. What hangs
+together so is a cluster; no link leaves one, and in it all texts are compared on the shingles, the forest of what is similar kept.
 """
 
 from __future__ import annotations
@@ -294,10 +294,11 @@ def apart(x: np.ndarray, y: np.ndarray) -> np.ndarray:
 
 
 def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From sorted (entry, node) rows: u, v of what is close under a variant, and u, key of each text under a crowded one.
+    """From sorted (entry, node) rows: u, v of the only close pair under a variant, and u, key of each text under one where
+    more are close, or that very many share.
 
-    Texts with equal segments share all variants of them, so these meet under the first one only; under a crowded one of the
-    others, each of those with the struck bit that fewer have gets the two closest of the rest.
+    Texts with equal segments share all variants of them, so these meet under the first one only; under the others, texts that
+    differ in the struck bit do.
     """
     rest: tuple[np.ndarray, np.ndarray] | None = None
     names, few = ["u", "v", "key"], np.arange(MANY)
@@ -307,31 +308,32 @@ def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key = entry >> wide
         begin = np.append(0, np.flatnonzero(np.diff(key)) + 1)
         size = np.diff(begin, append=len(key))
+        run = np.repeat(np.arange(len(size)), size)
         own, bits = (entry >> np.uint64(31)) & np.uint64(1), entry & ones
-        u, v = [], []
+        first, second = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
         for gap in few[1 : int(size.max(initial=0))]:  # pairs that stand so many rows apart
             at = np.flatnonzero(np.repeat((size > gap) & (size <= MANY), size))
             at = at[at + gap < len(key)]
             at = at[key[at] == key[at + gap]]
             at = at[((key[at] >> np.uint64(WIDTH)) % np.uint64(WIDTH) == 0) | (own[at] != own[at + gap])]
             at = at[np.bitwise_count(bits[at] ^ bits[at + gap]) <= CLOSE]
-            u.append(node[at])
-            v.append(node[at + gap])
+            first.append(at)
+            second.append(at + gap)
+        one, other = np.concatenate(first), np.concatenate(second)
+        lone = np.bincount(run[one], minlength=len(size))[run[one]] == 1
         zeroth = (key[begin] >> np.uint64(WIDTH)) % np.uint64(WIDTH) == 0
+        many = np.repeat((size > MANY) & zeroth, size)
+        many[one[~lone]] = many[other[~lone]] = True
         for i in np.flatnonzero((size > MANY) & ~zeroth):
             at = np.arange(begin[i], begin[i] + size[i])
-            one, other = at[own[at] == 0], at[own[at] == 1]
-            if len(one) > len(other):
-                one, other = other, one
-            for k in one:
-                d = np.bitwise_count(bits[other] ^ bits[k])
-                best = np.argsort(d, kind="stable")[:2]
-                best = best[d[best] <= CLOSE]
-                u.append(np.full(len(best), node[k]))
-                v.append(node[other[best]])
-        two = np.stack([np.concatenate([*u, node[:0]]), np.concatenate([*v, node[:0]])], 1)
-        two = np.unique(np.sort(two, axis=1), axis=0)
-        many = np.repeat((size > MANY) & zeroth, size)
+            less, more = at[own[at] == 0], at[own[at] == 1]
+            if len(less) > len(more):
+                less, more = more, less
+            for k in less:
+                near = more[np.bitwise_count(bits[more] ^ bits[k]) <= CLOSE]
+                many[near] = True
+                many[k] |= len(near) > 0
+        two = np.unique(np.sort(np.stack([node[one[lone]], node[other[lone]]], 1), axis=1), axis=0)
         no_key, no_node = np.full(len(two), None), np.full(int(many.sum()), None)
         return pa.RecordBatch.from_arrays([pa.array(np.concatenate([two[:, 0], node[many]])), pa.array([*two[:, 1].tolist(), *no_node], pa.int64()), pa.array([*no_key, *key[many].tolist()], pa.int64())], names=names)
 
@@ -349,25 +351,21 @@ def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield take(*rest)
 
 
-def nearest(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Of each run, a pair for each text: that with its nearest within NEAR bits."""
-    slots = (keys >> WIDTH).astype(np.int64)
-    own = (np.take_along_axis(lanes, (slots // (2 * WIDTH))[:, None], 1)[:, 0] >> (slots % (2 * WIDTH)).astype(np.uint64)) & np.uint64(1)
+def near_links(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A forest of each run that joins all that fingerprints within NEAR bits and lengths join, from the smallest node on."""
     u, v = [nodes[:0]], [nodes[:0]]
     for i, n in zip(starts, np.diff(starts, append=len(nodes)), strict=True):
-        first = slots[i] % WIDTH == 0
-        if not first and (own[i : i + n] == own[i]).all():
-            continue
-        some = lanes[i : i + n]
-        for a in range(0, n, 64):
-            d = apart(some[a : a + 64, None, :], some[None, :, :])
-            d[np.arange(len(d)), a + np.arange(len(d))] = 64 * LANES
-            if not first:
-                d[own[i + a : i + a + len(d), None] == own[None, i : i + n]] = 64 * LANES
-            best = d.argmin(1)
-            row = np.flatnonzero(d[np.arange(len(d)), best] <= NEAR)
-            u.append(nodes[i + a + row])
-            v.append(nodes[i + best[row]])
+        rest = i + np.argsort(nodes[i : i + n], kind="stable")
+        while len(rest) > 1:
+            queue, rest = [rest[0]], rest[1:]
+            while queue and len(rest):
+                at = queue.pop()
+                found = apart(lanes[rest], lanes[at]) <= NEAR
+                if found.any():
+                    near, rest = rest[found], rest[~found]
+                    u.append(np.full(len(near), nodes[at]))
+                    v.append(nodes[near])
+                    queue.extend(near[::-1])
     return np.concatenate(u), np.concatenate(v)
 
 
@@ -385,36 +383,85 @@ def pairs_of(spark: SparkSession, nodes: DataFrame, heavy: int, sample: int) ->
     crowded = met.where("v is null").select("key", F.col("u").alias("node"))
     if n:
         crowded = crowded.union(hot.select("key", "node"))
-    near = dealt(crowded.join(nodes, "node").select("key", "node", *LANE_NAMES), known).mapInArrow(lambda batches: each_run(batches, nearest), "u long, v long")
-    both = written(spark, met.where("v is not null").select("u", "v").union(near).where("u <> v").distinct(), "pairs", size, 5_000_000)
+    near = dealt(crowded.join(nodes, "node").select("key", "node", *LANE_NAMES), known).mapInArrow(lambda batches: each_run(batches, near_links), "u long, v long")
+    lone = written(spark, met.where("v is not null").select("u", "v").distinct(), "pairs", size, 5_000_000)
     left, right = (nodes.select(F.col("node").alias(x), F.struct(*LANE_NAMES).alias(f"{x}_lanes")) for x in ("u", "v"))
     low = F.lit((1 << 48) - 1).cast("long")
     differ = lambda i: F.col(f"u_lanes.f{i}").bitwiseXOR(F.col(f"v_lanes.f{i}"))
     bits = sum((F.bit_count(differ(i)) for i in range(1, LANES)), F.bit_count(differ(0).bitwiseAND(low)))
     longer = F.abs(F.shiftrightunsigned("u_lanes.f0", 48) - F.shiftrightunsigned("v_lanes.f0", 48))
-    return written(spark, both.join(left, "u").join(right, "v").where((bits <= NEAR) & (longer <= APART)).select("u", "v"), "near", both.count())
-
+    lone = lone.join(left, "u").join(right, "v").where((bits <= NEAR) & (longer <= APART)).select("u", "v")
+    return written(spark, lone.union(near).where("u <> v").distinct(), "near", size, 5_000_000)
+
+
+def similar_links(nodes: np.ndarray, sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """A forest that joins all nodes whose sets (sorted, different numbers) a similarity of at least SIMILARITY joins: a
+    breadth-first walk that compares each set once with those not reached yet."""
+    u, v = [], []
+    sizes = np.array([len(x) for x in sets], np.int64)
+    rest = np.argsort(nodes, kind="stable")
+    rest = rest[sizes[rest] > 0]
+    while len(rest) > 1:
+        queue, rest = [rest[0]], rest[1:]
+        flat = np.concatenate([sets[i] for i in rest])
+        while queue and len(rest):
+            at = queue.pop()
+            own, n = sets[at], sizes[rest]
+            same = own[np.minimum(np.searchsorted(own, flat), len(own) - 1)] == flat
+            both = np.add.reduceat(same, np.cumsum(n) - n, dtype=np.int64)
+            found = both >= SIMILARITY * (len(own) + n - both)
+            if found.any():
+                near, flat, rest = rest[found], flat[np.repeat(~found, n)], rest[~found]
+                u.extend([nodes[at]] * len(near))
+                v.extend(nodes[near])
+                queue.extend(near[::-1])
+    return np.array(u, np.int64), np.array(v, np.int64)
+
+
+def each_cluster(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """u, v of the links in each cluster, from (key, pair, node, set) rows, those of a key and pair side by side."""
+    now, nodes, sets = None, [], []
+
+    def edges() -> pa.RecordBatch:
+        u, v = similar_links(np.array(nodes, np.int64), sets)
+        return pa.RecordBatch.from_arrays([pa.array(u), pa.array(v)], names=["u", "v"])
 
-def verified(spark: SparkSession, docs: DataFrame, pairs: DataFrame, most_broadcast: int = 1_000_000) -> DataFrame:
-    """The (u, v) pairs of doc_ids whose texts' sets of shingles, as 32-bit hashes, are similar enough."""
+    for batch in batches:
+        values, ends = batch.column(3).values.to_numpy(zero_copy_only=False), batch.column(3).offsets.to_numpy()
+        for i, (key, pair, node) in enumerate(zip(*(c.to_pylist() for c in batch.columns[:3]), strict=True)):
+            if now != (key, pair):
+                if len(nodes) > 1:
+                    yield edges()
+                now, nodes, sets = (key, pair), [], []
+            nodes.append(node)
+            sets.append(values[ends[i] : ends[i + 1]])
+    if len(nodes) > 1:
+        yield edges()
+
+
+def verified(spark: SparkSession, docs: DataFrame, clusters: DataFrame, most: int = 1024, most_broadcast: int = 1_000_000) -> DataFrame:
+    """(u, v) edges that join all doc_ids of a cluster (node, root) whose texts' sets of shingles, as 32-bit hashes, are similar
+    enough. A cluster of over most texts is dealt over several tasks, each with two blocks of it."""
 
     def take(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = [np.unique((shingles(w, SIZE) >> np.uint64(32)).astype(np.uint32)).view(np.int32) for _, w in texts_words([t or "" for t in batch.column(1).to_pylist()])]
+            sets = [np.unique((shingles(w, SIZE) >> np.uint64(32)).astype(np.uint32).view(np.int32)) for _, w in texts_words([t or "" for t in batch.column(1).to_pylist()])]
             ends = np.cumsum([0, *map(len, sets)]).astype(np.int32)
             values = pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate([np.array([], np.int32), *sets])))
             yield pa.RecordBatch.from_arrays([batch.column(0), values], names=["id", "own"])
 
-    ids = written(spark, pairs.select(F.explode(F.array("u", "v")).alias("of")).distinct(), "ids", 2 * pairs.count())
-    if ids.count() <= most_broadcast:  # 8 bytes each
+    clusters = written(spark, clusters, "clusters")
+    n = clusters.count()
+    ids = clusters.select(F.col("node").alias("of"))
+    if n <= most_broadcast:  # 8 bytes each
         ids = F.broadcast(ids)
     own = docs.select("doc_id", "text").join(ids, F.col("doc_id") == F.col("of"), "left_semi").mapInArrow(take, "id long, own array<int>")
     own = written(spark, own, "shingles")
-    left, right = own.select(F.col("id").alias("u"), F.col("own").alias("a")), own.select(F.col("id").alias("v"), F.col("own").alias("b"))
-    both = F.size(F.array_intersect("a", "b"))
-    if pairs.count() <= most_broadcast:  # 16 bytes each: the sets on one side need not move
-        pairs = F.broadcast(pairs)
-    return pairs.join(left, "u").join(right, "v").where(both >= SIMILARITY * (F.size("a") + F.size("b") - both)).select("u", "v")
+    large = clusters.groupBy(F.col("root").alias("key")).count().where(F.col("count") > most)
+    large = written(spark, large.select("key", F.ceil(F.col("count") / most).cast("int").alias("blocks")), "large", n // most)
+    of = clusters.select("node", F.col("root").alias("key"))
+    rows = own.join(F.broadcast(of) if n <= most_broadcast else of, F.col("id") == F.col("node")).select("key", "node", "own")
+    return dealt(rows, large).mapInArrow(each_cluster, "u long, v long")
 
 
 def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample: int = 32) -> DataFrame:
@@ -427,7 +474,8 @@ def near_groups(spark: SparkSession, docs: DataFrame, heavy: int = 4096, sample:
     made = written(spark, signatures(docs.where("doc_id is not null")), "signatures")
     n = made.count()
     nodes = written(spark, made.groupBy("whole", *LANE_NAMES).agg(F.min("doc_id").alias("node")), "nodes", n, 20_000)
-    tree = components(spark, verified(spark, docs, pairs_of(spark, nodes, heavy, sample)))
+    clusters = components(spark, pairs_of(spark, nodes, heavy, sample))
+    tree = components(spark, verified(spark, docs, clusters))
     named = nodes.join(tree, "node", "left").select("whole", *LANE_NAMES, F.coalesce("root", "node").alias("component_id"))
     named = written(spark, named, "named", n)
     return made.join(named, ["whole", *LANE_NAMES]).select("doc_id", "component_id")

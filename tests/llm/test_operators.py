@@ -627,3 +627,36 @@ def test_pipeline_stages_on_odd_rows(spark, sf, docs, none):
     last = corpus_pipeline.STAGES[4][1]
     assert last(spark, none, sf).count() == 0
     assert last(spark, odd, sf).count() == len(ROWS) + 1
+
+
+def test_a_crowded_variant_joins_all_that_is_close(spark):
+    """Two bunches under one variant, each text with its nearest in its own bunch: a cluster of both."""
+    rng = np.random.default_rng(9)
+    base = rng.integers(0, 1 << 62, simhash.LANES)
+    rows = []
+    for i in range(40):
+        lanes = base.copy()
+        lanes[3] ^= (0xFFF << 20) * (i >= 20)
+        lanes[4] ^= 1 << int(rng.integers(0, 62))
+        lanes[0] = (lanes[0] & (1 << 48) - 1) | (5000 << 48)
+        rows.append((i, *map(int, lanes)))
+    nodes = spark.createDataFrame(rows, "node long, " + ", ".join(f"{x} long" for x in simhash.LANE_NAMES)).dropDuplicates(simhash.LANE_NAMES)
+    edges = simhash.pairs_of(spark, nodes, 4096, 32)
+    assert edges.count() < 3 * nodes.count()  # and no pair for each two texts
+    assert {r["root"] for r in simhash.components(spark, edges).collect()} == {0}
+
+
+def test_links_in_a_cluster_are_those_of_all_pairs():
+    rng = np.random.default_rng(6)
+    sets = [np.unique(np.append(np.arange(100)[rng.random(100) < 0.93], rng.integers(200, 999, rng.integers(0, 9)))) for _ in range(60)] + [np.array([], int)]
+    label = list(range(61))
+    for u, v in zip(*simhash.similar_links(np.arange(61), sets), strict=True):
+        a, b = label[u], label[v]
+        label = [a if x == b else x for x in label]
+    pairs = [(i, j) for i in range(60) for j in range(i) if similar(set(sets[i].tolist()), set(sets[j].tolist()))]
+    want = list(range(61))
+    for i, j in pairs:
+        a, b = want[i], want[j]
+        want = [a if x == b else x for x in want]
+    assert [label.index(x) for x in label] == [want.index(x) for x in want]
+    assert 1 < len(set(want)) < 61
