@@ -12,8 +12,10 @@ then, so its fingerprints are longer: LANES words of 64 bits, of two-word shingl
 segments of WIDTH bits in each. Any one segment that differs in at most one bit brings two texts together under a variant; there
 is no guarantee for a pair, but ten segments miss one in some hundred at 0.8 and fewer above. An index row is 16 bytes whatever
 the text: the variant, some bits to compare by, and the text's number. Where only one pair under a variant is close by these, it is
-taken; more texts meet there with their whole fingerprints, and a forest joins all that are close by these and by length. What hangs
-together so is a cluster; no link leaves one, and in it all texts are compared on the shingles, the forest of what is similar kept.
+taken; more texts meet there with their whole fingerprints, and a forest joins all that are close by these and by length. The variants
+are gone through in PHASES, and what earlier ones have joined does not meet again: near copies share nearly all variants, and would
+bring the same links from each. What hangs together so is a cluster; no link leaves one, and in it all texts are compared on the
+shingles, the forest of what is similar kept.
 """
 
 from __future__ import annotations
@@ -37,6 +39,12 @@ LANES, WIDTH = 5, 24
 LANE_NAMES = [f"f{i}" for i in range(LANES)]
 SIZE, SIMILARITY = 5, 0.8
 NEAR = int(0.15 * (64 * LANES - 16))
+#: The segments' first variants, which join texts with an equal segment, before the others; slots are segment * WIDTH + struck bit.
+PHASES = [
+    [0],
+    [WIDTH * i for i in range(1, 2 * LANES)],
+    [i for i in range(2 * LANES * WIDTH) if i % WIDTH],
+]
 #: Steps of the length code for a doubling, and what a ratio of SIMILARITY takes.
 SCALE = 2000
 #: Most differing bits of the 31 that go with index rows, and most texts whose pairs are all taken.
@@ -89,18 +97,19 @@ def variants(nodes: DataFrame) -> DataFrame:
     return nodes.select("node", "fp", bit).select((F.col("bit").cast("long") * (1 << 32) + struck).alias("key"), "node", "fp")
 
 
-def index_rows(nodes: DataFrame) -> DataFrame:
-    """entry and node, of the variants of all segments: entry has from its highest bit on the number of segment and struck bit
+def index_rows(nodes: DataFrame, slots: list[int]) -> DataFrame:
+    """entry, node, part and length code of the variants that slots name: entry has from its highest bit on the number of segment and struck bit
     (8 bits), the segment without it (24), the struck bit itself, and 31 bits to compare by."""
-    slot = F.explode(F.sequence(F.lit(0), F.lit(2 * LANES * WIDTH - 1))).alias("slot")
+    slot = F.explode(F.expr(f"filter(sequence(0, {2 * LANES * WIDTH - 1}), x -> array_contains(array({', '.join(map(str, slots))}), x))")).alias("slot")
     rest = F.shiftleft(F.shiftrightunsigned("f1", 48), 15).bitwiseOR(F.shiftrightunsigned("f2", 49))
     lane = F.element_at(F.array(*LANE_NAMES), F.expr(f"cast(floor(slot / {2 * WIDTH}) as int) + 1"))
     segment = F.call_function("shiftrightunsigned", lane, F.expr(f"cast(floor(slot / {WIDTH}) as int) % 2 * {WIDTH}")).bitwiseAND(F.lit((1 << WIDTH) - 1).cast("long"))
-    rows = nodes.select("node", *LANE_NAMES, slot).select("node", "slot", segment.alias("segment"), rest.alias("rest"))
+    length = F.shiftrightunsigned("f0", 48).cast("int").alias("length")
+    rows = nodes.select("node", "part", *LANE_NAMES, slot).select("node", "part", length, "slot", segment.alias("segment"), rest.alias("rest"))
     place = F.expr(f"shiftleft(1L, slot % {WIDTH})")
     own = F.when(F.col("segment").bitwiseAND(place) != 0, F.lit(1 << 31).cast("long")).otherwise(F.lit(0).cast("long"))
     struck = F.col("segment").bitwiseAND(F.bitwise_not(place))
-    return rows.select(F.shiftleft(F.col("slot").cast("long"), 56).bitwiseOR(F.shiftleft(struck, 32)).bitwiseOR(own).bitwiseOR(F.col("rest")).alias("entry"), "node")
+    return rows.select(F.shiftleft(F.col("slot").cast("long"), 56).bitwiseOR(F.shiftleft(struck, 32)).bitwiseOR(own).bitwiseOR(F.col("rest")).alias("entry"), "node", "part", "length")
 
 
 def heavy_keys(spark: SparkSession, keys: DataFrame, heavy: int, sample: int, rows: int) -> DataFrame:
@@ -125,9 +134,9 @@ def dealt(rows: DataFrame, known: DataFrame) -> DataFrame:
         return rows.select("key", F.lit(0).alias("pair"), *rows.columns[1:]).repartition("key").sortWithinPartitions("key")
     both = rows.join(F.broadcast(known) if n <= 50_000 else known, "key", "left")  # 12 bytes a row
     own = F.pmod(F.xxhash64("node", F.lit(7)), F.col("blocks")).cast("int")
-    other = F.explode(F.when(F.col("blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))).alias("other")
-    both = both.withColumn("own", own).select(*rows.columns, "own", other)
-    pair = F.when(F.col("own").isNull(), F.lit(0)).otherwise(F.hash(F.least("own", "other"), F.greatest("own", "other")))
+    other = F.explode(F.when(F.col("blocks").isNull(), F.array(F.lit(0))).otherwise(F.sequence(F.lit(0), F.col("blocks") - 1))).alias("other_block")
+    both = both.withColumn("own_block", own).select(*rows.columns, "own_block", other)  # names that no caller's rows have
+    pair = F.when(F.col("own_block").isNull(), F.lit(0)).otherwise(F.hash(F.least("own_block", "other_block"), F.greatest("own_block", "other_block")))
     return both.select("key", pair.alias("pair"), *rows.columns[1:]).repartition("key", "pair").sortWithinPartitions("key", "pair")
 
 
@@ -293,18 +302,26 @@ def apart(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     return np.where(longer, 64 * LANES, d)
 
 
+def first_variant(key: int, own: int) -> int:
+    """The key of the first variant of a segment, from the key of any variant of it and its struck bit there."""
+    slot, rest = key >> WIDTH, key & (1 << WIDTH) - 1
+    return (slot - slot % WIDTH << WIDTH) | (rest | own << slot % WIDTH) & ~1
+
+
 def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From sorted (entry, node) rows: u, v of the only close pair under a variant, and u, key of each text under one where
-    more are close, or that very many share.
+    """From sorted (entry, node, part, length) rows: u, v of the only close pair under a variant, and u, key of each text under one where
+    more are close, or that very many share. Texts of one part are joined already and no pair,
+    nor are texts whose lengths rule a link out.
 
     Texts with equal segments share all variants of them, so these meet under the first one only; under the others, texts that
-    differ in the struck bit do.
+    differ in the struck bit do. Where very many share one of the others, only those of the rarer struck bit have a row, and key is
+    the first variant of the segment that the rest have: all texts under that are to be met.
     """
-    rest: tuple[np.ndarray, np.ndarray] | None = None
+    rest: tuple[np.ndarray, ...] | None = None
     names, few = ["u", "v", "key"], np.arange(MANY)
     wide, ones = np.uint64(32), np.uint64((1 << 31) - 1)
 
-    def take(entry: np.ndarray, node: np.ndarray) -> pa.RecordBatch:
+    def take(entry: np.ndarray, node: np.ndarray, part: np.ndarray, length: np.ndarray) -> pa.RecordBatch:
         key = entry >> wide
         begin = np.append(0, np.flatnonzero(np.diff(key)) + 1)
         size = np.diff(begin, append=len(key))
@@ -314,7 +331,7 @@ def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for gap in few[1 : int(size.max(initial=0))]:  # pairs that stand so many rows apart
             at = np.flatnonzero(np.repeat((size > gap) & (size <= MANY), size))
             at = at[at + gap < len(key)]
-            at = at[key[at] == key[at + gap]]
+            at = at[(key[at] == key[at + gap]) & (part[at] != part[at + gap]) & (np.abs(length[at] - length[at + gap]) <= APART)]
             at = at[((key[at] >> np.uint64(WIDTH)) % np.uint64(WIDTH) == 0) | (own[at] != own[at + gap])]
             at = at[np.bitwise_count(bits[at] ^ bits[at + gap]) <= CLOSE]
             first.append(at)
@@ -322,68 +339,102 @@ def close(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         one, other = np.concatenate(first), np.concatenate(second)
         lone = np.bincount(run[one], minlength=len(size))[run[one]] == 1
         zeroth = (key[begin] >> np.uint64(WIDTH)) % np.uint64(WIDTH) == 0
-        many = np.repeat((size > MANY) & zeroth, size)
+        parted = np.minimum.reduceat(part, begin) != np.maximum.reduceat(part, begin)
+        many = np.repeat((size > MANY) & zeroth & parted, size)
         many[one[~lone]] = many[other[~lone]] = True
-        for i in np.flatnonzero((size > MANY) & ~zeroth):
+        far, far_key = [], []
+        for i in np.flatnonzero((size > MANY) & ~zeroth & parted):
             at = np.arange(begin[i], begin[i] + size[i])
             less, more = at[own[at] == 0], at[own[at] == 1]
             if len(less) > len(more):
                 less, more = more, less
             for k in less:
-                near = more[np.bitwise_count(bits[more] ^ bits[k]) <= CLOSE]
-                many[near] = True
-                many[k] |= len(near) > 0
+                near = (np.bitwise_count(bits[more] ^ bits[k]) <= CLOSE) & (part[more] != part[k]) & (np.abs(length[more] - length[k]) <= APART)
+                if near.any():
+                    far.append(node[k])
+                    far_key.append(first_variant(int(key[k]), 1 - int(own[k])))
         two = np.unique(np.sort(np.stack([node[one[lone]], node[other[lone]]], 1), axis=1), axis=0)
-        no_key, no_node = np.full(len(two), None), np.full(int(many.sum()), None)
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate([two[:, 0], node[many]])), pa.array([*two[:, 1].tolist(), *no_node], pa.int64()), pa.array([*no_key, *key[many].tolist()], pa.int64())], names=names)
+        u = np.concatenate([two[:, 0], node[many], np.array(far, np.int64)])
+        v = pa.array([*two[:, 1].tolist(), *[None] * (len(u) - len(two))], pa.int64())
+        return pa.RecordBatch.from_arrays([pa.array(u), v, pa.array([*[None] * len(two), *key[many].tolist(), *far_key], pa.int64())], names=names)
 
     for batch in batches:
-        entry, node = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64), batch.column(1).to_numpy(zero_copy_only=False)
+        entry, *others = (c.to_numpy(zero_copy_only=False) for c in batch.columns)
+        now = entry.view(np.uint64), *others
         if rest is not None:
-            entry, node = np.concatenate([rest[0], entry]), np.concatenate([rest[1], node])
-        if not len(entry):
+            now = tuple(np.concatenate(x) for x in zip(rest, now, strict=True))
+        if not len(now[0]):
             continue
-        last = int(np.argmax(entry >> wide == entry[-1] >> wide))  # the last key may go on
-        rest = entry[last:], node[last:]
+        last = int(np.argmax(now[0] >> wide == now[0][-1] >> wide))  # the last key may go on
+        rest = tuple(c[last:] for c in now)
         if last:
-            yield take(entry[:last], node[:last])
+            yield take(*(c[:last] for c in now))
     if rest is not None:
         yield take(*rest)
 
 
 def near_links(keys: np.ndarray, nodes: np.ndarray, lanes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """A forest of each run that joins all that fingerprints within NEAR bits and lengths join, from the smallest node on."""
+    """A forest of each run that joins all parts of it that fingerprints within NEAR bits and lengths join, from the smallest node
+    on; the last of the lanes is a node's part, and those of one part are joined already."""
+    lanes, parts = lanes[:, :-1], lanes[:, -1]
     u, v = [nodes[:0]], [nodes[:0]]
     for i, n in zip(starts, np.diff(starts, append=len(nodes)), strict=True):
         rest = i + np.argsort(nodes[i : i + n], kind="stable")
         while len(rest) > 1:
-            queue, rest = [rest[0]], rest[1:]
+            own = parts[rest] == parts[rest[0]]
+            queue, rest = list(rest[own][::-1]), rest[~own]
             while queue and len(rest):
                 at = queue.pop()
                 found = apart(lanes[rest], lanes[at]) <= NEAR
                 if found.any():
-                    near, rest = rest[found], rest[~found]
-                    u.append(np.full(len(near), nodes[at]))
-                    v.append(nodes[near])
+                    reached, first = np.unique(parts[rest[found]], return_index=True)
+                    u.append(np.full(len(first), nodes[at]))
+                    v.append(nodes[rest[found][first]])
+                    whole = np.isin(parts[rest], reached)
+                    near, rest = rest[whole], rest[~whole]
                     queue.extend(near[::-1])
     return np.concatenate(u), np.concatenate(v)
 
 
-def pairs_of(spark: SparkSession, nodes: DataFrame, heavy: int, sample: int) -> DataFrame:
-    """(u, v) of nodes (node, lanes) that may be similar, by fingerprints and lengths."""
+def stray(rows: DataFrame, hot: DataFrame) -> DataFrame:
+    """node, key of the index rows (entry, node, part) under hot keys that are not of a key's commonest part: key is the first
+    variant of the segment with the other struck bit."""
+    slot, place = F.expr(f"cast(shiftrightunsigned(key, {WIDTH}) as int)"), F.expr(f"cast(shiftrightunsigned(key, {WIDTH}) % {WIDTH} as int)")
+    rows = rows.withColumn("key", F.shiftrightunsigned("entry", 32)).join(F.broadcast(hot.select("key")), "key")
+    common = rows.groupBy("key", "part").count().groupBy(F.col("key").alias("at")).agg(F.max_by("part", F.struct("count", "part")).alias("most"))
+    rows = rows.join(F.broadcast(common), F.col("key") == F.col("at")).where("part <> most")
+    rest = F.col("key").bitwiseAND(F.lit((1 << WIDTH) - 1).cast("long"))
+    other = F.when(F.col("entry").bitwiseAND(F.lit(1 << 31).cast("long")) == 0, F.call_function("shiftleft", F.lit(1).cast("long"), place)).otherwise(F.lit(0).cast("long"))
+    first = F.shiftleft((slot - place).cast("long"), WIDTH).bitwiseOR(rest.bitwiseOR(other).bitwiseAND(F.lit(-2).cast("long")))
+    return rows.select("node", first.alias("key"))
+
+
+def phase_pairs(spark: SparkSession, nodes: DataFrame, slots: list[int], n: int, heavy: int, sample: int) -> DataFrame:
+    """(u, v) of nodes (node, part, lanes) of two parts that may be similar, by fingerprints that meet under one of slots and lengths.
+
+    Slots are all first variants of a segment or none is. Of the latter, texts that meet very many are put to the first variant of
+    these; so what very many share is dealt once for a segment, not for each variant of it.
+    """
     key = F.shiftrightunsigned("entry", 32).alias("key")
-    size = 2 * LANES * WIDTH * nodes.count()
-    known = heavy_keys(spark, index_rows(sampled(nodes, sample)).select(key), heavy, sample, size)
-    rows, n = index_rows(nodes), known.count()
-    hot = rows.select(key, "node").join(F.broadcast(known), "key") if n else None
-    if n:
-        rows = rows.withColumn("key", key).join(F.broadcast(known), "key", "left_anti")
-    met = rows.select("entry", "node").repartition(F.shiftrightunsigned("entry", 32)).sortWithinPartitions("entry").mapInArrow(close, "u long, v long, key long")
+    firsts = [i for i in range(2 * LANES * WIDTH) if i % WIDTH == 0]
+    size, later = len(slots) * n, slots[0] % WIDTH > 0
+    known = heavy_keys(spark, index_rows(sampled(nodes, sample), slots + firsts * later).select(key), heavy, sample, size)
+    rows, heavies = index_rows(nodes, slots), known.count()
+    kept = rows if not heavies else rows.withColumn("key", key).join(F.broadcast(known), "key", "left_anti")
+    met = kept.select("entry", "node", "part", "length").repartition(F.shiftrightunsigned("entry", 32)).sortWithinPartitions("entry").mapInArrow(close, "u long, v long, key long")
     met = written(spark, met, "met", size, 1_000_000)
     crowded = met.where("v is null").select("key", F.col("u").alias("node"))
-    if n:
-        crowded = crowded.union(hot.select("key", "node"))
-    near = dealt(crowded.join(nodes, "node").select("key", "node", *LANE_NAMES), known).mapInArrow(lambda batches: each_run(batches, near_links), "u long, v long")
+    if later:
+        if heavies:
+            crowded = crowded.union(stray(rows, known.where(f"shiftrightunsigned(key, {WIDTH}) % {WIDTH} <> 0")).select("key", "node"))
+        crowded = written(spark, crowded.distinct(), "crowded", size, 5_000_000)
+        asked = crowded.where(f"shiftrightunsigned(key, {WIDTH}) % {WIDTH} = 0").select("key").distinct()
+        if asked.count() <= 50_000:  # 8 bytes each
+            asked = F.broadcast(asked)
+        crowded = crowded.union(index_rows(nodes, firsts).select(key, "node").join(asked, "key", "left_semi")).distinct()
+    elif heavies:
+        crowded = crowded.union(rows.select(key, "node").join(F.broadcast(known.select("key")), "key"))
+    near = dealt(crowded.join(nodes, "node").select("key", "node", *LANE_NAMES, "part"), known).mapInArrow(lambda batches: each_run(batches, near_links), "u long, v long")
     lone = written(spark, met.where("v is not null").select("u", "v").distinct(), "pairs", size, 5_000_000)
     left, right = (nodes.select(F.col("node").alias(x), F.struct(*LANE_NAMES).alias(f"{x}_lanes")) for x in ("u", "v"))
     low = F.lit((1 << 48) - 1).cast("long")
@@ -394,6 +445,20 @@ def pairs_of(spark: SparkSession, nodes: DataFrame, heavy: int, sample: int) ->
     return written(spark, lone.union(near).where("u <> v").distinct(), "near", size, 5_000_000)
 
 
+def pairs_of(spark: SparkSession, nodes: DataFrame, heavy: int, sample: int) -> DataFrame:
+    """(u, v) of nodes (node, lanes) that may be similar, by fingerprints and lengths: enough to connect all such."""
+    n = nodes.count()
+    now, edges = nodes.select("node", *LANE_NAMES, F.col("node").alias("part")), None
+    for slots in PHASES:
+        if edges is not None:
+            tree = written(spark, components(spark, edges), "parts", n, 1_000_000).select(F.col("node").alias("of"), "root")
+            now = nodes.join(tree, F.col("node") == F.col("of"), "left").select("node", *LANE_NAMES, F.coalesce("root", "node").alias("part"))
+            now = written(spark, now, "parted", n, 20_000)
+        found = phase_pairs(spark, now, slots, n, heavy, sample)
+        edges = found if edges is None else edges.union(found)
+    return edges
+
+
 def similar_links(nodes: np.ndarray, sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     """A forest that joins all nodes whose sets (sorted, different numbers) a similarity of at least SIMILARITY joins: a
     breadth-first walk that compares each set once with those not reached yet."""

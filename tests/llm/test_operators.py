@@ -660,3 +660,39 @@ def test_links_in_a_cluster_are_those_of_all_pairs():
         want = [a if x == b else x for x in want]
     assert [label.index(x) for x in label] == [want.index(x) for x in want]
     assert 1 < len(set(want)) < 61
+
+
+def test_near_copies_are_not_linked_anew_under_each_variant(spark):
+    """They share nearly all 240 variants; a link or two for each text is enough, and a few more may come."""
+    rng = np.random.default_rng(3)
+    base = rng.integers(0, 1 << 62, simhash.LANES)
+    rows = []
+    for i in range(600):
+        lanes = base.copy()
+        for b in rng.integers(0, 48 * simhash.LANES, 12):
+            lanes[b // 48] ^= 1 << int(b % 48)
+        lanes[0] = (lanes[0] & (1 << 48) - 1) | (5000 << 48)
+        rows.append((i, *map(int, lanes)))
+    nodes = spark.createDataFrame(rows, "node long, " + ", ".join(f"{x} long" for x in simhash.LANE_NAMES))
+    edges = simhash.pairs_of(spark, nodes, 4096, 32).cache()
+    assert edges.count() < 6 * len(rows)
+    assert {r["root"] for r in simhash.components(spark, edges).collect()} == {0}
+
+
+def test_a_large_cluster_is_compared_in_blocks(spark):
+    rng = np.random.default_rng(5)
+    base = [f"t{i}" for i in rng.integers(0, 900, 80)]
+    rows = []
+    for i in range(40):
+        w = list(base)
+        w[int(rng.integers(0, 80))] = f"n{i}"
+        rows.append((i, " ".join(w if i % 10 else reversed(w))))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    clusters = docs.select(F.col("doc_id").alias("node"), F.lit(0).cast("long").alias("root"))
+    got = {r["node"]: r["root"] for r in simhash.components(spark, simhash.verified(spark, docs, clusters, most=8)).collect()}
+    sets = {i: shingle_set(t) for i, t in rows}
+    want = {i: i for i in sets}
+    for _ in sets:
+        want = {i: min(want[j] for j in sets if similar(sets[i], sets[j])) for i in sets}
+    assert {i: got.get(i, i) for i in sets} == want
+    assert len(set(want.values())) == 2
